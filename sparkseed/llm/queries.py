@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from . import line_quality
+from . import html_text, language_mixture, line_quality, pii_crf
 
 
 def queries() -> dict:
     return {
+        "op1_html_text": html_text.query,
         "op3_line_quality": line_quality.query,
+        "op9_language_mixture": language_mixture.query,
+        "op10_pii_crf": pii_crf.query,
     }
 
 
