@@ -329,5 +329,6 @@ def query(spark, sf_dir: str) -> DataFrame:
 
     found = find(documents(spark, sf_dir).select("doc_id", "text"), ShapeField.train(labelled_table()))
     written = lambda keep: F.array_join(F.transform(F.filter("pii", keep), lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
-    counts = [F.size(F.filter("pii", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{k}") for k in KINDS]
+    is_kind = lambda k: lambda s: s["kind"] == k
+    counts = [F.size(F.filter("pii", is_kind(k))).cast("long").alias(f"n_{k}") for k in KINDS]
     return found.select("doc_id", *counts, F.sha2(written(lambda s: s["kind"] != "secret"), 256).alias("base_sha256"), written(lambda s: F.lit(True)).alias("spans"))
