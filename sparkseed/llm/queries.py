@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import html_text, language_mixture, line_quality, pii_crf
+from . import html_text, language_mixture, line_quality, media_store, mixture_packing, pii_crf
 
 
 def queries() -> dict:
     return {
         "op1_html_text": html_text.query,
         "op3_line_quality": line_quality.query,
+        "op7_media_store": media_store.query,
+        "op8_mixture_packing": mixture_packing.query,
         "op9_language_mixture": language_mixture.query,
         "op10_pii_crf": pii_crf.query,
     }
