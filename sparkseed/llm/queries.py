@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import dart_minhash, html_text, language_mixture, line_quality, media_store, mixture_packing, pii_crf
+from . import dart_minhash, html_text, language_mixture, line_quality, media_store, mixture_packing, pii_crf, piece_codec
 
 
 def queries() -> dict:
     return {
         "op1_html_text": html_text.query,
         "op3_line_quality": line_quality.query,
+        "op4_piece_codec": piece_codec.query,
         "op5_dart_minhash": dart_minhash.query,
         "op7_media_store": media_store.query,
         "op8_mixture_packing": mixture_packing.query,
