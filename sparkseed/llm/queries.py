@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import dart_minhash, html_text, language_mixture, line_quality, media_store, mixture_packing, pii_crf, piece_codec
+from . import dart_minhash, html_text, language_mixture, line_dedup, line_quality, media_store, mixture_packing, pii_crf, piece_codec
 
 
 def queries() -> dict:
     return {
         "op1_html_text": html_text.query,
+        "op2_line_dedup": line_dedup.query,
         "op3_line_quality": line_quality.query,
         "op4_piece_codec": piece_codec.query,
         "op5_dart_minhash": dart_minhash.query,
@@ -20,5 +21,6 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op2_line_dedup": line_dedup.SQL,
         "op3_line_quality": line_quality.SQL,
     }
