@@ -10,9 +10,10 @@ about k ln k darts.
 
 Signatures are cut into bands. Within a bucket each text is checked against the bucket's first text, which
 joins almost all of a large group at linear cost; then the texts of a bucket that are still in different
-components are checked against each other, so that no link is lost. The check is exact: weighted Jaccard
-of the shingle bags, 0.8 or more. A true pair meets in no bucket with probability (1 - 0.8**4)**24 < 4e-6.
-Exact copies are one node throughout.
+components are checked against each other, so that no link is lost. A pair is checked if ``AGREE`` of the 96
+coordinates agree; the check is exact: weighted Jaccard of the shingle bags, 0.8 or more. A true pair meets
+in no bucket with probability (1 - 0.8**4)**24 < 4e-6 and has fewer agreeing coordinates with less than
+1e-6. Exact copies are one node throughout.
 
 Defined results: words are lower-cased; texts of one to four words are one shingle; texts without a word
 (null, empty) are alone in their class; repeated rows are copies; the class id is the least doc_id.
@@ -35,6 +36,8 @@ SHINGLE = 5
 BANDS, ROWS = 24, 4
 #: Similarity as a fraction.
 NUMERATOR, DENOMINATOR = 4, 5
+#: Coordinates of two signatures that agree before the exact check: five deviations below the mean at 0.8.
+AGREE = 56
 
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
@@ -136,56 +139,56 @@ def _blocks(batch: pa.RecordBatch, most: int = 1 << 18) -> Iterator[tuple[list[b
 
 
 def sketches(docs: DataFrame, text: str = "text") -> DataFrame:
-    """(node, weight, keys): one row per distinct text with a word."""
+    """(node, weight, keys, marks): one row per distinct text with a word; marks: a byte of each coordinate."""
 
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for nodes, words, sizes in _blocks(batch):
                 doc, region = regions(words, sizes)
-                keys = band_keys(signatures(doc, region, len(sizes))).view(np.int64)
+                sig = signatures(doc, region, len(sizes))
+                keys, marks = band_keys(sig).view(np.int64), (sig & np.uint64(255)).astype(np.uint8)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(nodes, pa.binary()), pa.array(np.bincount(doc, minlength=len(sizes))), pa.ListArray.from_arrays(np.arange(len(sizes) + 1, dtype=np.int32) * BANDS, keys.ravel())],
-                    schema=pa.schema([("node", pa.binary()), ("weight", pa.int64()), ("keys", pa.list_(pa.int64()))]),
+                    [pa.array(nodes, pa.binary()), pa.array(np.bincount(doc, minlength=len(sizes))), pa.ListArray.from_arrays(np.arange(len(sizes) + 1, dtype=np.int32) * BANDS, keys.ravel()), pa.array([x.tobytes() for x in marks], pa.binary())],
+                    schema=pa.schema([("node", pa.binary()), ("weight", pa.int64()), ("keys", pa.list_(pa.int64())), ("marks", pa.binary())]),
                 )
 
     rows = docs.select(node_of(F.col(text)).alias("node"), word_hashes(F.col(text)).alias("w")).where(F.size("w") > 0)
-    return rows.mapInArrow(sketch, "node binary, weight long, keys array<long>").groupBy("node").agg(F.first("weight").alias("weight"), F.first("keys").alias("keys"))
+    return rows.mapInArrow(sketch, "node binary, weight long, keys array<long>, marks binary").groupBy("node").agg(*[F.first(c).alias(c) for c in ("weight", "keys", "marks")])
 
 
 def _bags(docs: DataFrame, nodes: DataFrame, text: str) -> DataFrame:
-    """(node, bag): sorted region hashes of the texts of ``nodes``, as bytes."""
+    """(node, bag): region hashes of the texts of ``nodes``."""
 
     def bag(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for found, words, sizes in _blocks(batch):
                 doc, region = regions(words, sizes)
-                region = region[np.lexsort((region, doc))]
-                ends = np.cumsum(np.bincount(doc, minlength=len(sizes)))
-                yield pa.RecordBatch.from_arrays([pa.array(found, pa.binary()), pa.array([v.tobytes() for v in np.split(region, ends[:-1])], pa.binary())], names=["node", "bag"])
+                ends = np.concatenate(([0], np.cumsum(np.bincount(doc, minlength=len(sizes))))).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(found, pa.binary()), pa.ListArray.from_arrays(ends, region.view(np.int64))], names=["node", "bag"])
 
     rows = docs.select(node_of(F.col(text)).alias("node"), F.col(text).alias("t"))
     one = rows.join(nodes, "node", "left_semi").groupBy("node").agg(F.first("t").alias("t"))
-    return one.select("node", word_hashes(F.col("t")).alias("w")).mapInArrow(bag, "node binary, bag binary")
+    return one.select("node", word_hashes(F.col("t")).alias("w")).mapInArrow(bag, "node binary, bag array<long>")
 
 
-def similar(a: bytes, b: bytes) -> bool:
-    x, y = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
-    both = len(np.intersect1d(x, y, assume_unique=True))
-    return both * DENOMINATOR >= NUMERATOR * (len(x) + len(y) - both)
+def _agreeing(pairs: DataFrame, sketch: DataFrame) -> DataFrame:
+    """The pairs (a, b) that agree in AGREE coordinates."""
 
+    @F.pandas_udf("boolean")
+    def agree(x: pd.Series, y: pd.Series) -> pd.Series:
+        p, q = (np.frombuffer(b"".join(v), np.uint8).reshape(len(v), -1) for v in (x, y))
+        return pd.Series((p == q).sum(1) >= AGREE)
 
-def _checked(pairs: DataFrame, docs: DataFrame, text: str) -> DataFrame:
-    """The pairs (a, b) whose texts are similar."""
-    nodes = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-    bags = stored(_bags(docs, nodes, text), "bags")
+    side = lambda c: sketch.select(F.col("node").alias(c), F.col("marks").alias(f"m{c}"))
+    return pairs.join(side("a"), "a").join(side("b"), "b").where(agree("ma", "mb")).select("a", "b")
 
-    @F.pandas_udf("boolean")
-    def near(x: pd.Series, y: pd.Series) -> pd.Series:
-        return pd.Series([similar(p, q) for p, q in zip(x, y)], dtype=bool)
 
-    first = pairs.join(bags.select(F.col("node").alias("a"), F.col("bag").alias("bag_a")), "a")
-    full = first.join(bags.select(F.col("node").alias("b"), F.col("bag").alias("bag_b")), "b")
-    return stored(full.where(near("bag_a", "bag_b")).select("a", "b"), "links")
+def _checked(pairs: DataFrame, bags: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose texts are similar."""
+    side = lambda c: bags.select(F.col("node").alias(c), F.col("bag").alias(f"g{c}"))
+    full = pairs.join(side("a"), "a").join(side("b"), "b")
+    both = F.size(F.array_intersect("ga", "gb"))
+    return stored(full.where(both * DENOMINATOR >= NUMERATOR * (F.size("ga") + F.size("gb") - both)).select("a", "b"), "links")
 
 
 def links(docs: DataFrame, text: str = "text") -> tuple[DataFrame, DataFrame]:
@@ -196,7 +199,8 @@ def links(docs: DataFrame, text: str = "text") -> tuple[DataFrame, DataFrame]:
     members = stored(rows.join(reps, "key"), "members")  # only buckets of two texts or more
     comparable = lambda x, y: (DENOMINATOR * F.least(x, y) >= NUMERATOR * F.greatest(x, y))
     star = stored(members.where((F.col("node") != F.col("rep")) & comparable(F.col("weight"), F.col("rep_weight"))).select(F.col("rep").alias("a"), F.col("node").alias("b")).distinct(), "star")
-    found = _checked(star, docs, text)
+    bags = stored(_bags(docs, members.select("node").distinct(), text), "bags")
+    found = _checked(_agreeing(star, sketch), bags)
     labels = components(found)
 
     placed = stored(members.select("key", "node", "weight").join(labels, "node", "left").select("key", "node", "weight", F.coalesce("label", "node").alias("label")), "placed")
@@ -209,12 +213,11 @@ def links(docs: DataFrame, text: str = "text") -> tuple[DataFrame, DataFrame]:
     of = lambda side, label: placed.select("key", F.col("label").alias(label), F.col("node").alias(side), F.col("weight").alias(f"w{side}"))
     pairs = cross.join(of("a", "la"), ["key", "la"]).join(of("b", "lb"), ["key", "lb"]).where(comparable(F.col("wa"), F.col("wb")))
     pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    pairs = stored(pairs.join(star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "pairs")
-    if not pairs.isEmpty():
-        more = _checked(pairs, docs, text)
-        if not more.isEmpty():
-            found = found.unionByName(more)
-            labels = components(labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b")).unionByName(more))
+    pairs = pairs.join(star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
+    more = _checked(_agreeing(pairs, sketch), bags)
+    if not more.isEmpty():
+        found = found.unionByName(more)
+        labels = components(labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b")).unionByName(more))
     return found, labels
 
 
