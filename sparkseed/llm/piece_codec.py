@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 MARK = "▁"
 #: Words and transitions a worker remembers.
-CACHE_WORDS, CACHE_MOVES = 400_000, 1_000_000
+CACHE_WORDS, CACHE_MOVES = 150_000, 300_000
 
 _VOCABULARIES: dict[str, Vocabulary] = {}
 
@@ -45,7 +45,8 @@ class Vocabulary:
         self.score = {i: model.get_score(i) for i in plain}
         self.byte = {int(self.piece[i][3:5], 16): i for i in range(model.get_piece_size()) if model.is_byte(i)}
         self.unknown = model.unk_id()
-        self.longest = max(map(len, self.id), default=1)
+        #: Every ending of a piece -> the piece that it is, or -1: the search backwards from a place stops where no piece can end.
+        self.ending = {p[k:]: -1 for p in self.id for k in range(1, len(p))} | self.id
         many = [p for p in self.id if len(p) > 1]
         inner = {c for p in many for c in p}
         #: Lines are encoded apart if no piece joins a line end to anything.
@@ -118,7 +119,7 @@ class Vocabulary:
         """Encodes distinct words, sorted, depth-first over their trie, into ``words``."""
         last: list = [None]  # last[i]: piece that ends at i; None: start
         begin: list[int] = [0]
-        before, vocabulary, longest, moves, fixed = "", self.id, self.longest, self.moves, self.fixed
+        before, ending, moves, fixed = "", self.ending, self.moves, self.fixed
         for word in words:
             i, n = 0, min(len(word), len(before))
             while i < n and word[i] == before[i]:
@@ -126,9 +127,11 @@ class Vocabulary:
             del last[i + 1 :], begin[i + 1 :]
             for end in range(i + 1, len(word) + 1):
                 found = None
-                for j in range(end - longest if end > longest else 0, end):
-                    t = vocabulary.get(word[j:end])
+                for j in range(end - 1, -1, -1):
+                    t = ending.get(word[j:end])
                     if t is None:
+                        break
+                    if t < 0:
                         continue
                     p = last[j]
                     if p is None:
@@ -247,7 +250,7 @@ def _blocks(values, most: int) -> Iterator[list]:
         yield block
 
 
-def encode(docs: DataFrame, path: str, text: str = "text", out: str = "ids", block_chars: int = 8 << 20) -> DataFrame:
+def encode(docs: DataFrame, path: str, text: str = "text", out: str = "ids", block_chars: int = 2 << 20) -> DataFrame:
     @F.pandas_udf("binary")
     def ids(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         v = vocabulary(path)
