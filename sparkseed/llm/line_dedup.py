@@ -18,10 +18,10 @@ equal doc_id and text share their verdict; extra columns pass through; very long
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE_CLASS
+from .common import SPACE_CLASS, stored
 
 MIN_FUZZY = 20
 
@@ -79,25 +79,22 @@ def _near(docs: DataFrame, lines: DataFrame) -> DataFrame:
     holes = holes.select("l1", "l2", "f", _hole_key(F.col("line"), F.col("u"), F.col("j"), 8).alias("hk"), _hole(F.col("line"), F.col("u"), F.col("j"), 8)[1].alias("hole"))
     crowded = holes.groupBy(F.col("hk").alias("ck")).agg(F.min("l1").alias("lo"), F.max("l1").alias("hi")).where("lo <> hi").select("ck")
     holes = holes.join(crowded, F.col("hk") == F.col("ck"), "left_semi")
-    cut = lambda i: F.concat(F.substring("hole", F.lit(1), i), F.substring(F.col("hole"), i + 2, F.length("hole")))
-    places = F.sequence(F.lit(0), F.length("hole") - 1)
-    variants = F.concat(
-        F.array(F.struct(F.lit("whole").alias("role"), F.xxhash64("hk", "hole").alias("v"))),
-        F.when(F.length("hole") > 0, F.flatten(F.transform(places, lambda i: F.array(F.struct(F.lit("cut").alias("role"), F.xxhash64("hk", cut(i)).alias("v")), F.struct(F.lit("swap").alias("role"), F.xxhash64("hk", i, cut(i)).alias("v")))))).otherwise(F.array().cast("array<struct<role:string,v:bigint>>")),
-    )
-    rows = holes.select("l1", "l2", "f", "hole", F.explode(variants).alias("x")).select("l1", "l2", "f", "hole", "x.role", "x.v")
+    # A group of equal variants is bounded: its lines are distinct and differ in one place by one character. So windows do.
+    rows = holes.select("l1", "l2", "f", "hole", "hk", F.explode(F.sequence(F.lit(-1), F.length("hole") - 1)).alias("i"))
+    shorter = F.concat(F.substring(F.col("hole"), F.lit(1), F.col("i")), F.substring(F.col("hole"), F.col("i") + 2, F.length("hole")))
+    rows = rows.select("l1", "l2", "f", "hole", "i", F.xxhash64("hk", F.when(F.col("i") < 0, F.col("hole")).otherwise(shorter)).alias("v"))
     seen = F.struct("f", "hole")
-    first = lambda role: F.min(F.when(F.col("role") == role, seen)).alias(role)
-    groups = rows.groupBy(F.col("v").alias("gv")).agg(first("whole"), first("cut"), first("swap"), F.min("l1").alias("lo"), F.max("l1").alias("hi")).where("lo <> hi")
-    partner = F.when(F.col("role") == "swap", F.col("swap")).when(F.col("role") == "whole", F.col("cut")).otherwise(F.col("whole"))
-    met = rows.join(groups, F.col("v") == F.col("gv")).select("l1", "l2", "f", "hole", partner.alias("p"))
+    same, place = Window.partitionBy("v"), Window.partitionBy("v", "i")
+    swap = F.min(F.when(F.col("i") >= 0, seen)).over(place)
+    other = F.when(F.col("i") < 0, F.min(F.when(F.col("i") >= 0, seen)).over(same)).otherwise(F.min(F.when(F.col("i") < 0, seen)).over(same))
+    met = rows.select("l1", "l2", "f", "hole", swap.alias("p1"), other.alias("p2")).select("l1", "l2", "f", "hole", F.explode(F.array("p1", "p2")).alias("p"))
     met = met.where((F.col("p.f") < F.col("f")) & (F.levenshtein(F.col("hole"), F.col("p.hole"), 1) >= 0))
     return met.groupBy(F.col("l1").alias("n1"), F.col("l2").alias("n2")).agg(F.min("p.f").alias("best"))
 
 
 def kept_lines(docs: DataFrame) -> DataFrame:
     """(k_doc, k_t, kept): line numbers (from 0) that stay in each text, but for blank lines. ``docs``: doc_id, text, t."""
-    lines = _earliest(docs)
+    lines = stored(_earliest(docs), "lines")
     near = _near(docs, lines)
     stay = lines.select("l1", "l2", "f").join(near, (F.col("l1") == F.col("n1")) & (F.col("l2") == F.col("n2")), "left_anti")
     return stay.groupBy(F.col("f.doc_id").alias("k_doc"), F.col("f.t").alias("k_t")).agg(F.collect_list("f.pos").alias("kept"))
