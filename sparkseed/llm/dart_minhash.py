@@ -8,12 +8,14 @@ weighted Jaccard similarity as probability. A document throws only the darts bel
 coordinate is expected to be hit, doubled where one was missed, so the cost is one hash per region plus
 about k ln k darts.
 
-Signatures are cut into bands. Within a bucket each text is checked against the bucket's first text, which
-joins almost all of a large group at linear cost; then the texts of a bucket that are still in different
-components are checked against each other, so that no link is lost. A pair is checked if ``AGREE`` of the 96
-coordinates agree; the check is exact: weighted Jaccard of the shingle bags, 0.8 or more. A true pair meets
-in no bucket with probability (1 - 0.8**4)**24 < 4e-6 and has fewer agreeing coordinates with less than
-1e-6. Exact copies are one node throughout.
+Signatures are cut into bands. Within a bucket each text is checked against the text that meets most others
+in all its buckets, the likely origin of a group, which joins most of a large group at linear cost. Buckets
+whose texts are then in more than one component are gathered into clusters, cut into blocks of bounded size,
+and each pair of blocks is searched in one task for the links that still join components: signatures are
+compared as byte matrices, and pairs with ``AGREE`` of 96 coordinates are checked unless they are joined by
+then. No pair is emitted but a link. The check is exact: weighted Jaccard of the shingle bags, 0.8 or more.
+A true pair meets in no bucket with probability (1 - 0.8**4)**24 < 4e-6 and has fewer agreeing coordinates
+with less than 1e-6. Exact copies are one node throughout.
 
 Defined results: words are lower-cased; texts of one to four words are one shingle; texts without a word
 (null, empty) are alone in their class; repeated rows are copies; the class id is the least doc_id.
@@ -38,6 +40,8 @@ BANDS, ROWS = 24, 4
 NUMERATOR, DENOMINATOR = 4, 5
 #: Coordinates of two signatures that agree before the exact check: five deviations below the mean at 0.8.
 AGREE = 56
+#: Weight of a block that is searched in one task.
+BLOCK = 1 << 20
 
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
@@ -191,30 +195,93 @@ def _checked(pairs: DataFrame, bags: DataFrame) -> DataFrame:
     return stored(full.where(both * DENOMINATOR >= NUMERATOR * (F.size("ga") + F.size("gb") - both)).select("a", "b"), "links")
 
 
+def _search(labels: np.ndarray, blocks: np.ndarray, marks: np.ndarray, bags: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Links that join different labels, a spanning set of them; within one block all pairs count, else those across."""
+    n = len(labels)
+    root: dict = {}
+
+    def top(x):
+        while root.setdefault(x, x) != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    size = np.array([len(x) for x in bags])
+    across = len(np.unique(blocks)) > 1
+    _, code = np.unique(labels, return_inverse=True)
+    _, side = np.unique(blocks, return_inverse=True)
+    pairs = []
+    step = max(1, (8 << 20) // (n * marks.shape[1]))
+    for lo in range(0, n, step):
+        agree = (marks[lo : lo + step, None, :] == marks[None, :, :]).sum(2, dtype=np.int16)
+        ok = (agree >= AGREE) & (code[lo : lo + step, None] != code[None, :])
+        if across:
+            ok &= side[lo : lo + step, None] != side[None, :]
+        i, j = np.nonzero(ok)
+        i += lo
+        fits = (i < j) & (DENOMINATOR * np.minimum(size[i], size[j]) >= NUMERATOR * np.maximum(size[i], size[j]))
+        pairs.append((agree[i[fits] - lo, j[fits]], i[fits], j[fits]))
+    agree, i, j = (np.concatenate(v) for v in zip(*pairs))
+    links = []
+    for k in np.argsort(-agree, kind="stable"):
+        a, b = int(i[k]), int(j[k])
+        x, y = top(code[a]), top(code[b])
+        if x != y:
+            both = len(np.intersect1d(bags[a], bags[b], assume_unique=True))
+            if both * DENOMINATOR >= NUMERATOR * (size[a] + size[b] - both):
+                root[max(x, y)] = min(x, y)
+                links.append((a, b))
+    return links
+
+
+def _within_clusters(nodes: DataFrame) -> DataFrame:
+    """(a, b): links between labels of a cluster; ``nodes``: cluster, label, node, weight, marks, bag."""
+
+    def search(rows: pd.DataFrame) -> pd.DataFrame:
+        marks = np.frombuffer(b"".join(rows["marks"]), np.uint8).reshape(len(rows), -1)
+        found = _search(rows["label"].to_numpy(), rows["block"].to_numpy(), marks, [np.asarray(x) for x in rows["bag"]])
+        node = rows["node"].to_numpy()
+        return pd.DataFrame({"a": pd.Series([node[a] for a, _ in found], dtype=object), "b": pd.Series([node[b] for _, b in found], dtype=object)})
+
+    slim = nodes.select("cluster", "label", "node", "weight")
+    label_weight = slim.groupBy("cluster", "label").agg(F.sum("weight").alias("lw"))
+    small = label_weight.groupBy("cluster").agg(F.sum(F.when(F.col("lw") <= BLOCK, F.col("lw")).otherwise(0)).alias("sw"))
+    parts = lambda w: F.ceil(F.col(w) / BLOCK)
+    placed = slim.join(label_weight, ["cluster", "label"]).join(small, "cluster")
+    large = F.col("lw") > BLOCK
+    block = F.when(large, F.concat_ws(":", F.lit("l"), F.hex("label"), F.pmod(F.xxhash64("node"), parts("lw")).cast("string"))).otherwise(F.concat_ws(":", F.lit("s"), F.pmod(F.xxhash64("label"), F.greatest(parts("sw"), F.lit(1))).cast("string")))
+    placed = stored(placed.select("cluster", "node", block.alias("block"), F.when(large, F.col("label")).alias("of")), "blocks")
+    blocks = placed.select("cluster", "block", "of").distinct()
+    x, y = blocks.alias("x"), blocks.alias("y")
+    one_label = F.coalesce(F.col("x.of") == F.col("y.of"), F.lit(False))
+    meet = x.join(y, (F.col("x.cluster") == F.col("y.cluster")) & (F.col("x.block") <= F.col("y.block")) & ~one_label)
+    meet = meet.select(F.col("x.cluster").alias("cluster"), F.col("x.block").alias("b1"), F.col("y.block").alias("b2"))
+    sides = meet.withColumn("block", F.explode(F.array_distinct(F.array("b1", "b2"))))
+    dealt = nodes.join(placed.select("node", "block"), "node").join(sides, ["cluster", "block"])
+    return dealt.select("cluster", "b1", "b2", "block", "label", "node", "marks", "bag").groupBy("cluster", "b1", "b2").applyInPandas(search, "a binary, b binary")
+
+
 def links(docs: DataFrame, text: str = "text") -> tuple[DataFrame, DataFrame]:
     """(links, labels): checked pairs of distinct texts that hold every component together, and (node, label)."""
     sketch = stored(sketches(docs, text), "sketches")
     rows = sketch.select("node", "weight", F.explode("keys").alias("key"))
-    reps = rows.groupBy("key").agg(F.min(F.struct("node", "weight")).alias("rep"), F.count(F.lit(1)).alias("n")).where("n > 1").select("key", F.col("rep.node").alias("rep"), F.col("rep.weight").alias("rep_weight"))
-    members = stored(rows.join(reps, "key"), "members")  # only buckets of two texts or more
-    comparable = lambda x, y: (DENOMINATOR * F.least(x, y) >= NUMERATOR * F.greatest(x, y))
-    star = stored(members.where((F.col("node") != F.col("rep")) & comparable(F.col("weight"), F.col("rep_weight"))).select(F.col("rep").alias("a"), F.col("node").alias("b")).distinct(), "star")
+    shared = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    members = stored(rows.join(shared, "key"), "members")  # only buckets of two texts or more
+    met = members.groupBy("node").agg(F.sum("n").alias("met"))
+    reps = members.join(met, "node").groupBy("key").agg(F.max(F.struct("met", "node", "weight")).alias("rep")).select("key", F.col("rep.node").alias("rep"), F.col("rep.weight").alias("rep_weight"))
+    comparable = DENOMINATOR * F.least("weight", "rep_weight") >= NUMERATOR * F.greatest("weight", "rep_weight")
+    star = members.join(reps, "key").where((F.col("node") != F.col("rep")) & comparable).select(F.col("rep").alias("a"), F.col("node").alias("b")).distinct()
     bags = stored(_bags(docs, members.select("node").distinct(), text), "bags")
     found = _checked(_agreeing(star, sketch), bags)
     labels = components(found)
 
-    placed = stored(members.select("key", "node", "weight").join(labels, "node", "left").select("key", "node", "weight", F.coalesce("label", "node").alias("label")), "placed")
-    sides = placed.groupBy("key", "label").agg(F.min("weight").alias("lo"), F.max("weight").alias("hi"))
-    mixed = sides.groupBy(F.col("key").alias("k")).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("k")
-    mixed_sides = stored(sides.join(mixed, F.col("key") == F.col("k"), "left_semi"), "sides")
-    x, y = mixed_sides.alias("x"), mixed_sides.alias("y")
-    cross = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.label") < F.col("y.label")) & (DENOMINATOR * F.col("x.hi") >= NUMERATOR * F.col("y.lo")) & (DENOMINATOR * F.col("y.hi") >= NUMERATOR * F.col("x.lo")))
-    cross = cross.select(F.col("x.key").alias("key"), F.col("x.label").alias("la"), F.col("y.label").alias("lb"))
-    of = lambda side, label: placed.select("key", F.col("label").alias(label), F.col("node").alias(side), F.col("weight").alias(f"w{side}"))
-    pairs = cross.join(of("a", "la"), ["key", "la"]).join(of("b", "lb"), ["key", "lb"]).where(comparable(F.col("wa"), F.col("wb")))
-    pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    pairs = pairs.join(star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
-    more = _checked(_agreeing(pairs, sketch), bags)
+    placed = stored(members.select("key", "node").join(labels, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label")), "placed")
+    mixed = placed.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("key", "least")
+    open_ = stored(placed.join(mixed, "key"), "open")
+    clusters = components(open_.select(F.col("least").alias("a"), F.col("label").alias("b")))
+    nodes = open_.select("node", "label").distinct().join(clusters.select(F.col("node").alias("label"), F.col("label").alias("cluster")), "label")
+    nodes = nodes.join(sketch.select("node", "weight", "marks"), "node").join(bags, "node")
+    more = stored(_within_clusters(nodes), "links")
     if not more.isEmpty():
         found = found.unionByName(more)
         labels = components(labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b")).unionByName(more))
