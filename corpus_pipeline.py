@@ -1,4 +1,8 @@
-"""Corpus pipeline over ``documents``: quality rules so far."""
+"""Corpus pipeline over ``documents``: quality rules, line dedup, near-duplicates, personal data, packing.
+
+Every stage works on all rows that the stage before kept. All but the last return the columns of
+``documents``; the last returns the pieces of the packed sequences.
+"""
 
 from __future__ import annotations
 
@@ -6,16 +10,44 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-from sparkseed.llm import line_quality
+from sparkseed.llm import dart_minhash, line_dedup, line_quality, mixture_packing, pii_crf
 from sparkseed.llm.common import shared_dir
 
 
-def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rejected documents go; template lines of a host go from the others."""
     return line_quality.clean(docs)
 
 
-STAGES = [("quality_rules", quality)]
+def line_deduplication(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Lines that an earlier line equals within one edit go; a document that loses all its lines stays with an empty text."""
+    return line_dedup.dedup(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The document with the least id of each class of similar documents stays."""
+    return dart_minhash.keep_first(docs)
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Spans of personal data are replaced by their kind."""
+    return pii_crf.mask_documents(docs, pii_crf.ShapeField.train(pii_crf.labelled_table()))
+
+
+def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of sequences of 2048 ids in the sources' proportions."""
+    return mixture_packing.pack(docs, mixture_packing.tokenizers_path("byte_bpe_50k.tiktoken"))
+
+
+STAGES = [
+    ("quality_rules", quality_rules),
+    ("line_dedup", line_deduplication),
+    ("near_dedup", near_duplicates),
+    ("pii", personal_data),
+    ("packing", packing),
+]
 
+#: Personal data, near-duplicates and packing are no SQL; the stages are tested against brute force instead.
 ORACLE_SQL = None
 
 

@@ -18,7 +18,8 @@ A true pair meets in no bucket with probability (1 - 0.8**4)**24 < 4e-6 and has
 with less than 1e-6. Exact copies are one node throughout.
 
 Defined results: words are lower-cased; texts of one to four words are one shingle; texts without a word
-(null, empty) are alone in their class; repeated rows are copies; the class id is the least doc_id.
+are similar to exact copies only (null counts as empty); repeated rows are copies; the class id is the least
+doc_id.
 """
 
 from __future__ import annotations
@@ -291,15 +292,13 @@ def links(docs: DataFrame, text: str = "text") -> tuple[DataFrame, DataFrame]:
 def classes(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with class_id (least ``id_col`` of the class) and class_size (rows)."""
     _, labels = links(docs, text)
-    keyed = docs.select(F.col(id_col).alias("_id"), node_of(F.col(text)).alias("_node"), (F.length(F.trim(F.regexp_replace(F.coalesce(F.col(text), F.lit("")), "[\\x09-\\x0D]", " "))) > 0).alias("_has"))
-    labelled = keyed.join(labels, F.col("_node") == F.col("node"), "left").select("_id", "_has", "_node", F.coalesce("label", "_node").alias("_label"))
-    named = labelled.where("_has").groupBy(F.col("_label").alias("_l")).agg(F.min("_id").alias("class_id"), F.count(F.lit(1)).alias("class_size"))
-    per_node = labels.join(named, F.col("label") == F.col("_l")).select(F.col("node").alias("_n"), "class_id", "class_size")
-    alone = named.join(labels, F.col("_l") == F.col("node"), "left_anti").select(F.col("_l").alias("_n"), "class_id", "class_size")
-    table = per_node.unionByName(alone)
-    has = F.length(F.trim(F.regexp_replace(F.coalesce(F.col(text), F.lit("")), "[\\x09-\\x0D]", " "))) > 0
-    out = docs.withColumn("_node", F.when(has, node_of(F.col(text)))).join(table, F.col("_node") == F.col("_n"), "left")
-    return out.select(*docs.columns, F.when(has, F.col("class_id")).otherwise(F.col(id_col)).alias("class_id"), F.coalesce("class_size", F.lit(1)).cast("long").alias("class_size"))
+    keyed = docs.select(F.col(id_col).alias("_id"), node_of(F.col(text)).alias("_node"))
+    per_node = keyed.groupBy("_node").agg(F.min("_id").alias("_first"), F.count(F.lit(1)).alias("_rows"))
+    labelled = per_node.join(labels, F.col("_node") == F.col("node"), "left").select("_node", "_first", "_rows", F.coalesce("label", "_node").alias("_label"))
+    named = labelled.groupBy(F.col("_label").alias("_l")).agg(F.min("_first").alias("class_id"), F.sum("_rows").alias("class_size"))
+    table = labelled.join(named, F.col("_label") == F.col("_l")).select(F.col("_node").alias("_n"), "class_id", "class_size")
+    out = docs.withColumn("_node", node_of(F.col(text))).join(table, F.col("_node") == F.col("_n"), "left")
+    return out.select(*docs.columns, "class_id", F.col("class_size").cast("long").alias("class_size"))
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
