@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import stored
 from .induced_sort import common_prefixes, suffix_array
 
 #: Bytes of a repeat.
@@ -226,16 +227,17 @@ def _cleaned(rows: DataFrame, extra: str) -> DataFrame:
 def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_bytes: int = SHARD_BYTES, memory: int = 256 << 20) -> DataFrame:
     """One row per document: ``id_col``, n_bytes, n_removed, n_spans, kept (the remaining bytes)."""
     base = docs.select(F.col(id_col).alias("id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")))).alias("node"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    segs = _segments_of(base.select("node", "text"))
-    place = F.xxhash64("node", "a")
-    crowded = segs.select("gram", place.alias("p"), "twice").groupBy("gram").agg(F.min("p").alias("lo"), F.max("p").alias("hi"), F.max("twice").alias("twice")).where("lo <> hi or twice").select(F.col("gram").alias("g"))
+    segs = stored(_segments_of(base.select("node", "text")), "segments")
+    crowded = segs.select("gram", F.xxhash64("node", "a").alias("p"), "twice").groupBy("gram").agg(F.min("p").alias("lo"), F.max("p").alias("hi"), F.max("twice").alias("twice")).where("lo <> hi or twice").select(F.col("gram").alias("g"))
     chosen = segs.join(crowded, F.col("gram") == F.col("g"), "left_semi").groupBy("node").agg(F.collect_set(F.struct("a", "b", "gram")).alias("segs")).select(F.col("node").alias("s_node"), "segs")
     copies = base.groupBy(F.col("node").alias("c_node")).agg(F.min("id").alias("one"), F.count(F.lit(1)).alias("copies"))
     wanted = chosen.join(copies, F.col("s_node") == F.col("c_node")).select("s_node", "one", "segs")
-    # One copy stands for a text. Written as a case, so that the join is on the node alone, as the last one.
-    texts = base.join(wanted, F.col("node") == F.col("s_node")).where(F.when(F.col("id").eqNullSafe(F.col("one")), True).otherwise(False)).select("node", "text", "segs")
+    # One copy stands for a text. Written as a range, so that the join is on the node alone and shares its exchange with the last one.
+    one = F.col("one").isNull() | ((F.col("id") >= F.col("one")) & (F.col("id") <= F.col("one")))
+    texts = base.join(wanted, F.col("node") == F.col("s_node")).where(one).select("node", "text", "segs")
     cut = _contexts(texts)
-    distinct = cut.groupBy("gram", "c").agg(F.first("context").alias("context"), F.first("n").alias("n"), F.count_distinct("node", "a").alias("weight"))
+    place = F.xxhash64("node", "a")
+    distinct = cut.groupBy("gram", "c").agg(F.first("context").alias("context"), F.first("n").alias("n"), F.when(F.min(place) == F.max(place), 1).otherwise(2).alias("weight"))
     ranges = _sorted_shards(distinct.select("gram", "c", "n", "context", "weight"), shard_bytes, memory).select(F.col("gram").alias("r_gram"), F.col("c").alias("r_c"), "ranges")
     back = cut.select("node", "a", "gram", "c").join(ranges, (F.col("gram") == F.col("r_gram")) & (F.col("c") == F.col("r_c")))
     shifted = F.transform("ranges", lambda r: F.struct((r["lo"] + F.col("a")).alias("lo"), (r["hi"] + F.col("a")).alias("hi")))
