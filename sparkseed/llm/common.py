@@ -38,6 +38,14 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def bounded_batches(df: DataFrame, rows: int = 2000) -> DataFrame:
+    """``df``, after lowering the session's rows per Arrow batch: texts are long, and a batch is held whole by a worker."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(key)) <= rows:
+        conf.set(key, str(rows))
+    return df
+
+
 def fingerprint(*cols: Column) -> list[Column]:
     """Two seeded 64-bit hashes: a 128-bit key that stays collision-free at corpus scale."""
     return [F.xxhash64(F.lit(17), *cols), F.xxhash64(F.lit(89), *cols)]

@@ -25,6 +25,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import bounded_batches
+
 MARK = "▁"
 #: Words and transitions a worker remembers.
 CACHE_WORDS, CACHE_MOVES = 150_000, 300_000
@@ -257,7 +259,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", out: str = "ids", blo
         for batch in batches:
             yield pd.Series([x for block in _blocks((t or "" for t in batch), block_chars) for x in v.encode(block)], dtype=object)
 
-    return docs.withColumn(out, ids(F.col(text)))
+    return bounded_batches(docs).withColumn(out, ids(F.col(text)))
 
 
 def decode(docs: DataFrame, path: str, ids: str = "ids", out: str = "decoded") -> DataFrame:
@@ -267,7 +269,7 @@ def decode(docs: DataFrame, path: str, ids: str = "ids", out: str = "decoded") -
         for batch in batches:
             yield batch.map(v.decode, na_action="ignore")
 
-    return docs.withColumn(out, text(F.col(ids)))
+    return bounded_batches(docs).withColumn(out, text(F.col(ids)))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
