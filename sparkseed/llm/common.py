@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
 
@@ -46,6 +48,18 @@ def bounded_batches(df: DataFrame, rows: int = 2000) -> DataFrame:
     return df
 
 
+def give_back() -> None:
+    """Returns a worker's free memory to the system at the end of a task: workers live on between stages."""
+    import pyarrow
+
+    gc.collect()
+    pyarrow.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def fingerprint(*cols: Column) -> list[Column]:
     """Two seeded 64-bit hashes: a 128-bit key that stays collision-free at corpus scale."""
     return [F.xxhash64(F.lit(17), *cols), F.xxhash64(F.lit(89), *cols)]

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, stored
+from .common import WORD, bounded_batches, give_back, stored
 from .components import components
 
 SHINGLE = 5
@@ -156,8 +156,9 @@ def sketches(docs: DataFrame, text: str = "text") -> DataFrame:
                     [pa.array(nodes, pa.binary()), pa.array(np.bincount(doc, minlength=len(sizes))), pa.ListArray.from_arrays(np.arange(len(sizes) + 1, dtype=np.int32) * BANDS, keys.ravel()), pa.array([x.tobytes() for x in marks], pa.binary())],
                     schema=pa.schema([("node", pa.binary()), ("weight", pa.int64()), ("keys", pa.list_(pa.int64())), ("marks", pa.binary())]),
                 )
+        give_back()
 
-    rows = docs.select(node_of(F.col(text)).alias("node"), word_hashes(F.col(text)).alias("w")).where(F.size("w") > 0)
+    rows = bounded_batches(docs).select(node_of(F.col(text)).alias("node"), word_hashes(F.col(text)).alias("w")).where(F.size("w") > 0)
     return rows.mapInArrow(sketch, "node binary, weight long, keys array<long>, marks binary").groupBy("node").agg(*[F.first(c).alias(c) for c in ("weight", "keys", "marks")])
 
 
@@ -170,6 +171,7 @@ def _bags(docs: DataFrame, nodes: DataFrame, text: str) -> DataFrame:
                 doc, region = regions(words, sizes)
                 ends = np.concatenate(([0], np.cumsum(np.bincount(doc, minlength=len(sizes))))).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([pa.array(found, pa.binary()), pa.ListArray.from_arrays(ends, region.view(np.int64))], names=["node", "bag"])
+        give_back()
 
     rows = docs.select(node_of(F.col(text)).alias("node"), F.col(text).alias("t"))
     one = rows.join(nodes, "node", "left_semi").groupBy("node").agg(F.first("t").alias("t"))

@@ -22,6 +22,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import bounded_batches, give_back
+
 WINDOW = 3
 THRESHOLD = 86
 
@@ -140,8 +142,9 @@ def extract(pages: DataFrame, html: str = "html", out: str = "text") -> DataFram
     def texts(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for batch in batches:
             yield batch.map(main_text, na_action=None)
+        give_back()
 
-    return pages.withColumn(out, texts(F.col(html)))
+    return bounded_batches(pages).withColumn(out, texts(F.col(html)))
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -23,6 +23,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import bounded_batches, give_back
+
 #: Trigram hash buckets.
 BUCKETS = 4096
 #: Training rows at most, in expectation.
@@ -120,8 +122,9 @@ def identify(docs: DataFrame, model: MixtureModel, text: str = "text", block: in
                     which, p = model.predict(np.stack([c for _, c in got]))
                     pred[at], score[at] = np.array(model.langs, object)[which], p
             yield pd.DataFrame({"lang_pred": pred, "score": score})
+        give_back()
 
-    return docs.withColumn("_guess", guess(F.col(text))).select(*docs.columns, "_guess.lang_pred", "_guess.score")
+    return bounded_batches(docs).withColumn("_guess", guess(F.col(text))).select(*docs.columns, "_guess.lang_pred", "_guess.score")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

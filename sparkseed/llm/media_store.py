@@ -27,7 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import shared_dir, stored
+from .common import bounded_batches, give_back, shared_dir, stored
 
 #: Samples of a row; a payload is a multiple of it.
 ROW = 192
@@ -145,9 +145,10 @@ def store(docs: DataFrame, folder: str, id_col: str = "doc_id", text: str = "tex
             got.insert(0, id_col, batch[id_col].array)
             yield got
         out.close()
+        give_back()
 
     kind = dict(docs.dtypes)[id_col]
-    return docs.select(id_col, F.col(text).alias("_text")).mapInPandas(write, f"{id_col} {kind}, {REFERENCE}")
+    return bounded_batches(docs).select(id_col, F.col(text).alias("_text")).mapInPandas(write, f"{id_col} {kind}, {REFERENCE}")
 
 
 def canonical(index: DataFrame) -> DataFrame:

@@ -28,6 +28,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import bounded_batches, give_back
+
 WINDOW = 2048
 QUANTUM = 256
 END_ID = 1
@@ -200,6 +202,7 @@ def pack(docs: DataFrame, vocabulary: str, shares: dict | None = None, window: i
                 packer.fill(int(max(0, packer.total - scarce)))
             if (got := frame()) is not None:
                 yield got
+        give_back()
         if not packer.queues:
             return
         # Pack on while no source has run dry; the rest goes to the second round with the credits.
@@ -234,8 +237,9 @@ def pack(docs: DataFrame, vocabulary: str, shares: dict | None = None, window: i
                     packer.offer(q, d, np.frombuffer(ids, np.uint32), int(start), int(n))
             packer.finish()
             yield pd.DataFrame(packer.pieces(), columns=PIECES)
+        give_back()
 
-    mapped = docs.select(F.col(id_col).alias("d"), F.col(text).alias("t"), queue.alias("q")).mapInPandas(first, schema)
+    mapped = bounded_batches(docs).select(F.col(id_col).alias("d"), F.col(text).alias("t"), queue.alias("q")).mapInPandas(first, schema)
     # Finished pieces are spread over the tasks that take the remainders; remainders meet by group.
     key = F.when(F.col("sequence_id") >= 0, F.xxhash64("sequence_id")).otherwise(F.col("group"))
     return mapped.repartition(key).mapInPandas(second, f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")

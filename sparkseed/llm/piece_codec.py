@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches
+from .common import bounded_batches, give_back
 
 MARK = "▁"
 #: Words and transitions a worker remembers.
@@ -258,6 +258,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", out: str = "ids", blo
         v = vocabulary(path)
         for batch in batches:
             yield pd.Series([x for block in _blocks((t or "" for t in batch), block_chars) for x in v.encode(block)], dtype=object)
+        give_back()
 
     return bounded_batches(docs).withColumn(out, ids(F.col(text)))
 
@@ -268,6 +269,7 @@ def decode(docs: DataFrame, path: str, ids: str = "ids", out: str = "decoded") -
         v = vocabulary(path)
         for batch in batches:
             yield batch.map(v.decode, na_action="ignore")
+        give_back()
 
     return bounded_batches(docs).withColumn(out, text(F.col(ids)))
 

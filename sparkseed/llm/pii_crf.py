@@ -21,6 +21,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import bounded_batches, give_back
+
 KINDS = ("email", "ip", "card", "phone", "secret")
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -310,8 +312,9 @@ def find(docs: DataFrame, field: ShapeField, text: str = "text", mask: bool = Fa
                     found.append([{"kind": k, "start": a, "end": b} for k, a, b in s])
                     hidden.append(masked(t, s) if s and mask else None)
             yield pd.DataFrame({"pii": found, "masked_text": hidden})
+        give_back()
 
-    out = docs.withColumn("_pii", spans(F.col(text))).select(*docs.columns, "_pii.pii", "_pii.masked_text")
+    out = bounded_batches(docs).withColumn("_pii", spans(F.col(text))).select(*docs.columns, "_pii.pii", "_pii.masked_text")
     return out if mask else out.drop("masked_text")
 
 

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import bounded_batches, give_back, stored
 from .induced_sort import common_prefixes, suffix_array
 
 #: Bytes of a repeat.
@@ -138,6 +138,7 @@ def _segments_of(docs: DataFrame) -> DataFrame:
                 if len(doc):
                     yield pa.RecordBatch.from_arrays([batch.column("node").take(pa.array(doc + lo)), pa.array(a.astype(np.int32)), pa.array(b.astype(np.int32)), pa.array(gram.view(np.int64)), pa.array(twice)], names=["node", "a", "b", "gram", "twice"])
                 lo = hi
+        give_back()
 
     return docs.where(F.octet_length("text") >= LENGTH).mapInArrow(find, "node binary, a int, b int, gram long, twice boolean")
 
@@ -189,6 +190,7 @@ def _sorted_shards(contexts: DataFrame, shard_bytes: int, memory: int) -> DataFr
                 size += len(row[3])
         if held:
             yield from flush()
+        give_back()
 
     dealt = contexts.repartition("gram").sortWithinPartitions("gram")
     return dealt.mapInArrow(sort, "gram long, c binary, ranges array<struct<lo: int, hi: int>>")
@@ -226,7 +228,7 @@ def _cleaned(rows: DataFrame, extra: str) -> DataFrame:
 
 def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_bytes: int = SHARD_BYTES, memory: int = 256 << 20) -> DataFrame:
     """One row per document: ``id_col``, n_bytes, n_removed, n_spans, kept (the remaining bytes)."""
-    base = docs.select(F.col(id_col).alias("id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")))).alias("node"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+    base = bounded_batches(docs).select(F.col(id_col).alias("id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")))).alias("node"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     segs = stored(_segments_of(base.select("node", "text")), "segments")
     crowded = segs.select("gram", F.xxhash64("node", "a").alias("p"), "twice").groupBy("gram").agg(F.min("p").alias("lo"), F.max("p").alias("hi"), F.max("twice").alias("twice")).where("lo <> hi or twice").select(F.col("gram").alias("g"))
     chosen = segs.join(crowded, F.col("gram") == F.col("g"), "left_semi").groupBy("node").agg(F.collect_set(F.struct("a", "b", "gram")).alias("segs")).select(F.col("node").alias("s_node"), "segs")
