@@ -126,7 +126,7 @@ def sql_candidates(s, d):
     s.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION seeds_in(seq STRING) RETURNS ARRAY<STRUCT<pos: INT, seed: STRING>> RETURN CASE WHEN length(seq) >= {K} THEN transform(sequence(0, length(seq) - {K}), i -> named_struct('pos', i, 'seed', substring(seq, i + 1, {K}))) ELSE array() END")
     return s.sql("""
         WITH q0 AS (SELECT query_id, seeds_in(seq) AS found FROM seed_queries), q AS (SELECT query_id, inline(found) AS (q_pos, seed) FROM q0),
-             c AS (SELECT target_id, 256 * c AS base, substring(seq, 256 * c + 1, 306) AS part FROM (SELECT target_id, seq, explode(sequence(0, (length(seq) - 51) div 256)) AS c FROM seed_targets WHERE length(seq) >= 51)),
+             c AS (SELECT target_id, x.base, x.part FROM (SELECT target_id, explode(transform(sequence(0, (length(seq) - 51) div 256), c -> named_struct('base', 256 * c, 'part', substring(seq, 256 * c + 1, 306)))) AS x FROM seed_targets WHERE length(seq) >= 51)),
              t0 AS (SELECT target_id, base, seeds_in(part) AS found FROM c), t AS (SELECT target_id, base + pos AS t_pos, seed FROM (SELECT target_id, base, inline(found) AS (pos, seed) FROM t0))
         SELECT query_id, count(*) AS n_hits, count(DISTINCT target_id) AS n_targets, CAST(sum(t_pos) AS BIGINT) AS sum_t_pos, CAST(sum(q_pos) AS BIGINT) AS sum_q_pos FROM q JOIN t USING (seed) GROUP BY query_id
     """)
