@@ -132,7 +132,10 @@ def main_text(page: str | None, window: int = WINDOW, threshold: int = THRESHOLD
     article = max(weight, key=lambda a: (a > 0, weight[a], -a))
     if article:
         return "\n".join(t for t, _, a in blocks if a == article)
-    return "\n".join(blocks[j][0] for j in core if best[0] or plain[j] * 2 > len(blocks[j][0]))
+    running = [j for j in core if plain[j] * 2 > len(blocks[j][0])]
+    if best[0] and running:  # a window hangs over the ends: links there go, links inside stay
+        running = range(running[0], running[-1] + 1)
+    return "\n".join(blocks[j][0] for j in running)
 
 
 def extract(pages: DataFrame, html: str = "html", out: str = "text") -> DataFrame:
