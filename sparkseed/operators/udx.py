@@ -1,26 +1,30 @@
-"""Arrow functions: scalar score, best alignment of a group, and table functions for seeds and cigar rows."""
+"""Arrow functions: scalar score, best alignment of a group, and table functions for seeds and cigar rows.
+
+Types are objects: a type in text would ask for a session at import.
+"""
 
 from __future__ import annotations
 
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .extend import Scoring, align_batch, cigar_of
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def sw_score(q: pd.Series, t: pd.Series) -> pd.Series:
     """Affine local alignment score of two strings; null gives 0."""
     return pd.Series(align_batch(q.fillna("").tolist(), t.fillna("").tolist(), Scoring())[:, 0])
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def best_target(score: pd.Series, target: pd.Series) -> int:
     """Target of the highest score of a group, the smallest among equals."""
     return int(target[score == score.max()].min())
 
 
-@F.udtf(returnType="pos: int, seed: string")
+@F.udtf(returnType=T.StructType([T.StructField("pos", T.IntegerType()), T.StructField("seed", T.StringType())]))
 class SeedRows:
     """One row per seed of a string."""
 
@@ -29,7 +33,7 @@ class SeedRows:
             yield i, seq[i : i + k]
 
 
-@F.udtf(returnType="step: int, n: int, op: string")
+@F.udtf(returnType=T.StructType([T.StructField("step", T.IntegerType()), T.StructField("n", T.IntegerType()), T.StructField("op", T.StringType())]))
 class CigarRows:
     """One row per run of the cigar of two strings."""
 
