@@ -34,7 +34,7 @@ WINDOW = 2048
 QUANTUM = 256
 END_ID = 1
 #: Map tasks whose remainders meet in one task.
-FAN_IN = 32
+FAN_IN = 8
 #: Ids a task holds in its queues before it packs without waiting for rare sources.
 QUEUE_IDS = 1 << 22
 #: Sources whose shares are sent to all tasks at most; beyond it sources are hashed to so many queues.
