@@ -26,6 +26,11 @@ def djb2(seed: Column, k: int) -> Column:
     return total % F.lit(1 << 32)
 
 
+def djb2_once(seed: Column, k: int) -> Column:
+    """djb2 as a one-row generator: later filters and groupings then use the value, not copies of the long sum, which the JVM would not compile."""
+    return F.explode(F.array(djb2(seed, k)))
+
+
 def djb2_sql(seed: str, k: int) -> str:
     """The same as SQL text, folded symbol by symbol."""
     terms = " + ".join(f"CAST(ascii(substr({seed}, {i + 1}, 1)) AS BIGINT) * {pow(33, k - 1 - i, 1 << 32)}" for i in range(k))

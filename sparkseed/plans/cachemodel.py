@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.alphabet import djb2
+from ..functions.alphabet import djb2_once
 
 
 def chunked(queries: DataFrame, p: int, ppn: int) -> DataFrame:
@@ -22,9 +22,9 @@ def chunked(queries: DataFrame, p: int, ppn: int) -> DataFrame:
 
 def seed_lookups(seeds: DataFrame, chunks: DataFrame, k: int, p: int, ppn: int) -> DataFrame:
     """(node, owner, key, ord, q_pos) of every seed lookup; ``seeds``: query_id, q_pos, seed; ``chunks``: query_id, ord, node."""
-    rows = seeds.join(chunks.select("query_id", "ord", "node"), "query_id")
-    h = djb2(F.col("seed"), k)
-    return rows.select("node", F.floor((h % p) / ppn).cast("int").alias("owner"), F.col("seed").alias("key"), h.alias("hash"), "ord", "q_pos")
+    hashed = seeds.select("query_id", "q_pos", "seed", djb2_once(F.col("seed"), k).alias("hash"))
+    rows = hashed.join(chunks.select("query_id", "ord", "node"), "query_id")
+    return rows.select("node", F.floor((F.col("hash") % p) / ppn).cast("int").alias("owner"), F.col("seed").alias("key"), "hash", "ord", "q_pos")
 
 
 def target_fetches(pairs: DataFrame, chunks: DataFrame, p: int, ppn: int) -> DataFrame:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.alphabet import djb2
+from ..functions.alphabet import djb2_once
 
 
 def placed_seeds(seeds: DataFrame, k: int, p: int) -> DataFrame:
@@ -13,7 +13,8 @@ def placed_seeds(seeds: DataFrame, k: int, p: int) -> DataFrame:
     if p < 1:
         raise ValueError("p must be positive")
     once = seeds.groupBy("seed", F.pmod("target_id", F.lit(p)).alias("src")).agg(F.count(F.lit(1)).alias("n"))
-    return once.groupBy("src", (djb2(F.col("seed"), k) % p).alias("dst")).agg(F.sum("n").alias("cnt"))
+    hashed = once.select("src", "n", djb2_once(F.col("seed"), k).alias("h"))
+    return hashed.groupBy("src", (F.col("h") % p).alias("dst")).agg(F.sum("n").alias("cnt"))
 
 
 def construction_cost(seeds: DataFrame, k: int, p: int, s: int = 1, mode: str = "aggregated") -> DataFrame:
@@ -42,4 +43,4 @@ def stack_offsets(seeds: DataFrame, k: int, p: int, s: int) -> DataFrame:
 
 def owner_balance(seeds: DataFrame, k: int, p: int) -> DataFrame:
     """Distinct seeds by owner under djb2."""
-    return seeds.select("seed").distinct().groupBy((djb2(F.col("seed"), k) % p).alias("owner")).agg(F.count(F.lit(1)).alias("n_distinct"))
+    return seeds.select("seed").distinct().select(djb2_once(F.col("seed"), k).alias("h")).groupBy((F.col("h") % p).alias("owner")).agg(F.count(F.lit(1)).alias("n_distinct"))
