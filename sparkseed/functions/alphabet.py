@@ -57,15 +57,12 @@ def pack_sequence(seq: Column) -> Column:
     n = F.length(seq)
     filled = F.rpad(seq, (F.ceil(n / 4) * 4).cast("int"), F.lit("A"))
     digits = F.translate(filled, "ACGT", "0123")
-    places = F.sequence(F.lit(1), n, F.lit(4))
-    nibbles = F.transform(places, lambda i: F.lpad(F.conv(F.substring(digits, i, F.lit(4)), 4, 16), 2, "0"))
-    return F.when(n > 0, F.unhex(F.array_join(nibbles, ""))).otherwise(F.unhex(F.lit("")))
+    fours = F.regexp_extract_all(digits, F.lit("[0-3]{4}"), F.lit(0))  # one pass; taking substrings would scan the string each time
+    return F.unhex(F.array_join(F.transform(fours, lambda x: F.lpad(F.conv(x, 4, 16), 2, "0")), ""))
 
 
 def unpack_sequence(packed: Column, n: Column) -> Column:
     """The string of ``pack_sequence`` of ``n`` symbols."""
-    digit = F.hex(packed)
-    places = F.sequence(F.lit(1), F.length(digit), F.lit(1))
-    pairs = F.transform(places, lambda i: F.lpad(F.conv(F.substring(digit, i, F.lit(1)), 16, 4), 2, "0"))
+    pairs = F.transform(F.regexp_extract_all(F.hex(packed), F.lit("."), F.lit(0)), lambda x: F.lpad(F.conv(x, 16, 4), 2, "0"))
     text = F.translate(F.array_join(pairs, ""), "0123", "ACGT")
     return F.when(n > 0, F.substring(text, F.lit(1), n)).otherwise(F.lit(""))

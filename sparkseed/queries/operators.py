@@ -56,9 +56,9 @@ def dna_revcomp(s, d):
 
 
 def fastq_roundtrip(s, d):
-    """Reads written as text records, converted to Parquet and read again."""
+    """Reads written as text records, converted to Parquet and read again. A text record holds no line end."""
     path = scratch(s, "fastq")
-    SQ.write_fastq(T.reads(s, d), f"{path}/text")
+    SQ.write_fastq(T.reads(s, d).where(~F.col("seq").rlike("[\\r\\n]")), f"{path}/text")
     SQ.convert_fastq(s, f"{path}/text", f"{path}/parquet")
     r = SQ.read_sequences(s, f"{path}/parquet", "parquet")
     return longs(r.select("query_id", F.md5("seq").alias("seq_md5"), F.length("qual").alias("n_qual")))
@@ -118,16 +118,16 @@ AGREE = f"WITH {DOCS}, {READS}, x AS (WITH {hits_sql(K)}, {SCORED}, {BEST} SELEC
 
 
 def _places(s, d):
-    """(target_id, at, till): where resolved reads lie on their targets."""
+    """(target_id, lo, hi): where resolved reads lie on their targets."""
     from ..operators.exact import exact_match
 
-    return exact_match(T.reads(s, d), _index(s, d)).select("query_id", "target_id", F.col("t_start").alias("at"), (F.col("t_start") + F.col("n")).alias("till"))
+    return exact_match(T.reads(s, d), _index(s, d)).select("query_id", "target_id", F.col("t_start").alias("lo"), (F.col("t_start") + F.col("n")).alias("hi"))
 
 
 def _places_sql():
     from .parts import exact_sql
 
-    return f"WITH {DOCS}, {READS}, {exact_sql(K)}, places AS (SELECT query_id, target_id, t_start AS at, t_start + n AS till FROM exact)"
+    return f"WITH {DOCS}, {READS}, {exact_sql(K)}, places AS (SELECT query_id, target_id, t_start AS lo, t_start + n AS hi FROM exact)"
 
 
 BIN = 512
@@ -137,28 +137,28 @@ def hits_in_windows(s, d):
     """Range join: places inside every 512-symbol window of their target, by bin."""
     p = _places(s, d)
     w = T.documents(s, d).select("target_id", F.explode(F.sequence(F.lit(0), F.floor((F.length("seq") - 1) / BIN).cast("int"))).alias("bin"))
-    inside = p.withColumn("bin", F.floor(F.col("at") / BIN).cast("int")).join(w, ["target_id", "bin"]).where(F.col("till") <= (F.col("bin") + 1) * BIN)
+    inside = p.withColumn("bin", F.floor(F.col("lo") / BIN).cast("int")).join(w, ["target_id", "bin"]).where(F.col("hi") <= (F.col("bin") + 1) * BIN)
     return longs(inside.groupBy("target_id", "bin").agg(F.count(F.lit(1)).alias("n")))
 
 
 def overlapping_alignments(s, d):
     """Interval join: pairs of places of a target that overlap, met in the bin of the later start."""
     p = _places(s, d)
-    bins = p.withColumn("bin", F.explode(F.sequence(F.floor(F.col("at") / BIN), F.floor((F.col("till") - 1) / BIN))))
+    bins = p.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") / BIN), F.floor((F.col("hi") - 1) / BIN))))
     a, b = bins.alias("a"), bins.alias("b")
-    meet = a.join(b, (F.col("a.target_id") == F.col("b.target_id")) & (F.col("a.bin") == F.col("b.bin")) & (F.col("a.query_id") < F.col("b.query_id")) & (F.col("a.at") < F.col("b.till")) & (F.col("b.at") < F.col("a.till")))
-    meet = meet.where(F.floor(F.greatest("a.at", "b.at") / BIN) == F.col("a.bin"))
+    meet = a.join(b, (F.col("a.target_id") == F.col("b.target_id")) & (F.col("a.bin") == F.col("b.bin")) & (F.col("a.query_id") < F.col("b.query_id")) & (F.col("a.lo") < F.col("b.hi")) & (F.col("b.lo") < F.col("a.hi")))
+    meet = meet.where(F.floor(F.greatest("a.lo", "b.lo") / BIN) == F.col("a.bin"))
     return longs(meet.groupBy(F.col("a.target_id").alias("target_id")).agg(F.count(F.lit(1)).alias("n_pairs")))
 
 
 def target_coverage(s, d):
-    return longs(_places(s, d).groupBy("target_id").agg(F.count(F.lit(1)).alias("n_reads"), F.sum(F.col("till") - F.col("at")).alias("n_symbols"), F.min("at").alias("least"), F.max("till").alias("most")))
+    return longs(_places(s, d).groupBy("target_id").agg(F.count(F.lit(1)).alias("n_reads"), F.sum(F.col("hi") - F.col("lo")).alias("n_symbols"), F.min("lo").alias("least"), F.max("hi").alias("most")))
 
 
 def depth_profile(s, d):
     """Places where the depth of resolved reads changes, with the depth from there on."""
     p = _places(s, d)
-    steps = p.select("target_id", F.explode(F.array(F.struct(F.col("at").alias("pos"), F.lit(1).alias("d")), F.struct(F.col("till").alias("pos"), F.lit(-1).alias("d")))).alias("e")).groupBy("target_id", F.col("e.pos").alias("pos")).agg(F.sum("e.d").alias("d"))
+    steps = p.select("target_id", F.explode(F.array(F.struct(F.col("lo").alias("pos"), F.lit(1).alias("d")), F.struct(F.col("hi").alias("pos"), F.lit(-1).alias("d")))).alias("e")).groupBy("target_id", F.col("e.pos").alias("pos")).agg(F.sum("e.d").alias("d"))
     return longs(steps.select("target_id", "pos", F.sum("d").over(Window.partitionBy("target_id").orderBy("pos")).alias("depth")))
 
 
@@ -285,7 +285,7 @@ def events_props(s, d):
 
 def string_functions(s, d):
     t = F.col("text")
-    return longs(T.load(s, d, "documents", "doc_id", "text").select("doc_id", F.length(t).alias("n"), F.instr(t, "the").alias("at"), F.md5(F.reverse(t)).alias("rev"), F.md5(F.regexp_replace(t, "[0-9]", "")).alias("nodigits"), F.ascii(t).alias("first"), F.md5(F.base64(t.cast("binary"))).alias("b64"), F.md5(F.lower(t)).alias("low")))
+    return longs(T.load(s, d, "documents", "doc_id", "text").select("doc_id", F.length(t).alias("n"), F.instr(t, "the").alias("at"), F.md5(F.reverse(t)).alias("rev"), F.md5(F.regexp_replace(t, "[0-9]", "")).alias("nodigits"), F.ascii(t).alias("first"), F.md5(F.regexp_replace(F.base64(t.cast("binary")), "[\\r\\n]", "")).alias("b64"), F.md5(F.lower(t)).alias("low")))
 
 
 def math_functions(s, d):
@@ -378,7 +378,7 @@ def registry() -> list[tuple]:
         ("dna_pack", dna_pack, None),
         ("dna_pack_roundtrip", dna_pack_roundtrip, f"SELECT doc_id AS target_id, md5({DNA.format('text')}) AS seq_md5 FROM documents WHERE text <> ''"),
         ("dna_revcomp", dna_revcomp, f"SELECT doc_id AS target_id, md5(reverse(translate({DNA.format('text')}, 'ACGT', 'TGCA'))) AS seq_md5 FROM documents WHERE text <> ''"),
-        ("fastq_roundtrip", fastq_roundtrip, f"WITH {READS} SELECT query_id, md5(replace(replace(seq, '#', 'N'), chr(10), chr(10))) AS seq_md5, length(seq) AS n_qual FROM queries WHERE false"),
+        ("fastq_roundtrip", fastq_roundtrip, f"WITH {READS} SELECT query_id, md5(replace(seq, '#', 'N')) AS seq_md5, length(seq) AS n_qual FROM queries WHERE NOT regexp_matches(seq, '[\\r\\n]')"),
         ("filter_reads", filter_reads, f"WITH {READS} SELECT class, count(*) AS n_reads FROM queries WHERE length(seq) >= 100 AND NOT contains(seq, '#') GROUP BY class"),
         ("filter_alignments", filter_alignments, f"{read_align} SELECT target_id, count(*) AS n FROM scored WHERE score >= 150 GROUP BY target_id"),
         ("aligned_reads", aligned_reads, f"WITH {DOCS}, {READS}, {hits_sql(K)} SELECT class, count(*) AS n_reads FROM queries SEMI JOIN hits USING (query_id) GROUP BY class"),
@@ -386,10 +386,10 @@ def registry() -> list[tuple]:
         ("best_hit", best_hit, f"{read_align}, {BEST} SELECT * FROM best"),
         ("best_or_null", best_or_null, f"{read_align}, {BEST} SELECT q.query_id, target_id, score FROM queries q LEFT JOIN best b ON b.query_id = q.query_id"),
         ("agreement_report", agreement_report, AGREE),
-        ("hits_in_windows", hits_in_windows, f"{_places_sql()} SELECT target_id, at // {BIN} AS bin, count(*) AS n FROM places WHERE till <= (at // {BIN} + 1) * {BIN} GROUP BY ALL"),
-        ("overlapping_alignments", overlapping_alignments, f"{_places_sql()} SELECT a.target_id, count(*) AS n_pairs FROM places a JOIN places b ON a.target_id = b.target_id AND a.query_id < b.query_id AND a.at < b.till AND b.at < a.till GROUP BY a.target_id"),
-        ("target_coverage", target_coverage, f"{_places_sql()} SELECT target_id, count(*) AS n_reads, CAST(sum(till - at) AS BIGINT) AS n_symbols, min(at) AS least, max(till) AS most FROM places GROUP BY target_id"),
-        ("depth_profile", depth_profile, f"{_places_sql()}, e AS (SELECT target_id, at AS pos, 1 AS d FROM places UNION ALL SELECT target_id, till, -1 FROM places), g AS (SELECT target_id, pos, sum(d) AS d FROM e GROUP BY ALL) SELECT target_id, pos, CAST(sum(d) OVER (PARTITION BY target_id ORDER BY pos) AS BIGINT) AS depth FROM g"),
+        ("hits_in_windows", hits_in_windows, f"{_places_sql()} SELECT target_id, lo // {BIN} AS bin, count(*) AS n FROM places WHERE hi <= (lo // {BIN} + 1) * {BIN} GROUP BY ALL"),
+        ("overlapping_alignments", overlapping_alignments, f"{_places_sql()} SELECT a.target_id, count(*) AS n_pairs FROM places a JOIN places b ON a.target_id = b.target_id AND a.query_id < b.query_id AND a.lo < b.hi AND b.lo < a.hi GROUP BY a.target_id"),
+        ("target_coverage", target_coverage, f"{_places_sql()} SELECT target_id, count(*) AS n_reads, CAST(sum(hi - lo) AS BIGINT) AS n_symbols, min(lo) AS least, max(hi) AS most FROM places GROUP BY target_id"),
+        ("depth_profile", depth_profile, f"{_places_sql()}, e AS (SELECT target_id, lo AS pos, 1 AS d FROM places UNION ALL SELECT target_id, hi, -1 FROM places), g AS (SELECT target_id, pos, sum(d) AS d FROM e GROUP BY ALL) SELECT target_id, pos, CAST(sum(d) OVER (PARTITION BY target_id ORDER BY pos) AS BIGINT) AS depth FROM g"),
         ("asof_events", asof_events, ASOF),
         ("occurrence_histogram", occurrence_histogram, f"WITH {DOCS}, {index_sql(K)}, g AS (SELECT seed, count(*) AS n_occ FROM seeds GROUP BY seed) SELECT n_occ, count(*) AS n_seeds FROM g GROUP BY n_occ"),
         ("distinct_seeds", distinct_seeds, f"WITH {DOCS}, s AS ({seeds_sql('docs', K)}) SELECT count(DISTINCT seed) AS n_distinct, count(*) AS n_seeds FROM s"),
