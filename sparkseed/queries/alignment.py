@@ -238,6 +238,12 @@ def align_small_k19(s, d):
     return longs(q.join(per, "query_id").groupBy("class").agg(F.count(F.lit(1)).alias("n_aligned"), F.sum("n_targets").alias("n_pairs"), F.sum("n_hits").alias("n_hits")))
 
 
+#: Places of a seed beyond which the capped alignment leaves it out: seeds of repeated lines hit everywhere.
+MAX_HITS = 20
+CAPPED_ALIGN = f"""WITH {DOCS}, {READS}, {exact_sql(K)}, qseeds AS ({seeds_sql('queries', K, 'query_id', 'q_pos')}), hits AS (SELECT query_id, target_id, q_pos, pos AS t_pos FROM qseeds JOIN postings USING (seed) WHERE n_occ <= {MAX_HITS}), {SCORED}
+SELECT s.query_id, s.target_id, s.score, x.query_id IS NOT NULL AS is_exact, s.n_seed_hits FROM scored s LEFT JOIN exact x ON x.query_id = s.query_id"""
+
+
 def registry() -> list[tuple]:
     """(name, query, SQL or None)."""
     reads51 = _candidates_sql(READS)
@@ -268,6 +274,7 @@ def registry() -> list[tuple]:
         ("align_reads", _align(T.reads), align_sql(f"{DOCS}, {READS}", K)),
         ("align_reads_noexact", _align(T.reads, exact=False), noexact),
         ("align_reads_permuted", _align(T.reads, permute=7), align_sql(f"{DOCS}, {READS}", K)),
+        ("align_reads_capped", _align(T.reads, max_hits=MAX_HITS, cap_mode="drop"), CAPPED_ALIGN),
         ("align_reads_k31", _align(T.reads, k=31), align_sql(f"{DOCS}, {READS}", 31)),
         ("align_reads_multilib", _align(T.library_reads, T.documents_and_pages), align_sql(PAGE_SETS, K)),
         ("align_small_k19", align_small_k19, f"WITH {DOCS}, {READS}, {hits_sql(19)}, p AS (SELECT query_id, count(DISTINCT target_id) AS n_targets, count(*) AS n_hits FROM hits GROUP BY query_id) SELECT class, count(*) AS n_aligned, CAST(sum(n_targets) AS BIGINT) AS n_pairs, CAST(sum(n_hits) AS BIGINT) AS n_hits FROM p JOIN queries USING (query_id) GROUP BY class"),
