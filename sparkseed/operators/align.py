@@ -15,12 +15,12 @@ from .lookup import collapse_candidates, collapse_diagonals, locate
 KERNELS = ("ungapped", "sw", "sw_full", "hamming", "levenshtein")
 
 
-def extend(hits: DataFrame, queries: DataFrame, index: SeedIndex, scoring: Scoring = Scoring(), kernel: str | Callable[[DataFrame], DataFrame] = "ungapped", cigar: bool = False) -> DataFrame:
+def extend(hits: DataFrame, queries: DataFrame, index: SeedIndex, scoring: Scoring = Scoring(), kernel: str | Callable[[DataFrame], DataFrame] = "sw_full", cigar: bool = False) -> DataFrame:
     """(query_id, target_id, score, n_seed_hits, ...) of candidate hits.
 
-    'ungapped' scores every diagonal without gaps and keeps the best; 'sw' aligns with gaps in the window that a
-    positive score can reach, 'sw_full' over whole targets; 'hamming' and 'levenshtein' count differences beside
-    the first diagonal. A function takes pairs with q_seq and t_seq and adds score.
+    'sw_full' aligns with gaps over whole targets; 'sw' only in the window that an alignment through a seed hit can
+    reach; 'ungapped' scores the diagonals that hold a seed hit, without gaps, and keeps the best; 'hamming' and
+    'levenshtein' count differences beside the first diagonal. A function takes pairs with q_seq and t_seq and adds score.
     """
     if kernel in ("ungapped", "hamming", "levenshtein"):
         pairs = attach_text(collapse_diagonals(hits), queries, index.targets)
@@ -39,7 +39,7 @@ def extend(hits: DataFrame, queries: DataFrame, index: SeedIndex, scoring: Scori
     raise ValueError(f"kernel must be one of {KERNELS} or a function")
 
 
-def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = None, *, exact: bool = True, probe: str = "first", scoring: Scoring = Scoring(), kernel: str | Callable = "ungapped", strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, permute: int | None = None, strand: str = "forward", **index_options) -> DataFrame:
+def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = None, *, exact: bool = True, probe: str = "first", scoring: Scoring = Scoring(), kernel: str | Callable = "sw_full", strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, permute: int | None = None, strand: str = "forward", **index_options) -> DataFrame:
     """(query_id, target_id, score, is_exact, n_seed_hits) of every pair that shares a seed.
 
     ``targets`` is an index, or a sequence set to be indexed with ``index_options``. ``permute`` deals the queries
@@ -74,16 +74,16 @@ def best_hits(alignments: DataFrame) -> DataFrame:
     return alignments.withColumn("_r", rank).where("_r = 1").drop("_r")
 
 
-def baseline_replicated(queries: DataFrame, targets: DataFrame, k: int = 51, preset: str = "sensitive", stride: int = 10) -> DataFrame:
+def baseline_replicated(queries: DataFrame, targets: DataFrame, k: int = 51, preset: str = "sensitive", stride: int = 10, kernel: str | Callable = "sw_full") -> DataFrame:
     """Replicated-index aligners: the index is built in one task and sent whole to every task; no exact path.
 
     preset 'fast' takes every ``stride``-th query seed, the first place of each seed, and one best target.
     """
     index = build_index(targets.coalesce(1), k, key="string", num_partitions=1)
     if preset == "sensitive":
-        return align(queries, index, exact=False, strategy="broadcast")
+        return align(queries, index, exact=False, strategy="broadcast", kernel=kernel)
     hits = locate(queries, index, strategy="broadcast", stride=stride, max_hits=1)
-    scored = extend(hits, queries, index).withColumn("is_exact", F.lit(False))
+    scored = extend(hits, queries, index, kernel=kernel).withColumn("is_exact", F.lit(False))
     return best_hits(scored.select("query_id", "target_id", F.col("score").cast("int").alias("score"), "is_exact", F.col("n_seed_hits").cast("long").alias("n_seed_hits")))
 
 

@@ -146,7 +146,12 @@ def smith_waterman(pairs: DataFrame, scoring: Scoring = Scoring(), cigar: bool =
         for b in batches:
             qs, ts = b["q_seq"].tolist(), b["t_seq"].tolist()
             got = np.zeros((len(b), 3), np.int64)
-            order = sorted(range(len(b)), key=lambda i: (len(ts[i]), len(qs[i])))
+            # Without a matrix only a whole exact copy has the greatest score, and its first place is the smallest end.
+            copies = [-1 if scoring.matrix else t.find(q) for q, t in zip(qs, ts)]
+            for i, at in enumerate(copies):
+                if at >= 0 and qs[i]:
+                    got[i] = scoring.match * len(qs[i]), len(qs[i]), at + len(qs[i])
+            order = sorted((i for i in range(len(b)) if copies[i] < 0), key=lambda i: (len(ts[i]), len(qs[i])))
             lo = 0
             while lo < len(order):
                 hi = lo + 1

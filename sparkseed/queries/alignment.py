@@ -132,20 +132,20 @@ def sql_candidates(s, d):
     """)
 
 
-def index_reuse(s, d):
+def index_reuse(s, d, **o):
     """One saved index, loaded for two query sets."""
     path = scratch(s, "index")
     _index(s, d).save(path)
     index = IX.SeedIndex.load(s, path)
-    return AL.align(T.benchmark_queries(s, d).unionByName(T.conversation_queries(s, d)), index).select(*PAIR)
+    return AL.align(T.benchmark_queries(s, d).unionByName(T.conversation_queries(s, d)), index, **o).select(*PAIR)
 
 
 BOTH = "queries AS (SELECT CAST(item_id AS VARCHAR) AS query_id, text AS seq FROM benchmark WHERE text <> '' UNION ALL SELECT conv_id || '-' || turn, text FROM conversations WHERE text <> '')"
 
 
 def _align(queries, targets=T.documents, k=K, **o):
-    def q(s, d):
-        return AL.align(queries(s, d), targets(s, d), k, **o).select(*PAIR)
+    def q(s, d, **more):
+        return AL.align(queries(s, d), targets(s, d), k, **o, **more).select(*PAIR)
 
     return q
 
@@ -214,12 +214,12 @@ e AS (SELECT *, max(pos) OVER (PARTITION BY target_id, g) AS run_end FROM r) SEL
 WHERE e.run_end >= e.pos + length(q.seq) - {K} AND substr(d.seq, e.pos + 1, length(q.seq)) = q.seq"""
 
 
-def baseline_replicated(s, d):
-    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), K).select(*PAIR)
+def baseline_replicated(s, d, **o):
+    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), K, **o).select(*PAIR)
 
 
-def baseline_fast(s, d):
-    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), 31, "fast").select(*PAIR)
+def baseline_fast(s, d, **o):
+    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), 31, "fast", **o).select(*PAIR)
 
 
 FAST = f"""{hits_sql(31).replace('hits AS', 'all_hits AS')}, hits AS (SELECT query_id, target_id, q_pos, t_pos FROM all_hits WHERE q_pos % 10 = 0 QUALIFY row_number() OVER (PARTITION BY query_id, q_pos ORDER BY target_id, t_pos) = 1), {SCORED},
@@ -244,8 +244,18 @@ CAPPED_ALIGN = f"""WITH {DOCS}, {READS}, {exact_sql(K)}, qseeds AS ({seeds_sql('
 SELECT s.query_id, s.target_id, s.score, x.query_id IS NOT NULL AS is_exact, s.n_seed_hits FROM scored s LEFT JOIN exact x ON x.query_id = s.query_id"""
 
 
+def _ungapped(query):
+    return lambda s, d: query(s, d, kernel="ungapped")
+
+
 def registry() -> list[tuple]:
-    """(name, query, SQL or None)."""
+    """(name, query, SQL or None), and each whole alignment once more without gaps, which is what its SQL sums."""
+    rows = _registry()
+    whole = [r for r in rows if r[0] in ("index_reuse", "baseline_replicated", "baseline_fast") or (r[0].startswith("align_") and r[0] != "align_small_k19")]
+    return rows + [(f"{name}_ungapped", _ungapped(query), sql) for name, query, sql in whole]
+
+
+def _registry() -> list[tuple]:
     reads51 = _candidates_sql(READS)
     noexact = align_sql(f"{DOCS}, {READS}", K, False)
     return [

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sparkseed.functions import alphabet as A
-from sparkseed.operators.align import align, brute_force
+from sparkseed.operators.align import align, baseline_replicated, brute_force
 from sparkseed.operators.exact import exact_match, remaining
 from sparkseed.operators.extend import Scoring, align_batch, cigar_of, ungapped_batch
 from sparkseed.operators.index import SeedIndex, build_index, seed_stats, singleton_flags
@@ -183,3 +183,18 @@ def test_alphabet(spark):
 def test_brute_force(targets, queries):
     got = set(rows(brute_force(queries, targets)))
     assert ("q0", 2) in got and ("q6", 0) in got and ("q3", 0) not in got
+
+
+def test_alignments_have_gaps_by_default(spark):
+    rng = random.Random(7)
+    t = "".join(rng.choice("ACGT") for _ in range(300))
+    far = t[200:240] + "G" * 9  # shares no seed of 51
+    q = {"del": t[50:129] + t[130:151], "ins": t[50:79] + "#" + t[79:151], "two": t[10:62] + "#" + t[200:245] + "#" + t[246:290]}
+    queries = spark.createDataFrame([*q.items(), ("far", far)], "query_id string, seq string")
+    targets = spark.createDataFrame([(1, t)], "target_id long, seq string")
+    want = {i: plain(x, t)[0] for i, x in q.items()}
+    assert want["del"] == 197 and want["two"] > 104  # 'two': the best region lies beside no seed
+    for options in ({}, {"exact": False}):
+        assert {r["query_id"]: r["score"] for r in align(queries, targets, 51, **options).collect()} == want
+    assert {r["query_id"]: r["score"] for r in baseline_replicated(queries, targets, 51).collect()} == want
+    assert {r["query_id"]: r["score"] for r in align(queries, targets, 51, kernel="ungapped").collect()}["del"] == 158
