@@ -3,9 +3,10 @@
 The page is stripped to text blocks (one per block element, in page order); blocks of non-content
 elements (scripts, styles, menus, forms, notices, adverts, comments ...) vanish with their markup. The
 text lengths, without link text, are summed over sliding windows of ``window`` blocks. A surge point is
-where that sum rises over ``threshold``, the dive point where it falls back; the heaviest surge-dive
-region is the core. If the page marks its article, the region is snapped to the whole article that
-holds most of it, so short paragraphs at either end stay.
+where that sum rises over ``threshold``, the dive point where it falls back; the text between all surge
+and dive points is the core. Articles (outermost article or main elements) that the core reaches are
+taken whole, so short paragraphs at either end stay. Text outside of them is left out only where one of
+them holds as much of the core as all text outside.
 
 Defined results: null or empty html gives an empty text; a page without any region over the threshold
 gives the article's blocks, or without an article all blocks that aren't mostly links; unclosed elements
@@ -54,7 +55,7 @@ def _marked(attrs: str) -> bool:
 
 
 def text_blocks(page: str) -> list[tuple[str, int, int]]:
-    """(text, characters of link text, number of the enclosing article or 0) of every block, in page order."""
+    """(text, characters of link text, number of the outermost enclosing article or main, or 0) of every block, in page order."""
     out: list[tuple[str, int, int]] = []
     parts: list[str] = []
     links = in_link = skip_depth = articles = inside = 0
@@ -99,7 +100,7 @@ def text_blocks(page: str) -> list[tuple[str, int, int]]:
                 else:
                     articles += 1
                     opened.append(articles)
-                inside = opened[-1] if opened else 0
+                inside = opened[0] if opened else 0
     if not skip_depth:
         parts.append(page[at:])
     flush()
@@ -115,7 +116,7 @@ def main_text(page: str | None, window: int = WINDOW, threshold: int = THRESHOLD
     for i in range(len(plain)):
         sums.append(run)
         run += (plain[i + window] if i + window < len(plain) else 0) - plain[i]
-    best, i = (0, 0, 0), 0
+    regions, i = [], 0
     while i < len(sums):
         if sums[i] <= threshold:
             i += 1
@@ -123,19 +124,21 @@ def main_text(page: str | None, window: int = WINDOW, threshold: int = THRESHOLD
         surge = i
         while i < len(sums) and sums[i] > threshold:
             i += 1
-        dive = min(len(plain), i + window - 1)
-        best = max(best, (sum(plain[surge:dive]), -surge, dive))
+        regions.append(range(surge, min(len(plain), i + window - 1)))
     weight: dict[int, int] = {}
-    core = range(-best[1], best[2]) if best[0] else range(len(blocks))
+    core = sorted({j for r in regions for j in r}) or range(len(blocks))
     for j in core:
         weight[blocks[j][2]] = weight.get(blocks[j][2], 0) + plain[j]
-    article = max(weight, key=lambda a: (a > 0, weight[a], -a))
-    if article:
-        return "\n".join(t for t, _, a in blocks if a == article)
-    running = [j for j in core if plain[j] * 2 > len(blocks[j][0])]
-    if best[0] and running:  # a window hangs over the ends: links there go, links inside stay
-        running = range(running[0], running[-1] + 1)
-    return "\n".join(blocks[j][0] for j in running)
+    outside = weight.pop(0, None)
+    if weight and max(weight.values()) >= (outside or 0):
+        return "\n".join(t for t, _, a in blocks if a in weight)
+    kept = set()
+    for r in regions or [range(len(blocks))]:
+        running = [j for j in r if plain[j] * 2 > len(blocks[j][0])]
+        if regions and running:  # a window hangs over the ends: links there go, links inside stay
+            running = range(running[0], running[-1] + 1)
+        kept.update(running)
+    return "\n".join(t for j, (t, _, a) in enumerate(blocks) if j in kept or a in weight)
 
 
 def extract(pages: DataFrame, html: str = "html", out: str = "text") -> DataFrame:

@@ -28,6 +28,13 @@ def test_page_without_article():
     assert "link number 0 " not in html_text.main_text(page)
 
 
+def test_page_of_several_articles():
+    assert html_text.main_text(f"<main><h1>Title</h1><article><p>{LONG}</p></article><p>Tail.</p></main>") == f"Title\n{LONG}\nTail."
+    assert html_text.main_text(f"<article><p>{LONG}</p><p>End.</p></article><article><p>Head.</p><p>{LONG} Two.</p></article>") == f"{LONG}\nEnd.\nHead.\n{LONG} Two."
+    teaser = f"<div><p>{LONG}</p><p>{LONG} Two.</p></div><article><p>{LONG} Card.</p></article>"
+    assert html_text.main_text(teaser) == f"{LONG}\n{LONG} Two.\n{LONG} Card."
+
+
 @pytest.mark.parametrize("page", [None, "", "<", "<p", "<!-- open", "<script>x", "<article></article>", "&am", "<div class='ad'>x"])
 def test_odd_pages(page):
     assert isinstance(html_text.main_text(page), str)
