@@ -35,6 +35,21 @@ def test_page_of_several_articles():
     assert html_text.main_text(teaser) == f"{LONG}\n{LONG} Two.\n{LONG} Card."
 
 
+def test_page_of_several_parts():
+    text = ["".join(f"<p>{LONG} {c}{i}</p>" for i in range(3)) for c in "abc"]
+    short = "<h2>Sub</h2><ul><li>one<li>two<li>three<li>four</ul>"
+    got = html_text.main_text(f"<body><div>{text[0]}{short}{text[1]}</div><div>{short}{text[2]}</div>").split("\n")
+    assert got == [f"{LONG} {c}{i}" if i != "x" else w for c in "abc" for i, w in ([] if c == "a" else [("x", w) for w in ("Sub", "one", "two", "three", "four")]) + [(i, "") for i in range(3)]]
+
+
+def test_marks_of_the_page():
+    for attrs in ("class='layout has-sidebar'", "class='post widget'", "id=search"):
+        assert html_text.main_text(f"<body><div {attrs}><p>{LONG}</p><p>{LONG}</p></div><div class='ad-banner'>{LONG}</div>") == f"{LONG}\n{LONG}", attrs
+    assert html_text.main_text(f"<article><p>Short.</p></article><div id=comments><p>{LONG}</p></div><footer>{LONG}</footer>") == "Short."
+    assert html_text.main_text(f"<article class='post widget'><p>{LONG}</p></article><p>Tail.</p>").split("\n")[0] == LONG
+    assert html_text.main_text(f"<body><p>{LONG}<p class=ad>Buy.<p>{LONG} Two.<ul><li>One<li class=ad>Buy<li>Two</ul><p>{LONG}") == f"{LONG}\n{LONG} Two.\nOne\nTwo\n{LONG}"
+
+
 @pytest.mark.parametrize("page", [None, "", "<", "<p", "<!-- open", "<script>x", "<article></article>", "&am", "<div class='ad'>x"])
 def test_odd_pages(page):
     assert isinstance(html_text.main_text(page), str)
