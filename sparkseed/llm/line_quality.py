@@ -1,10 +1,11 @@
 """Quality rules (native): word and line statistics of a document, and cross-document line frequency.
 
 A line is normalised (lower case, digit runs to ``0``, white space runs to one space, trimmed) and
-hashed. Within a host (column ``source``) the distinct documents that hold a line are counted; exact
-copies of a text count as one document. A line above both limits (``min_docs`` documents and
-``share`` of the host's documents) is template text: it is removed everywhere but in the earliest
-document of the host that holds it, so a group of copies never vanishes as a whole. A document whose
+hashed. Within a host (column ``source``) the distinct documents (``doc_id``) that hold a line are
+counted, copies of a text each. A line in more than ``max_docs`` documents, or in more than ``share`` of
+the host's documents and more than ``min_docs``, is template text: it is removed everywhere but in the
+earliest document of the host that holds it and its exact copies, so a group of copies never vanishes as
+a whole. A document whose
 remaining words fall below ``keep_share`` of its words is depleted and rejected.
 
 Defined results: a null or empty text has zero counts and fails the base rule; a null host is a host of
@@ -30,6 +31,7 @@ STATS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
 class LineLimits:
     min_docs: int = 20
     share: float = 0.05
+    max_docs: int = 200
     keep_share: float = 0.5
 
 
@@ -80,24 +82,24 @@ def base_stats(df: DataFrame, text: str = "text") -> DataFrame:
 
 
 def _held(docs: DataFrame) -> DataFrame:
-    """One row per distinct (host, text): its first id and its distinct lines as (hash, words)."""
+    """One row per distinct (host, text): its first id, its number of documents and its lines as (hash, words)."""
     words = lambda x: F.regexp_count(x, F.lit(WORD))
     keys = fingerprint(F.col("text"))
     one = docs.select(
         F.col("source").alias("host"), keys[0].alias("t1"), keys[1].alias("t2"), "doc_id",
         F.filter(F.transform(_lines(F.col("text")), lambda x: F.struct(F.xxhash64(normal_line(x)).alias("lh"), words(x).alias("lw"))), lambda s: s.lw > 0).alias("lines"),
     )
-    return one.groupBy("host", "t1", "t2").agg(F.min("doc_id").alias("first_doc"), F.first("lines").alias("lines"))
+    return one.groupBy("host", "t1", "t2").agg(F.min("doc_id").alias("first_doc"), (F.size(F.collect_set("doc_id")) + F.max(F.col("doc_id").isNull().cast("int"))).cast("long").alias("copies"), F.first("lines").alias("lines"))
 
 
 def frequent_lines(docs: DataFrame, limits: LineLimits = LineLimits(), held: DataFrame | None = None) -> DataFrame:
     """(host, lh, n_docs, holder): the template lines of each host."""
     held = held if held is not None else _held(docs)
-    per_doc = held.select("host", "first_doc", F.explode(F.array_distinct(F.transform("lines", lambda s: s.lh))).alias("lh"))
-    counts = per_doc.groupBy("host", "lh").agg(F.count(F.lit(1)).alias("n_docs"), F.min("first_doc").alias("holder"))
-    hosts = held.groupBy(F.col("host").alias("h")).agg(F.count(F.lit(1)).alias("host_docs"))
+    per_doc = held.select("host", "first_doc", "copies", F.explode(F.array_distinct(F.transform("lines", lambda s: s.lh))).alias("lh"))
+    counts = per_doc.groupBy("host", "lh").agg(F.sum("copies").alias("n_docs"), F.min("first_doc").alias("holder"))
+    hosts = held.groupBy(F.col("host").alias("h")).agg(F.sum("copies").alias("host_docs"))
     many = counts.where(F.col("n_docs") > limits.min_docs)
-    return many.join(hosts, many.host.eqNullSafe(hosts.h)).where(F.col("n_docs") > limits.share * F.col("host_docs")).select("host", "lh", "n_docs", "holder")
+    return many.join(hosts, many.host.eqNullSafe(hosts.h)).where((F.col("n_docs") > limits.max_docs) | (F.col("n_docs") > limits.share * F.col("host_docs"))).select("host", "lh", "n_docs", "holder")
 
 
 def _removed(docs: DataFrame, limits: LineLimits) -> DataFrame:

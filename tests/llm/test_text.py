@@ -92,6 +92,17 @@ def test_template_lines(spark):
     assert line_quality.clean(df).columns == df.columns and line_quality.clean(df.limit(0)).count() == 0
 
 
+def test_template_lines_of_a_large_host(spark):
+    limits = line_quality.LineLimits(min_docs=3, share=0.5, max_docs=6)
+    word = lambda k: f"x{chr(97 + k // 26)}{chr(97 + k % 26)}"
+    docs = [(k, ("Often here\n" if k < 7 else "At times\n" if k < 12 else "") + word(k), "h") for k in range(40)]
+    copies = [(50 + k, "Copied line\nof one text", "c") for k in range(6)] + [(60, "Copied line\nelse", "c"), (60, "Copied line\nelse", "c")]
+    df = spark.createDataFrame(docs + copies, "doc_id long, text string, source string")
+    got = {r["doc_id"]: r["removed_words"] for r in line_quality.judge(df, limits).collect()}
+    assert [got[k] for k in range(13)] == [0] + [2] * 6 + [0] * 6  # 7 of 40 is no large share, but beyond max_docs
+    assert [got[50 + k] for k in range(6)] == [0] * 6 and got[60] == 2  # copies count as documents, a repeated row does not
+
+
 def test_language(spark):
     sets = {"aa": "kalo memo tano ruki", "bb": "schtren gruff zwick brost"}
     rows = [(i, " ".join(np.random.default_rng(i).permutation(sets[g].split() * 6)), g) for i, g in enumerate(["aa", "bb"] * 30)]
