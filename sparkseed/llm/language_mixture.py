@@ -84,9 +84,14 @@ def held_out(doc_id: Column) -> Column:
 def train(rows: DataFrame, text: str = "text", lang: str = "lang", sample_rows: int = SAMPLE_ROWS) -> MixtureModel:
     """``rows`` are the labelled rows that may be learnt from."""
     rows = rows.select(F.col(text).alias("t"), F.col(lang).alias("l")).where(F.col("t").isNotNull() & F.col("l").isNotNull())
-    total = rows.select("l").count()
-    if total > sample_rows:
-        rows = rows.where(F.pmod(F.xxhash64("t"), F.lit(1 << 20)) < int((1 << 20) * sample_rows / total) + 1)
+    place = F.pmod(F.xxhash64("t"), F.lit(1 << 20))
+    sizes = rows.groupBy("l").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).collect()
+    if sum(r["n"] for r in sizes) > sample_rows:
+        # An equal part for each language: rare ones are kept whole, and none is lost as a group of copies.
+        part = max(sample_rows // len(sizes), 1)
+        below = {r["l"]: max(int((1 << 20) * part / r["n"]), r["first"]) + 1 for r in sizes if r["n"] > part}
+        pairs = [F.lit(x) for pair in below.items() for x in pair]
+        rows = rows.where(place < F.coalesce(F.create_map(*pairs)[F.col("l")], F.lit(1 << 20)))
 
     def partial(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         sums: dict[str, np.ndarray] = {}

@@ -118,6 +118,12 @@ def test_language(spark):
     assert language_mixture.identify(mixed, none).first()["lang_pred"] == "und"
 
 
+def test_sample_keeps_rare_languages(spark):
+    rows = [(f"kalo memo tano ruki x{i}", "aa") for i in range(60)] + [(f"schtren gruff zwick q{g}", g) for g in "bcdefgh"]
+    df = spark.createDataFrame([*rows, *[("one text of copies", "zz")] * 40], "text string, lang string")
+    assert language_mixture.train(df, sample_rows=27).langs == ("aa", *"bcdefgh", "zz")
+
+
 PATTERNS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
