@@ -36,7 +36,7 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of sequences of 2048 ids in the sources' proportions."""
-    return mixture_packing.pack(docs, mixture_packing.tokenizers_path("byte_bpe_50k.tiktoken"))
+    return mixture_packing.pack(docs, mixture_packing.tokenizers_path("byte_bpe_50k.json"))
 
 
 STAGES = [

@@ -10,15 +10,24 @@ from pathlib import Path
 from pyspark.sql import SparkSession
 
 
-def scratch(spark: SparkSession, label: str) -> str:
-    """A fresh folder below spark.checkpoint.dir; below a temporary one where that is unset, as in tests."""
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that driver and executors share (spark.checkpoint.dir); a temporary one on a single machine where it is unset, as in tests."""
     there = spark.conf.get("spark.checkpoint.dir", None)
     if not there:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
-        there = held.get() if held.isDefined() else "file://" + tempfile.mkdtemp(prefix="sparkseed-")
-        if not held.isDefined():
+        if held.isDefined():
+            there = held.get()
+        elif spark.sparkContext.master.startswith("local[") or spark.sparkContext.master == "local":
+            there = "file://" + tempfile.mkdtemp(prefix="sparkseed-")
             spark.sparkContext.setCheckpointDir(there)
-    return f"{there.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+        else:
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+    return there.rstrip("/")
+
+
+def scratch(spark: SparkSession, label: str) -> str:
+    """A fresh folder below the shared one."""
+    return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
 
 _SHIPPED: set[str] = set()
