@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import ctypes
 import gc
-import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.store import shared_dir
+
 #: White space of the word rule: space and the controls 9 to 13.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 WORD = r"[^\x20\x09-\x0D]+"
@@ -19,19 +20,6 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share (spark.checkpoint.dir); a fresh one where it is unset."""
-    there = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not there:
-        held = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if held.isDefined():
-            there = held.get()
-        else:
-            there = "file://" + tempfile.mkdtemp(prefix="sparkseed-")
-            spark.sparkContext.setCheckpointDir(there)
-    return there.rstrip("/")
-
-
 def stored(df: DataFrame, label: str) -> DataFrame:
     """``df`` written once to the shared folder and read again: cuts lineage, survives lost executors."""
     spark = df.sparkSession
@@ -60,6 +48,30 @@ def give_back() -> None:
         pass
 
 
+class Shield:
+    """The columns of a table under names that no operator uses, so that its own columns can't clash with them.
+
+    ``df`` has them as ``_in0``, ``_in1``, ...; ``of(name)`` is the hidden name of one, ``back(out)`` gives the original
+    columns again. An input column that is called like a result is replaced by the result.
+    """
+
+    def __init__(self, df: DataFrame):
+        self.names = df.columns
+        self.df = df.toDF(*[f"_in{i}" for i in range(len(df.columns))])
+
+    def of(self, name: str) -> str:
+        return f"_in{self.names.index(name)}"
+
+    def has(self, name: str) -> bool:
+        return name in self.names
+
+    def back(self, results: dict[str, Column] | None = None) -> list[Column]:
+        """The original columns, those named in ``results`` replaced where they stand, the other results behind them."""
+        results = results or {}
+        own = [(results[n] if n in results else F.col(f"_in{i}")).alias(n) for i, n in enumerate(self.names) if n not in results or n not in self.names[:i]]
+        return own + [c.alias(n) for n, c in results.items() if n not in self.names]
+
+
 def fingerprint(*cols: Column) -> list[Column]:
     """Two seeded 64-bit hashes: a 128-bit key that stays collision-free at corpus scale."""
     return [F.xxhash64(F.lit(17), *cols), F.xxhash64(F.lit(89), *cols)]

@@ -19,7 +19,8 @@ with less than 1e-6. Exact copies are one node throughout.
 
 Defined results: words are lower-cased; texts of one to four words are one shingle; texts without a word
 are similar to exact copies only (null counts as empty); repeated rows are copies; the class id is the least
-doc_id.
+doc_id, null if a class has no other; a very long text is one bag of linear size; an empty table gives an empty result; extra columns pass through
+whatever their names, but that one called class_id or class_size is replaced.
 """
 
 from __future__ import annotations
@@ -32,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, bounded_batches, give_back, stored
+from .common import WORD, Shield, bounded_batches, give_back, stored
 from .components import components
 
 SHINGLE = 5
@@ -293,22 +294,26 @@ def links(docs: DataFrame, text: str = "text") -> tuple[DataFrame, DataFrame]:
 
 def classes(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with class_id (least ``id_col`` of the class) and class_size (rows)."""
-    _, labels = links(docs, text)
-    keyed = docs.select(F.col(id_col).alias("_id"), node_of(F.col(text)).alias("_node"))
+    held = Shield(docs)
+    ident, text = F.col(held.of(id_col)), held.of(text)
+    _, labels = links(held.df, text)
+    keyed = held.df.select(ident.alias("_id"), node_of(F.col(text)).alias("_node"))
     per_node = keyed.groupBy("_node").agg(F.min("_id").alias("_first"), F.count(F.lit(1)).alias("_rows"))
     labelled = per_node.join(labels, F.col("_node") == F.col("node"), "left").select("_node", "_first", "_rows", F.coalesce("label", "_node").alias("_label"))
     named = labelled.groupBy(F.col("_label").alias("_l")).agg(F.min("_first").alias("class_id"), F.sum("_rows").alias("class_size"))
     table = labelled.join(named, F.col("_label") == F.col("_l")).select(F.col("_node").alias("_n"), "class_id", "class_size")
-    out = docs.withColumn("_node", node_of(F.col(text))).join(table, F.col("_node") == F.col("_n"), "left")
-    return out.select(*docs.columns, "class_id", F.col("class_size").cast("long").alias("class_size"))
+    out = held.df.withColumn("_node", node_of(F.col(text))).join(table, F.col("_node") == F.col("_n"), "left")
+    return out.select(*held.back({"class_id": F.col("class_id"), "class_size": F.col("class_size").cast("long")}))
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """One document of each class, the one with the least id; columns as in ``docs``. Rows that share that id and text are one document."""
-    slim = classes(docs.select(id_col, text), id_col, text)
-    first = slim.where(F.col(id_col).eqNullSafe(F.col("class_id"))).select(F.col(id_col).alias("_id"), node_of(F.col(text)).alias("_n")).distinct()
-    out = docs.withColumn("_node", node_of(F.col(text)))
-    return out.join(first, (F.col("_node") == F.col("_n")) & F.col(id_col).eqNullSafe(F.col("_id")), "left_semi").select(*docs.columns)
+    held = Shield(docs)
+    ident, text = F.col(held.of(id_col)), F.col(held.of(text))
+    slim = classes(held.df.select(ident.alias("_d"), text.alias("_text")), "_d", "_text")
+    first = slim.where(F.col("_d").eqNullSafe(F.col("class_id"))).select("_d", node_of(F.col("_text")).alias("_n")).distinct()
+    out = held.df.withColumn("_node", node_of(text))
+    return out.join(first, (F.col("_node") == F.col("_n")) & ident.eqNullSafe(F.col("_d")), "left_semi").select(*held.back())
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -1,19 +1,21 @@
 """Line dedup (native): drop every line that an earlier line equals within one edit.
 
-Lines are compared trimmed, with white space runs as one space; blank lines are no lines here. Equal lines
-are duplicates. Lines of ``MIN_FUZZY`` characters or more are also duplicates if one substitution, insertion
-or deletion turns one into the other. Of duplicates the earliest stays, by (doc_id, line number); a line is
+Lines are compared trimmed, with white space runs as one space; blank lines are no lines here. Lines are
+duplicates if they are equal, or if one substitution, insertion or deletion of a character turns one into the other, whatever
+their length. Of duplicates the earliest stays, by (doc_id, line number); a line is
 dropped if any earlier line is within the bound, whether or not that one stays.
 
-The deletion neighbourhood of a whole line has as many variants as characters, so it is taken in two steps.
-A line is cut at sixteenths; with one edit, all but a hole of it is unchanged, so lines that agree outside
+All variants with one character less are emitted as hashed keys, and equal variants meet. A line of ``WHOLE``
+characters or less emits those of itself. The neighbourhood of a longer one has as many variants as characters, so it is taken in two steps:
+the line is cut at sixteenths; with one edit, all but a hole of it is unchanged, so lines that agree outside
 a hole (first half or second half, then one of eighths) share a hashed key. Only among lines that do, the
-hole's variants with one character less are emitted as hashed keys. Equal variants of the same place form a
+hole's variants are emitted. Equal variants of the same place form a
 clique of substitutions; a variant that equals another line's hole is an insertion. So groups need minima
-only, never pairs, and the earliest partner is verified by edit distance.
+only, never pairs, and the earliest partner is verified by edit distance. Which way a line takes has no effect on the result.
 
 Defined results: a null text is returned as it is; blank lines stay; a null doc_id comes first; rows with
-equal doc_id and text share their verdict; extra columns pass through; very long texts cost linear time.
+equal doc_id and text share their verdict; an empty table gives an empty result; extra columns pass through, whatever their names, but that an
+input column called like a result (n_lines, n_dropped) is replaced; very long texts cost linear time.
 """
 
 from __future__ import annotations
@@ -21,9 +23,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SPACE_CLASS, stored
+from .common import SPACE_CLASS, Shield, stored
 
-MIN_FUZZY = 20
+#: Characters of a line whose variants are taken whole: a line that a sixteenth can't cut, or one edit from such a line.
+WHOLE = 16
 
 
 def normal(line: Column) -> Column:
@@ -48,9 +51,9 @@ def _hole_key(line: Column, unit: Column, j: Column, of: int) -> Column:
 
 
 def _units(line: Column) -> Column:
-    """Sixteenths of the line's length; a line that may be one longer than a partner of a smaller unit also takes that."""
+    """Sixteenths of the line's length, none of a shorter one; a line that may be one longer than a partner of a smaller unit also takes that."""
     u = F.floor(F.length(line) / 16).cast("int")
-    return F.when((F.length(line) % 16 == 0) & (u > 1), F.array(u, u - 1)).otherwise(F.array(u))
+    return F.when(u == 0, F.array().cast("array<int>")).when((F.length(line) % 16 == 0) & (u > 1), F.array(u, u - 1)).otherwise(F.array(u))
 
 
 def _half_keys(line: Column) -> Column:
@@ -58,11 +61,12 @@ def _half_keys(line: Column) -> Column:
 
 
 def _earliest(docs: DataFrame) -> DataFrame:
-    """(l1, l2, f, k): every distinct line with its first place and its half keys."""
+    """(l1, l2, f, k, s): every distinct line with its first place, its half keys, and itself if it is taken whole."""
     rows = docs.select("doc_id", "t", F.posexplode(_lines(F.col("text"))).alias("pos", "line")).where("line <> ''")
-    keys = F.when(F.length("line") >= MIN_FUZZY, _half_keys(F.col("line")))
-    rows = rows.select(F.xxhash64(F.lit(5), "line").alias("l1"), F.xxhash64(F.lit(31), "line").alias("l2"), F.struct("doc_id", "pos", "t").alias("f"), keys.alias("k"))
-    return rows.groupBy("l1", "l2").agg(F.min("f").alias("f"), F.first("k").alias("k"))
+    keys = F.when(F.length("line") >= WHOLE, _half_keys(F.col("line")))
+    whole = F.when(F.length("line") <= WHOLE, F.col("line"))
+    rows = rows.select(F.xxhash64(F.lit(5), "line").alias("l1"), F.xxhash64(F.lit(31), "line").alias("l2"), F.struct("doc_id", "pos", "t").alias("f"), keys.alias("k"), whole.alias("s"))
+    return rows.groupBy("l1", "l2").agg(F.min("f").alias("f"), F.first("k").alias("k"), F.first("s").alias("s"))
 
 
 def _near(docs: DataFrame, lines: DataFrame) -> DataFrame:
@@ -79,6 +83,8 @@ def _near(docs: DataFrame, lines: DataFrame) -> DataFrame:
     holes = holes.select("l1", "l2", "f", _hole_key(F.col("line"), F.col("u"), F.col("j"), 8).alias("hk"), _hole(F.col("line"), F.col("u"), F.col("j"), 8)[1].alias("hole"))
     crowded = holes.groupBy(F.col("hk").alias("ck")).agg(F.min("l1").alias("lo"), F.max("l1").alias("hi")).where("lo <> hi").select("ck")
     holes = holes.join(crowded, F.col("hk") == F.col("ck"), "left_semi")
+    short = lines.where(F.col("s").isNotNull()).select("l1", "l2", "f", F.lit(0).cast("long").alias("hk"), F.col("s").alias("hole"))
+    holes = holes.select("l1", "l2", "f", "hk", "hole").unionByName(short)
     # A group of equal variants is bounded: its lines are distinct and differ in one place by one character. So windows do.
     rows = holes.select("l1", "l2", "f", "hole", "hk", F.explode(F.sequence(F.lit(-1), F.length("hole") - 1)).alias("i"))
     shorter = F.concat(F.substring(F.col("hole"), F.lit(1), F.col("i")), F.substring(F.col("hole"), F.col("i") + 2, F.length("hole")))
@@ -102,20 +108,22 @@ def kept_lines(docs: DataFrame) -> DataFrame:
 
 def dedup(docs: DataFrame, counts: bool = False) -> DataFrame:
     """``docs`` without dropped lines, n_chars renewed where a text changed; with ``counts`` also n_lines and n_dropped (blank lines not counted)."""
-    slim = docs.select("doc_id", "text", F.xxhash64("text").alias("t"))
-    kept = kept_lines(slim)
-    full = docs.withColumn("_t", F.xxhash64("text"))
-    out = full.join(kept, full.doc_id.eqNullSafe(kept.k_doc) & (full._t == kept.k_t), "left")
-    out = out.withColumn("_parts", F.split("text", "\n"))
+    held = Shield(docs)
+    ident, text = F.col(held.of("doc_id")), F.col(held.of("text"))
+    slim = held.df.select(ident.alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("t"))
+    full = held.df.withColumn("_t", F.xxhash64(text))
+    out = full.join(kept_lines(slim), ident.eqNullSafe(F.col("k_doc")) & (F.col("_t") == F.col("k_t")), "left")
+    out = out.withColumn("_parts", F.split(text, "\n"))
     out = out.withColumn("_blank", F.array_compact(F.transform("_parts", lambda x, i: F.when(F.length(normal(x)) == 0, i))))
     out = out.withColumn("_stay", F.coalesce("kept", F.array().cast("array<int>")))
     dropped = F.size("_parts") - F.size("_blank") - F.size("_stay")
-    text = F.when(dropped > 0, F.array_join(F.transform(F.sort_array(F.concat("_stay", "_blank")), lambda i: F.element_at("_parts", i + 1)), "\n")).otherwise(F.col("text"))
-    more = [F.coalesce(F.size("_parts") - F.size("_blank"), F.lit(0)).cast("long").alias("n_lines"), F.coalesce(dropped, F.lit(0)).cast("long").alias("n_dropped")] if counts else []
-    new = {"text": text.alias("text")}
-    if "n_chars" in docs.columns:
-        new["n_chars"] = F.when(dropped > 0, F.length(text).cast("long")).otherwise(F.col("n_chars")).alias("n_chars")
-    return out.select(*[new.get(c, F.col(c)) for c in docs.columns], *more)
+    left = F.when(dropped > 0, F.array_join(F.transform(F.sort_array(F.concat("_stay", "_blank")), lambda i: F.element_at("_parts", i + 1)), "\n")).otherwise(text)
+    new = {"text": left}
+    if held.has("n_chars"):
+        new["n_chars"] = F.when(dropped > 0, F.length(left).cast("long")).otherwise(F.col(held.of("n_chars")))
+    if counts:
+        new |= {"n_lines": F.coalesce(F.size("_parts") - F.size("_blank"), F.lit(0)).cast("long"), "n_dropped": F.coalesce(dropped, F.lit(0)).cast("long")}
+    return out.select(*held.back(new))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -130,12 +138,12 @@ SQL = r"""
 WITH raw AS (SELECT doc_id, text, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS p FROM documents),
 l AS (SELECT doc_id, p, line, trim(regexp_replace(line, '[\x20\x09-\x0D]+', ' ', 'g'), ' ') AS n FROM raw),
 first_of AS (SELECT n, min((doc_id, p)) AS f FROM l WHERE n <> '' GROUP BY n),
-cut AS (SELECT n, f, i, md5(substr(n, 1, i - 1) || substr(n, i + 1)) AS v FROM (SELECT n, f, unnest(range(1, length(n) + 1)) AS i FROM first_of WHERE length(n) >= 20)),
+cut AS (SELECT n, f, i, md5(substr(n, 1, i - 1) || substr(n, i + 1)) AS v FROM (SELECT n, f, unnest(range(1, length(n) + 1)) AS i FROM first_of)),
 swap AS (SELECT i, v, min(f) AS f FROM cut GROUP BY i, v HAVING count(*) > 1),
 beaten AS (
   SELECT c.n FROM cut c JOIN swap s ON c.i = s.i AND c.v = s.v WHERE s.f < c.f
-  UNION SELECT c.n FROM cut c JOIN first_of w ON c.v = md5(w.n) WHERE length(w.n) >= 20 AND w.f < c.f
-  UNION SELECT w.n FROM cut c JOIN first_of w ON c.v = md5(w.n) WHERE length(w.n) >= 20 AND c.f < w.f),
+  UNION SELECT c.n FROM cut c JOIN first_of w ON c.v = md5(w.n) WHERE w.f < c.f
+  UNION SELECT w.n FROM cut c JOIN first_of w ON c.v = md5(w.n) WHERE c.f < w.f),
 k AS (SELECT l.doc_id, l.p, l.line, l.n, l.n = '' OR ((l.doc_id, l.p) = o.f AND b.n IS NULL) AS stays FROM l LEFT JOIN first_of o ON o.n = l.n LEFT JOIN beaten b ON b.n = l.n),
 g AS (SELECT doc_id, count(*) FILTER (n <> '') AS n_lines, count(*) FILTER (NOT stays) AS n_dropped, string_agg(line, chr(10) ORDER BY p) FILTER (stays) AS kept FROM k GROUP BY doc_id)
 SELECT d.doc_id, coalesce(n_lines, 0) AS n_lines, coalesce(n_dropped, 0) AS n_dropped,

@@ -9,8 +9,9 @@ a whole. A document whose
 remaining words fall below ``keep_share`` of its words is depleted and rejected.
 
 Defined results: a null or empty text has zero counts and fails the base rule; a null host is a host of
-its own; repeated rows get equal verdicts; extra columns pass through untouched; an empty table gives
-an empty result.
+its own; repeated rows get equal verdicts; extra columns pass through untouched whatever their names, but that
+one called like a result (the statistics, removed_words, lost, kept) is replaced by it; a very long text costs linear time, and
+one sort of its windows if one repeats; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_CLASS, WORD, fingerprint
+from .common import SPACE_CLASS, WORD, Shield, fingerprint
 
 #: Words of a repeated window.
 WINDOW = 8
@@ -113,26 +114,29 @@ def _removed(docs: DataFrame, limits: LineLimits) -> DataFrame:
 
 def judge(docs: DataFrame, limits: LineLimits = LineLimits(), stats: bool = True) -> DataFrame:
     """``docs`` with the base statistics, ``removed_words``, ``lost`` (hashes of removed lines) and ``kept``."""
-    names = docs.columns
-    removed = _removed(docs.select("doc_id", "text", "source"), limits)
-    keys = fingerprint(F.col("text"))
-    left = base_stats(docs.withColumns({"_t1": keys[0], "_t2": keys[1]}))
-    out = left.join(removed, left.source.eqNullSafe(removed.r_host) & (left._t1 == removed.r_t1) & (left._t2 == removed.r_t2), "left")
+    held = Shield(docs)
+    ident, text, host = (F.col(held.of(c)) for c in ("doc_id", "text", "source"))
+    removed = _removed(held.df.select(ident.alias("doc_id"), text.alias("text"), host.alias("source")), limits)
+    keys = fingerprint(text)
+    left = base_stats(held.df.withColumns({"_t1": keys[0], "_t2": keys[1]}), held.of("text"))
+    out = left.join(removed, host.eqNullSafe(F.col("r_host")) & (F.col("_t1") == F.col("r_t1")) & (F.col("_t2") == F.col("r_t2")), "left")
     rest = F.col("n_words") - F.coalesce(F.col("removed"), F.lit(0))
     kept = F.when(F.col("base_failed"), False).otherwise(rest >= limits.keep_share * F.col("n_words"))
-    more = STATS if stats else []
-    return out.select(*names, *more, F.coalesce(F.col("removed"), F.lit(0)).cast("long").alias("removed_words"), "lost", kept.alias("kept"))
+    found = {s: F.col(s) for s in STATS} if stats else {}
+    return out.select(*held.back(found | {"removed_words": F.coalesce(F.col("removed"), F.lit(0)).cast("long"), "lost": F.col("lost"), "kept": kept}))
 
 
 def clean(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
     """The documents that pass, without their template lines; columns as in ``docs``, n_chars renewed."""
-    good = judge(docs, limits, stats=False).where("kept")
+    held = Shield(docs)
+    pass_on = held.df.withColumnsRenamed({held.of(c): c for c in ("doc_id", "text", "source")})
+    good = judge(pass_on, limits, stats=False).where("kept")
     gone = F.col("lost").isNotNull()
     text = F.when(gone, F.array_join(F.filter(_lines(F.col("text")), lambda x: ~F.array_contains(F.col("lost"), F.xxhash64(normal_line(x)))), "\n")).otherwise(F.col("text"))
-    out = good.withColumn("text", text)
-    if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(gone, F.length("text").cast("long")).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+    new = {"doc_id": F.col("doc_id"), "text": text, "source": F.col("source")}
+    if held.has("n_chars"):
+        new["n_chars"] = F.when(gone, F.length(text).cast("long")).otherwise(F.col(held.of("n_chars")))
+    return good.select(*held.back(new))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
