@@ -1,44 +1,50 @@
 """Mixture-controlled packing of token sequences by deficit round-robin.
 
-A document is its token ids and one end id. Every source has a queue. Each window (a sequence of at most
-``window`` ids) credits every source with its target share of the window; sources are served in turn, from
-the head of their queue, whenever their credit has grown to ``quantum`` ids, and what they aren't served is
-carried to the next windows. Documents are cut freely, so a window has no padding unless it is a task's last.
-
-The map side packs while every source that it has seen can be served; what remains of the queues when its
-rows end is carried, with the credits, to the second round: remainders of ``fan_in`` map tasks meet in one
-task, which goes on from their summed credits and ends with at most one short window. So padding is at most
-one window per ``fan_in`` map tasks. Target proportions default to the sources' shares of all text bytes.
-
-Defined results: a null or empty text is the end id alone; a null source is a source; every id lies in
-exactly one piece; repeated rows are packed one by one. Memory of a task is bounded by ``queue_ids``: beyond
-it the fullest queues are drained first.
+A document is its token ids and one end id. Every source is a queue of its documents' ids. Sources are served a
+quantum at a time, always the one whose credit, its target share of all ids served so far, has been due for
+longest; what a source isn't served yet is carried on. The order that this gives has a closed form: the j-th
+quantum of a source with weight w is due at (2 j + 1) / w, and the place of a quantum in the packed stream is
+what all sources have due before it. So credits are carried exactly across windows, documents and partitions
+without any state, however the sources are dealt over the partitions: every window holds each source's share of
+it to within a quantum as long as its queue lasts, and the stream has no gap, so only the last window is short.
+
+Three passes: the ids are written once, with each document's place in its source's part of the task; the parts'
+sums give where each part begins (one row per task and source); then every document finds its pieces alone.
+Nothing of a source meets in one task but those sums. Target shares default to the sources' shares of all ids. A
+source that runs dry leaves its part of the windows to the others; sources without a target come after all others.
+
+Defined results: a null or empty text is the end id alone; a null source is a source; every id lies in exactly
+one piece; repeated rows are packed one by one; an empty table gives no piece; columns other than the id, text
+and source are not read; a very long text is cut over as many windows as it needs. The names, sums and weights of the sources are held by every task, so more
+than ``MAX_SOURCES`` of them are an error: give a coarser source column.
 """
 
 from __future__ import annotations
 
-import base64
+import json
 import zlib
-from collections import deque
 from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, give_back
+from .common import bounded_batches, give_back, stored
 
 WINDOW = 2048
-QUANTUM = 256
+QUANTUM = 128
 END_ID = 1
-#: Map tasks whose remainders meet in one task.
-FAN_IN = 8
-#: Ids a task holds in its queues before it packs without waiting for rare sources.
-QUEUE_IDS = 1 << 22
-#: Sources whose shares are sent to all tasks at most; beyond it sources are hashed to so many queues.
-MAX_QUEUES = 10_000
+MAX_SOURCES = 100_000
+#: Rows (task, source) of the table of beginnings up to which it is broadcast; beyond it both sides are dealt by task and source.
+BROADCAST_ROWS = 1 << 19
+#: Weights are whole numbers up to this, so that the order of quanta is exact.
+HEAVIEST = 1 << 24
+
+#: Fixed value: the word pattern of byte-level vocabularies.
+PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 _ENCODERS: dict[str, Callable] = {}
 
@@ -49,203 +55,167 @@ def tokenizers_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-def _encoder(path: str):
-    """Encoder of a byte-level vocabulary: the ``tokenizers`` file itself, or the same vocabulary as ranks (``.tiktoken``), which is several times faster and gives the same ids."""
+def _byte_of() -> dict[str, int]:
+    """Sign -> byte of a byte-level vocabulary: printable bytes stand for themselves, the others for signs from 256 on."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in own]
+    return {chr(b): b for b in own} | {chr(256 + i): b for i, b in enumerate(rest)}
+
+
+def _fast(path: str) -> Callable | None:
+    """Encoder from the vocabulary of a ``tokenizers`` file, several times faster than the library; None where ids are no merge ranks."""
+    import tiktoken
+
+    with open(path, encoding="utf-8") as f:
+        file = json.load(f)
+    model, byte = file["model"], _byte_of()
+    merges = [m if isinstance(m, list) else m.split(" ") for m in model.get("merges", [])]
+    plain = model.get("type") == "BPE" and file["normalizer"] is None and file["post_processor"] is None and (file["pre_tokenizer"] or {}).get("type") == "ByteLevel" and not file["pre_tokenizer"].get("add_prefix_space") and file["pre_tokenizer"].get("use_regex", True)
+    special = {a["content"]: a["id"] for a in file["added_tokens"]}
+    words = {w: i for w, i in model["vocab"].items() if w not in special}
+    first = 256
+    if not plain or any(words.get(a + b) != first + k for k, (a, b) in enumerate(merges)) or any(a["lstrip"] or a["rstrip"] or a["single_word"] or a["normalized"] for a in file["added_tokens"]):
+        return None
+    ranks = {bytes(byte[c] for c in w): i for w, i in words.items()}
+    enc = tiktoken.Encoding("vocabulary", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens=special)
+    names = tuple(special)
+    return lambda text: enc.encode(text, allowed_special="all") if any(n in text for n in names) else enc.encode_ordinary(text)
+
+
+def encoder(path: str) -> Callable[[str], list[int]]:
+    """Text -> ids, as ``tokenizers`` gives them for the file at ``path`` with add_special_tokens=False."""
     if path not in _ENCODERS:
-        if path.endswith(".tiktoken"):
-            from sparkseed import _tokenizer_assets
-            import tiktoken
-
-            with open(path, "rb") as f:
-                ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-            enc = tiktoken.Encoding("vocabulary", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-            _ENCODERS[path] = enc.encode_ordinary
-        else:
+        found = _fast(path)
+        if found is None:
             from tokenizers import Tokenizer
 
             tok = Tokenizer.from_file(path)
-            tok.encode_special_tokens = True
-            _ENCODERS[path] = lambda text: tok.encode(text, add_special_tokens=False).ids
+            found = lambda text: tok.encode(text, add_special_tokens=False).ids
+        _ENCODERS[path] = found
     return _ENCODERS[path]
 
 
-class Packer:
-    """Deficit round-robin over queues of (document, ids, position of the next id, ids in all)."""
-
-    def __init__(self, shares: dict, first_id: int, window: int = WINDOW, quantum: int = QUANTUM):
-        self.shares, self.window, self.quantum = shares, window, quantum
-        self.queues: dict = {}
-        self.credit: dict = {}
-        self.held: dict = {}
-        self.total = 0
-        self.sequence = first_id
-        self.room = window
-        self.turn: deque = deque()
-        self.out: list[tuple] = []
-
-    def offer(self, source, doc, ids: np.ndarray, start: int = 0, doc_tokens: int | None = None) -> None:
-        if source not in self.queues:
-            self.queues[source] = deque()
-            self.credit.setdefault(source, 0.0)
-            self.held[source] = 0
-            self.turn.append(source)
-        self.queues[source].append([doc, ids, start, 0, len(ids) if doc_tokens is None else doc_tokens])
-        self.held[source] += len(ids)
-        self.total += len(ids)
-
-    def _serve(self, source, most: int) -> int:
-        """Up to ``most`` ids of a queue into the open window."""
-        queue, done = self.queues[source], 0
-        while queue and most > done:
-            head = queue[0]
-            doc, ids, start, at, doc_tokens = head
-            n = min(len(ids) - at, most - done)
-            self.out.append((doc, start + at, n, zlib.crc32(ids[at : at + n].tobytes()), doc_tokens, self.sequence, self.window - self.room))
-            self.room -= n
-            done += n
-            head[3] += n
-            if head[3] == len(ids):
-                queue.popleft()
-        self.credit[source] -= done
-        self.held[source] -= done
-        self.total -= done
-        return done
-
-    def _open(self) -> None:
-        """A new window: credits grow by the shares of the sources at hand."""
-        self.sequence += 1
-        self.room = self.window
-        weight = sum(self.shares.get(s, 0.0) for s in self.queues) or 1.0
-        for s in self.queues:
-            self.credit[s] += self.window * self.shares.get(s, 0.0) / weight
-
-    def fill(self, floor: int) -> None:
-        """Packs whole windows while more than ``floor`` ids are held."""
-        while self.total > max(floor, self.window):
-            self._window()
-
-    def _window(self) -> None:
-        self._open()
-        while self.room:
-            served = 0
-            for _ in range(len(self.turn)):  # one round
-                s = self.turn[0]
-                self.turn.rotate(-1)
-                if self.held[s] and self.credit[s] >= min(self.quantum, self.held[s]):
-                    served += self._serve(s, min(int(self.credit[s]), self.room))
-                    if not self.room:
-                        return
-            if not served:  # no credit is due: the source with most credit goes ahead and owes the difference
-                s = max((s for s in self.queues if self.held[s]), key=lambda s: self.credit[s])
-                self._serve(s, min(self.quantum, self.room))
-
-    def finish(self) -> None:
-        """Packs all; only the last window may be short."""
-        while self.total:
-            if self.total >= self.window:
-                self._window()
-                continue
-            self._open()
-            for s in list(self.queues):
-                self._serve(s, self.room)
-
-    def pieces(self) -> list[tuple]:
-        out, self.out = self.out, []
+@dataclass(frozen=True)
+class Plan:
+    """Sources in a fixed order: ids held, weight, whether they come after all others, and the quantum."""
+
+    names: tuple[str, ...]
+    held: np.ndarray
+    weight: np.ndarray
+    late: np.ndarray
+    quantum: int = QUANTUM
+
+    @classmethod
+    def of(cls, held: dict[str, int], shares: dict[str, float] | None, quantum: int) -> Plan:
+        names = tuple(sorted(held))
+        n = np.array([held[s] for s in names], np.int64)
+        want = n.astype(float) if shares is None else np.array([max(0.0, float(shares.get(s, 0.0))) for s in names])
+        late = want <= 0
+        scaled = lambda x: np.maximum(np.round(x / max(x.max(initial=0.0), 1e-300) * HEAVIEST), 1).astype(np.int64)
+        return cls(names, n, np.where(late, scaled(np.where(late, n, 0)), scaled(want)), late, quantum)
+
+    def places(self, s: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Where quantum ``j`` of source ``s`` begins in the packed stream: the ids of all quanta due before it."""
+        late, w = self.late, self.weight
+        out = j * self.quantum + np.where(late[s], self.held[~late].sum(), 0)
+        mine = w[s]
+        for o in range(len(self.names)):
+            due = (2 * j + 1) * w[o]
+            served = np.where(o < s, (due + mine) // (2 * mine), -((mine - due) // (2 * mine)))
+            out += np.where((s == o) | (late[s] != late[o]), 0, np.minimum(self.held[o], served * self.quantum))
         return out
 
+    def pieces(self, s: np.ndarray, begin: np.ndarray, size: np.ndarray, window: int) -> tuple[np.ndarray, ...]:
+        """(document number, start, length, sequence, offset) of documents of ``size`` ids that begin at ``begin`` of their source's ids."""
+        q = self.quantum
+        first = begin // q
+        many = (begin + size - 1) // q - first + 1
+        doc = np.repeat(np.arange(len(s)), many)
+        j = first[doc] + np.arange(len(doc)) - np.repeat(np.cumsum(many) - many, many)
+        lo, hi = np.maximum(begin[doc], j * q), np.minimum(begin[doc] + size[doc], (j + 1) * q)
+        at = self.places(s[doc], j) + lo - j * q
+        # Quanta that follow each other in the stream are one stretch.
+        new = np.concatenate(([True], (doc[1:] != doc[:-1]) | (at[1:] != at[:-1] + hi[:-1] - lo[:-1])))
+        last = np.concatenate((np.flatnonzero(new)[1:] - 1, [len(doc) - 1]))
+        doc, lo, at, hi = doc[new], lo[new], at[new], hi[last]
+        many = (at + hi - lo - 1) // window - at // window + 1
+        own = np.repeat(np.arange(len(doc)), many)
+        sequence = (at // window)[own] + np.arange(len(own)) - np.repeat(np.cumsum(many) - many, many)
+        a, b = np.maximum(at[own], sequence * window), np.minimum((at + hi - lo)[own], (sequence + 1) * window)
+        return doc[own], lo[own] - begin[doc[own]] + a - at[own], b - a, sequence, a - sequence * window
+
 
 PIECES = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
 
 
-def shares_of(docs: DataFrame, source: str = "source", text: str = "text", most: int = MAX_QUEUES) -> dict:
-    """Queue -> share of all text bytes (the end id counts as one); at most ``most`` queues."""
-    sums = docs.groupBy(F.col(source).cast("string").alias("q")).agg(F.sum(F.coalesce(F.octet_length(text), F.lit(0)) + 1).alias("n"))
-    rows = sums.limit(most + 1).collect()
-    if len(rows) > most:
-        rows = sums.groupBy(F.pmod(F.xxhash64("q"), F.lit(most)).cast("string").alias("q")).agg(F.sum("n").alias("n")).collect()
-    total = sum(r["n"] for r in rows) or 1
-    return {r["q"]: r["n"] / total for r in rows}
+def _queue(source: Column) -> Column:
+    """Name of a source's queue, never null."""
+    return F.when(source.isNull(), F.lit("")).otherwise(F.concat(F.lit("="), source.cast("string")))
 
 
-def pack(docs: DataFrame, vocabulary: str, shares: dict | None = None, window: int = WINDOW, quantum: int = QUANTUM, end_id: int = END_ID, fan_in: int = FAN_IN, queue_ids: int = QUEUE_IDS, id_col: str = "doc_id", source: str = "source", text: str = "text") -> DataFrame:
-    """One row per piece: PIECES (``doc_id`` holds ``id_col``)."""
-    shares = shares_of(docs, source, text) if shares is None else shares
-    hashed = len(shares) >= MAX_QUEUES
-    queue = F.pmod(F.xxhash64(F.col(source).cast("string")), F.lit(MAX_QUEUES)).cast("string") if hashed else F.col(source).cast("string")
+def tokenised(docs: DataFrame, vocabulary: str, end_id: int = END_ID, id_col: str = "doc_id", source: str = "source", text: str = "text") -> DataFrame:
+    """(part, queue, d, ids, n, at): the ids of each document, their number, and how many of its queue its task has before them."""
     kind = dict(docs.dtypes)[id_col]
-    schema = f"group long, doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, queue string, ids binary, credit double"
-    columns = [f.split()[0] for f in schema.split(", ")]
-
-    def first(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encode = _encoder(vocabulary)
-        task = TaskContext.get().partitionId()
-        packer = Packer(shares, task << 32, window, quantum)
-        seen = set(shares)
-
-        def frame() -> pd.DataFrame:
-            rows = packer.pieces()
-            got = pd.DataFrame(rows, columns=PIECES)
-            got.insert(0, "group", task)
-            return got.assign(queue=None, ids=None, credit=0.0)[columns].astype({"doc_id": docs_type}) if len(rows) else None
-
-        docs_type = "object"
-        for batch in batches:
-            docs_type = batch["d"].dtype
-            for d, t, q in zip(batch["d"].tolist() if docs_type != object else batch["d"], batch["t"], batch["q"]):
-                packer.offer(q, d, np.array([*encode(t or ""), end_id], np.uint32))
-                if packer.total > queue_ids:
-                    packer.fill(queue_ids // 2)
-            # Windows close only while each known source could still be served from what is at hand.
-            waiting = all(packer.held.get(s, 0) for s in seen)
-            if waiting:
-                scarce = min(packer.held[s] / max(shares[s], 1e-9) for s in seen)
-                packer.fill(int(max(0, packer.total - scarce)))
-            if (got := frame()) is not None:
-                yield got
+
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        of, part, held = encoder(vocabulary), TaskContext.get().partitionId(), {}
+        for b in batches:
+            ids, at = [], []
+            for t, q in zip(b.column("t").to_pylist(), b.column("queue").to_pylist()):
+                ids.append(np.array([*of(t or ""), end_id], "<u4").tobytes())
+                at.append(held.get(q, 0))
+                held[q] = at[-1] + len(ids[-1]) // 4
+            n = np.fromiter((len(x) // 4 for x in ids), np.int64, len(ids))
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), part, np.int64)), b.column("queue"), b.column("d"), pa.array(ids, pa.binary()), pa.array(n), pa.array(at, pa.int64())], names=["part", "queue", "d", "ids", "n", "at"])
         give_back()
-        if not packer.queues:
-            return
-        # Pack on while no source has run dry; the rest goes to the second round with the credits.
-        while packer.total > window and all(packer.held[s] >= max(0.0, packer.credit[s]) or not packer.shares.get(s) for s in packer.queues):
-            packer._window()
-        if (got := frame()) is not None:
-            yield got
-        rest = [(doc, start + at, ids[at:].tobytes(), n, s) for s, q in packer.queues.items() for doc, ids, start, at, n in q]
-        credits = [(None, -1, b"", 0, s) for s in packer.queues]
-        if rest:
-            yield pd.DataFrame({
-                "group": task // fan_in, "doc_id": pd.Series([r[0] for r in rest] + [None] * len(credits), dtype="object"), "start": [r[1] for r in rest] + [-1] * len(credits), "length": 0, "ids_crc32": 0,
-                "doc_tokens": [r[3] for r in rest] + [0] * len(credits), "sequence_id": -1, "offset": 0, "queue": [r[4] for r in rest] + [c[4] for c in credits],
-                "ids": [r[2] for r in rest] + [b""] * len(credits), "credit": [0.0] * len(rest) + [float(packer.credit[c[4]]) for c in credits],
-            })[columns]
-
-    def second(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        groups: dict[int, list[pd.DataFrame]] = {}
-        for batch in batches:
-            done = batch["sequence_id"] >= 0
-            if done.any():
-                yield batch.loc[done, PIECES]
-            for g, rows in batch[~done].groupby("group"):
-                groups.setdefault(int(g), []).append(rows)
-        for g in sorted(groups):
-            rows = pd.concat(groups.pop(g)).sort_values(["queue", "doc_id", "start", "doc_tokens"], kind="stable")
-            packer = Packer(shares, (g << 32) | (1 << 62), window, quantum)
-            for q, d, start, n, ids, credit in zip(rows["queue"], rows["doc_id"], rows["start"], rows["doc_tokens"], rows["ids"], rows["credit"]):
-                if start < 0:
-                    packer.credit[q] = packer.credit.get(q, 0.0) + credit
-                else:
-                    packer.offer(q, d, np.frombuffer(ids, np.uint32), int(start), int(n))
-            packer.finish()
-            yield pd.DataFrame(packer.pieces(), columns=PIECES)
+
+    rows = bounded_batches(docs).select(_queue(F.col(source)).alias("queue"), F.col(id_col).alias("d"), F.col(text).alias("t"))
+    return rows.mapInArrow(encode, f"part long, queue string, d {kind}, ids binary, n long, at long")
+
+
+def pack(docs: DataFrame, vocabulary: str, shares: dict | None = None, window: int = WINDOW, quantum: int = QUANTUM, end_id: int = END_ID, id_col: str = "doc_id", source: str = "source", text: str = "text", ids: bool = False, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
+    """One row per piece: PIECES (``doc_id`` holds ``id_col``), with ``ids`` also the piece's ids. ``shares``: source -> target share."""
+    if window < 1 or quantum < 1:
+        raise ValueError("window and quantum must be positive")
+    tokens = stored(tokenised(docs, vocabulary, end_id, id_col, source, text), "tokens")
+    parts = stored(tokens.groupBy("part", "queue").agg(F.sum("n").alias("held")), "token-sums")
+    rows = parts.groupBy("queue").agg(F.sum("held").alias("held"), F.count(F.lit(1)).alias("parts")).limit(MAX_SOURCES + 1).collect()
+    if len(rows) > MAX_SOURCES:
+        raise ValueError(f"more than {MAX_SOURCES} sources")
+    named = None if shares is None else {"" if s is None else f"={s}": v for s, v in shares.items()}
+    plan = Plan.of({r["queue"]: r["held"] for r in rows}, named, quantum)
+    number = {s: i for i, s in enumerate(plan.names)}
+    before = Window.partitionBy("queue").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    begins = parts.select(F.col("part").alias("b_part"), F.col("queue").alias("b_queue"), F.coalesce(F.sum("held").over(before), F.lit(0)).alias("begin"))
+    begins = F.broadcast(begins) if sum(r["parts"] for r in rows) <= broadcast_rows else begins.hint("merge")
+    kind = dict(docs.dtypes)[id_col]
+    columns = [*PIECES, *(["ids"] if ids else [])]
+
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if not b.num_rows:
+                continue
+            size = np.asarray(b.column("n"))
+            source = np.array([number[q] for q in b.column("queue").to_pylist()])
+            doc, start, length, sequence, offset = plan.pieces(source, np.asarray(b.column("begin")), size, window)
+            raw = b.column("ids").to_pylist()
+            cut = [raw[d][4 * x : 4 * (x + n)] for d, x, n in zip(doc.tolist(), start.tolist(), length.tolist())]
+            crc = np.fromiter(map(zlib.crc32, cut), np.int64, len(cut))
+            arrays = [b.column("d").take(pa.array(doc)), *map(pa.array, (start, length, crc, size[doc], sequence, offset))]
+            yield pa.RecordBatch.from_arrays([*arrays, pa.array(cut, pa.binary())] if ids else arrays, names=columns)
         give_back()
 
-    mapped = bounded_batches(docs).select(F.col(id_col).alias("d"), F.col(text).alias("t"), queue.alias("q")).mapInPandas(first, schema)
-    # Finished pieces are spread over the tasks that take the remainders; remainders meet by group.
-    key = F.when(F.col("sequence_id") >= 0, F.xxhash64("sequence_id")).otherwise(F.col("group"))
-    return mapped.repartition(key).mapInPandas(second, f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")
+    dealt = tokens.join(begins, (F.col("part") == F.col("b_part")) & (F.col("queue") == F.col("b_queue"))).select("queue", "d", "ids", "n", (F.col("begin") + F.col("at")).alias("begin"))
+    return dealt.mapInArrow(place, f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + (", ids binary" if ids else ""))
+
+
+def sequences(pieces: DataFrame) -> DataFrame:
+    """(sequence_id, n_ids, ids): the packed windows, from pieces with ids. A window is bounded, so its pieces meet in one row."""
+    parts = F.sort_array(F.collect_list(F.struct("offset", "ids")))
+    return pieces.groupBy("sequence_id").agg(F.sum("length").alias("n_ids"), F.aggregate(parts, F.lit(b""), lambda a, x: F.concat(a, x["ids"])).alias("ids"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
     from .common import documents
 
-    return pack(documents(spark, sf_dir), tokenizers_path("byte_bpe_50k.tiktoken"))
+    return pack(documents(spark, sf_dir), tokenizers_path("byte_bpe_50k.json"))

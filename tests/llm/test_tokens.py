@@ -41,15 +41,23 @@ def test_codec_columns(spark):
     assert out[3]["decoded"] == "hello  world\n" and out[1]["ids"] == b"" and out[2]["decoded"] == ""
 
 
-def test_two_vocabulary_files_give_equal_ids():
-    fast, plain = mixture_packing._encoder(P.path("byte_bpe_50k.tiktoken")), mixture_packing._encoder(P.path("byte_bpe_50k.json"))
-    for t in [*random_texts(500, 5), "<|endoftext|> it's they've", "\r\n\x0b", "x" * 3000]:
-        assert fast(t) == plain(t), t
+def library_ids(texts):
+    """Ids as the library gives them for the file as it is."""
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
+    return [tok.encode(t or "", add_special_tokens=False).ids for t in texts]
+
+
+def test_ids_are_those_of_the_library():
+    fast = mixture_packing.encoder(P.path("byte_bpe_50k.json"))
+    texts = [*random_texts(500, 5), "<|endoftext|> it's they've", "a <|endoftext|> b<|endoftext|>", "\r\n\x0b", "x" * 3000, ""]
+    assert [fast(t) for t in texts] == library_ids(texts) and 50256 in fast(texts[-5])
+    assert mixture_packing._fast(P.path("word_bpe_49k.json")) is None
 
 
 def verify_pieces(rows, texts, window=2048):
-    encode = mixture_packing._encoder(P.path("byte_bpe_50k.json"))
-    ids = {k: np.array([*encode(t or ""), 1], np.uint32) for k, t in texts.items()}
+    ids = {k: np.array([*x, 1], np.uint32) for k, x in zip(texts, library_ids(texts.values()))}
     by_doc, by_sequence = collections.defaultdict(list), collections.defaultdict(list)
     for r in rows:
         by_doc[r["doc_id"]].append(r)
@@ -74,29 +82,44 @@ def verify_pieces(rows, texts, window=2048):
 
 def test_packing(spark):
     rng = random.Random(1)
-    texts = {k: " ".join(rng.choice(["alpha", "beta", "tion", "été"]) for _ in range(rng.choice([0, 1, 50, 400, 3000]))) for k in range(120)}
+    texts = {k: " ".join(rng.choice(["alpha", "beta", "tion", "été", "<|endoftext|>"]) for _ in range(rng.choice([0, 1, 50, 400, 3000]))) for k in range(120)}
     texts[500], texts[501] = None, ""
-    source = {k: rng.choice(["x", "x", "x", "y", "z", None]) for k in texts}
-    df = spark.createDataFrame([(k, v, source[k], 1) for k, v in texts.items()], "doc_id long, text string, source string, start int").repartition(3)
-    path = P.path("byte_bpe_50k.tiktoken")
-    rows = mixture_packing.pack(df, path, fan_in=2).collect()
-    by_sequence, short = verify_pieces(rows, texts)
-    assert short <= 2
+    source = {k: rng.choice(["x", "x", "x", "y", "z", None, ""]) for k in texts}
+    df = spark.createDataFrame([(k, v, source[k], 1, "p") for k, v in texts.items()], "doc_id long, text string, source string, start int, part string").repartition(3)
+    path = P.path("byte_bpe_50k.json")
+    for options in ({}, {"broadcast_rows": 0}, {"shares": {"x": 0.5, None: 0.5}}, {"quantum": 7}):
+        by_sequence, short = verify_pieces(mixture_packing.pack(df, path, **options).collect(), texts)
+        assert short <= 1
     assert mixture_packing.pack(df.limit(0), path).count() == 0
+    whole = {r["sequence_id"]: np.frombuffer(r["ids"], "<u4") for r in mixture_packing.sequences(mixture_packing.pack(df, path, ids=True)).collect()}
+    assert sorted(map(len, whole.values()))[1:] == [2048] * (len(whole) - 1)
+    assert collections.Counter(np.concatenate(list(whole.values())).tolist()) == collections.Counter(i for x in library_ids(texts.values()) for i in [*x, 1])
+
+
+def test_packing_of_repeated_rows_and_null_ids(spark):
+    df = spark.createDataFrame([(1, "one two", "s"), (1, "one two", "s"), (None, "three", "s"), (1 << 60, None, None)], "doc_id long, text string, source string")
+    rows = mixture_packing.pack(df, P.path("byte_bpe_50k.json")).collect()
+    assert sorted(((r["doc_id"], r["length"]) for r in rows), key=str) == [(1, 3), (1, 3), (1 << 60, 1), (None, 2)]
+    assert len({r["offset"] for r in rows}) == 4
 
 
-def test_windows_follow_the_shares():
-    p = mixture_packing.Packer({"a": 0.5, "b": 0.3, "c": 0.2}, 0)
-    for k in range(200):
-        p.offer("abc"[k % 3], k, np.ones(5000, np.uint32))
-    p.fill(600_000)
+@pytest.mark.parametrize("parts", [1, 4, 16])
+def test_windows_follow_the_shares(spark, parts):
+    """Sources that lie in different partitions, in order: every window still has the target shares, to within a quantum or two."""
+    want = {"a": 0.5, "b": 0.3, "c": 0.2}
+    rows = [(i, "word " * 2000, s) for i, s in enumerate("a" * 50 + "b" * 30 + "c" * 20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartitionByRange(parts, "doc_id")
     got = collections.defaultdict(collections.Counter)
-    for doc, _, n, _, _, sequence, _ in p.pieces():
-        got[sequence]["abc"[doc % 3]] += n
-    total = sum(got.values(), collections.Counter())
-    n = sum(total.values())
-    assert n == 2048 * len(got) and all(abs(total[s] / n - share) < 0.01 for s, share in {"a": 0.5, "b": 0.3, "c": 0.2}.items())
-    assert all(abs(w[s] - 2048 * share) <= 600 for w in got.values() for s, share in {"a": 0.5, "b": 0.3, "c": 0.2}.items())
+    for r in mixture_packing.pack(df, P.path("byte_bpe_50k.json")).collect():
+        got[r["sequence_id"]][rows[r["doc_id"]][2]] += r["length"]
+    full = [w for w in got.values() if sum(w.values()) == 2048]
+    assert len(full) == len(got) - 1 > 90
+    assert all(abs(w[s] - 2048 * share) <= 2 * mixture_packing.QUANTUM for w in full for s, share in want.items())
+    skewed = mixture_packing.pack(df, P.path("byte_bpe_50k.json"), shares={"c": 3, "a": 1}).collect()  # b has no target, c runs dry first
+    early = collections.Counter()
+    for r in skewed:
+        early[rows[r["doc_id"]][2]] += r["length"] * (r["sequence_id"] < 20)
+    assert early["b"] == 0 and abs(early["c"] / sum(early.values()) - 0.75) < 0.02
 
 
 def test_media(spark, tmp_path):
@@ -105,8 +128,8 @@ def test_media(spark, tmp_path):
     df = spark.createDataFrame([(k, v, "d") for k, v in texts.items()], "doc_id long, text string, digest string").repartition(2)
     index = media_store.store(df, folder).cache()
     refs = media_store.canonical(index)
-    found = {r["digest"]: r for r in media_store.features(refs, folder).collect()}
     heads = {r["digest"]: r for r in media_store.headers(refs, folder).collect()}
+    found = {r["digest"]: r for r in media_store.features(media_store.headers(refs, folder), folder).collect()}
     for r in index.collect():
         payload, n = media_store.payload_of(texts[r["doc_id"]])
         f = found[r["digest"]]
