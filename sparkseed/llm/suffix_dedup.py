@@ -1,9 +1,10 @@
-"""Bytes of repeated 400-byte strings, found by suffix sorting of shards that together hold every repeat.
+"""Bytes of repeated 400-byte strings, found by suffix sorting of shards that together hold every repeat; and of repeated passages.
 
-Two equal 400-byte strings contain the same least 64-byte gram (by hash). The starts of a text are cut into
+A passage is a repeated string of ``PASSAGE`` bytes or more, which running prose of 50 words has; it is counted beside the
+400-byte strings, and only these are removed. Two equal strings of ``PASSAGE`` bytes contain the same least 64-byte gram (by hash). The starts of a text are cut into
 segments of constant least gram; equal strings start in segments with the same gram, so a gram with one
 segment only (and no second place in it) has no repeat. The segments of the other grams, with the 399 bytes
-behind them, are the contexts. Equal contexts are one, with a weight. All contexts of a gram go to one
+behind them as far as the text goes, are the contexts. Equal contexts are one, with a weight. All contexts of a gram go to one
 shard; a shard's suffixes are sorted by induced sorting with disk-backed queues, neighbours' common
 prefixes are measured, and a run of starts with 400 common bytes is a repeat if its weights sum to two.
 The places are mapped back to the texts, and each text loses the union of its repeats.
@@ -12,7 +13,8 @@ Equal texts are one node. Copies of a text of 400 bytes or more repeat as a whol
 all in the search.
 
 Defined results: a null text is empty; texts under 400 bytes lose nothing; matches never cross texts;
-periodic texts repeat within themselves; extra columns are ignored.
+periodic texts repeat within themselves; repeated rows are copies, which repeat as a whole from 400 bytes; an empty table gives an
+empty result; a very long text is cut into contexts; columns other than the id and the text are not read, so none clashes.
 """
 
 from __future__ import annotations
@@ -31,6 +33,8 @@ from .induced_sort import common_prefixes, suffix_array
 
 #: Bytes of a repeat.
 LENGTH = 400
+#: Bytes of a repeated passage, at most LENGTH: 50 words of prose have more, with the blanks between them.
+PASSAGE = 256
 #: Bytes of a gram: a power of two.
 GRAM = 64
 #: Bytes sorted at once, unless one gram has more.
@@ -70,10 +74,10 @@ def segments(data: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, ...]:
     left = ends[doc] - np.arange(n)
     top = np.uint64((1 << 64) - 1)
     h[left < GRAM] = top
-    least = _sliding(h, LENGTH - GRAM + 1, np.minimum)
-    valid = left >= LENGTH
+    least = _sliding(h, PASSAGE - GRAM + 1, np.minimum)
+    valid = left >= PASSAGE
     # A gram place is used if some window that holds it has it as least: counted per text to see second places.
-    widest = _sliding(np.where(valid, least, np.uint64(0))[::-1], LENGTH - GRAM + 1, np.maximum)[::-1]
+    widest = _sliding(np.where(valid, least, np.uint64(0))[::-1], PASSAGE - GRAM + 1, np.maximum)[::-1]
     used = np.flatnonzero((h == widest) & (h != top))
     starts = np.flatnonzero(valid)
     if not len(starts):
@@ -91,8 +95,8 @@ def segments(data: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, ...]:
     return doc[first], first - begin, last - begin, v[new], twice
 
 
-def repeats(contexts: list[bytes], starts: list[int], weights: list[int], memory: int = 256 << 20) -> list[list[tuple[int, int]]]:
-    """Repeated ranges of each context; only its first ``starts`` places can begin a repeat, and it stands for ``weights`` places of texts."""
+def repeats(contexts: list[bytes], starts: list[int], weights: list[int], memory: int = 256 << 20) -> list[list[tuple[int, int, int]]]:
+    """(begin, end, bytes of the strings) of repeated ranges of each context, for strings of LENGTH and of PASSAGE bytes; only its first ``starts`` places can begin a repeat, and it stands for ``weights`` places of texts."""
     size = np.array([len(c) for c in contexts], np.int64)
     begin = np.cumsum(size + 1) - size - 1
     text = np.frombuffer(b"\0".join(contexts), np.uint8)
@@ -101,19 +105,24 @@ def repeats(contexts: list[bytes], starts: list[int], weights: list[int], memory
     np.add.at(may, begin, 1)
     np.add.at(may, begin + np.array(starts, np.int64), -1)
     order = order[np.cumsum(may)[order] > 0]
-    same = common_prefixes(text, order, LENGTH) >= LENGTH
-    group = np.cumsum(~same)
     which = np.searchsorted(begin, order, "right") - 1
-    total = np.bincount(group, weights=np.array(weights, np.int64)[which])
-    hit = total[group] >= 2
-    at = np.sort(order[hit])
-    out: list[list[tuple[int, int]]] = [[] for _ in contexts]
-    if len(at):
+    out: list[list[tuple[int, int, int]]] = [[] for _ in contexts]
+    for length in (PASSAGE, LENGTH):
+        inside = order + length <= (begin + size)[which]
+        order, which = order[inside], which[inside]
+        if not len(order):
+            break
+        same = common_prefixes(text, order, length) >= length
+        group = np.cumsum(~same)
+        total = np.bincount(group, weights=np.array(weights, np.int64)[which])
+        hit = total[group] >= 2
+        order, which = order[hit], which[hit]  # a longer repeat is a repeat of its first bytes
+        at = np.sort(order)
         own = np.searchsorted(begin, at, "right") - 1
-        cut = np.flatnonzero((at[1:] > at[:-1] + LENGTH) | (own[1:] != own[:-1])) + 1
-        for lo, hi in zip([0, *cut.tolist()], [*cut.tolist(), len(at)]):
+        cut = np.flatnonzero((at[1:] > at[:-1] + length) | (own[1:] != own[:-1])) + 1
+        for lo, hi in zip([0, *cut.tolist()], [*cut.tolist(), len(at)]) if len(at) else ():
             d = own[lo]
-            out[d].append((int(at[lo] - begin[d]), int(at[hi - 1] - begin[d]) + LENGTH))
+            out[d].append((int(at[lo] - begin[d]), int(at[hi - 1] - begin[d]) + length, length))
     return out
 
 
@@ -140,7 +149,7 @@ def _segments_of(docs: DataFrame) -> DataFrame:
                 lo = hi
         give_back()
 
-    return docs.where(F.octet_length("text") >= LENGTH).mapInArrow(find, "node binary, a int, b int, gram long, twice boolean")
+    return docs.where(F.octet_length("text") >= PASSAGE).mapInArrow(find, "node binary, a int, b int, gram long, twice boolean")
 
 
 def _contexts(texts: DataFrame) -> DataFrame:
@@ -158,7 +167,7 @@ def _contexts(texts: DataFrame) -> DataFrame:
             for d in range(batch.num_rows):
                 for k in range(bounds[d], bounds[d + 1]):
                     lo = offsets[d] + a[k]
-                    raw = data[lo : offsets[d] + b[k] + LENGTH].tobytes()
+                    raw = data[lo : min(offsets[d] + b[k] + LENGTH, offsets[d + 1])].tobytes()
                     rows.append((nodes[d], int(a[k]), int(gram[k]), hashlib.blake2b(raw, digest_size=16).digest(), int(b[k] - a[k]) + 1, raw))
                     size += len(raw)
                 if size > 4 << 20 or (d == batch.num_rows - 1 and rows):
@@ -177,9 +186,9 @@ def _sorted_shards(contexts: DataFrame, shard_bytes: int, memory: int) -> DataFr
 
         def flush():
             found = repeats([r[3] for r in held], [r[2] for r in held], [r[4] for r in held], memory)
-            kept = [(r[0], r[1], [{"lo": a, "hi": b} for a, b in f]) for r, f in zip(held, found) if f]
+            kept = [(r[0], r[1], [{"lo": a, "hi": b, "of": n} for a, b, n in f]) for r, f in zip(held, found) if f]
             if kept:
-                yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*kept), (pa.int64(), pa.binary(), pa.list_(pa.struct([("lo", pa.int32()), ("hi", pa.int32())]))))], names=["gram", "c", "ranges"])
+                yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*kept), (pa.int64(), pa.binary(), pa.list_(pa.struct([("lo", pa.int32()), ("hi", pa.int32()), ("of", pa.int32())]))))], names=["gram", "c", "ranges"])
 
         for batch in batches:
             for row in zip(*(batch.column(k).to_pylist() for k in ("gram", "c", "n", "context", "weight"))):
@@ -193,41 +202,44 @@ def _sorted_shards(contexts: DataFrame, shard_bytes: int, memory: int) -> DataFr
         give_back()
 
     dealt = contexts.repartition("gram").sortWithinPartitions("gram")
-    return dealt.mapInArrow(sort, "gram long, c binary, ranges array<struct<lo: int, hi: int>>")
+    return dealt.mapInArrow(sort, "gram long, c binary, ranges array<struct<lo: int, hi: int, of: int>>")
 
 
 def _cleaned(rows: DataFrame, extra: str) -> DataFrame:
-    """Adds n_bytes, n_removed, n_spans, kept (bytes) to rows with text, copies, found (array of arrays of ranges, shifted)."""
-
-    @F.pandas_udf("n_bytes long, n_removed long, n_spans long, kept binary")
+    """Adds n_bytes, n_removed, n_spans, n_passage_bytes, n_passages, kept (bytes) to rows with text, copies, found (array of ranges, shifted)."""
+
+    def union(spans, copies: int, size: int, length: int) -> list[tuple[int, int]]:
+        if copies > 1 and size >= length:
+            return [(0, size)]
+        out: list[tuple[int, int]] = []
+        for a, b in sorted((int(r["lo"]), int(r["hi"])) for r in spans if r["of"] == length) if spans is not None else ():
+            if out and a <= out[-1][1]:
+                out[-1] = (out[-1][0], max(b, out[-1][1]))
+            else:
+                out.append((a, b))
+        return out
+
+    @F.pandas_udf("n_bytes long, n_removed long, n_spans long, n_passage_bytes long, n_passages long, kept binary")
     def strip(batches: Iterator[tuple[pd.Series, ...]]) -> Iterator[pd.DataFrame]:
         for text, copies, found in batches:
             out = []
             for t, c, spans in zip(text, copies, found):
                 raw = (t or "").encode("utf-8", "surrogatepass")
-                if c > 1 and len(raw) >= LENGTH:
-                    merged = [(0, len(raw))]
-                else:
-                    merged = []
-                    for a, b in sorted((int(r["lo"]), int(r["hi"])) for r in spans) if spans is not None else ():
-                        if merged and a <= merged[-1][1]:
-                            merged[-1] = (merged[-1][0], max(b, merged[-1][1]))
-                        else:
-                            merged.append((a, b))
+                merged, passages = union(spans, c, len(raw), LENGTH), union(spans, c, len(raw), PASSAGE)
                 keep, at = [], 0
                 for a, b in merged:
                     keep.append(raw[at:a])
                     at = b
                 keep.append(raw[at:])
                 kept = b"".join(keep)
-                out.append((len(raw), len(raw) - len(kept), len(merged), kept))
-            yield pd.DataFrame(out, columns=["n_bytes", "n_removed", "n_spans", "kept"])
+                out.append((len(raw), len(raw) - len(kept), len(merged), sum(b - a for a, b in passages), len(passages), kept))
+            yield pd.DataFrame(out, columns=["n_bytes", "n_removed", "n_spans", "n_passage_bytes", "n_passages", "kept"])
 
     return rows.withColumn("_r", strip("text", "copies", "found")).select(extra, "_r.*")
 
 
 def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_bytes: int = SHARD_BYTES, memory: int = 256 << 20) -> DataFrame:
-    """One row per document: ``id_col``, n_bytes, n_removed, n_spans, kept (the remaining bytes)."""
+    """One row per document: ``id_col``, n_bytes, n_removed, n_spans, n_passage_bytes, n_passages, kept (the remaining bytes)."""
     base = bounded_batches(docs).select(F.col(id_col).alias("id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")))).alias("node"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     segs = stored(_segments_of(base.select("node", "text")), "segments")
     crowded = segs.select("gram", F.xxhash64("node", "a").alias("p"), "twice").groupBy("gram").agg(F.min("p").alias("lo"), F.max("p").alias("hi"), F.max("twice").alias("twice")).where("lo <> hi or twice").select(F.col("gram").alias("g"))
@@ -242,7 +254,7 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_byt
     distinct = cut.groupBy("gram", "c").agg(F.first("context").alias("context"), F.first("n").alias("n"), F.when(F.min(place) == F.max(place), 1).otherwise(2).alias("weight"))
     ranges = _sorted_shards(distinct.select("gram", "c", "n", "context", "weight"), shard_bytes, memory).select(F.col("gram").alias("r_gram"), F.col("c").alias("r_c"), "ranges")
     back = cut.select("node", "a", "gram", "c").join(ranges, (F.col("gram") == F.col("r_gram")) & (F.col("c") == F.col("r_c")))
-    shifted = F.transform("ranges", lambda r: F.struct((r["lo"] + F.col("a")).alias("lo"), (r["hi"] + F.col("a")).alias("hi")))
+    shifted = F.transform("ranges", lambda r: F.struct((r["lo"] + F.col("a")).alias("lo"), (r["hi"] + F.col("a")).alias("hi"), r["of"].alias("of")))
     found = back.groupBy(F.col("node").alias("f_node")).agg(F.flatten(F.collect_list(shifted)).alias("found"))
     marked = copies.join(found, F.col("c_node") == F.col("f_node"), "left").select("c_node", "copies", "found")
     rows = base.join(marked, F.col("node") == F.col("c_node")).select(F.col("id").alias(id_col), "text", "copies", "found")
@@ -252,4 +264,4 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_byt
 def query(spark, sf_dir: str) -> DataFrame:
     from .common import documents
 
-    return dedup(documents(spark, sf_dir)).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+    return dedup(documents(spark, sf_dir)).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), "n_passage_bytes", "n_passages")

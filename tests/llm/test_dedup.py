@@ -19,7 +19,7 @@ def normal(line):
 
 
 def brute_lines(docs):
-    """doc -> (lines, dropped, kept text): a line goes if an earlier one is equal or, from 20 characters, one edit away."""
+    """doc -> (lines, dropped, kept text): a line goes if an earlier one is equal or one edit away."""
     first = {}
     for k in sorted(docs):
         for p, line in enumerate((docs[k] or "").split("\n")):
@@ -27,7 +27,7 @@ def brute_lines(docs):
                 first.setdefault(normal(line), (k, p))
 
     def near(a, b):
-        if abs(len(a) - len(b)) > 1 or min(len(a), len(b)) < 20:
+        if abs(len(a) - len(b)) > 1:
             return False
         i = next((i for i, (x, y) in enumerate(zip(a, b)) if x != y), min(len(a), len(b)))
         return a[i + 1 :] == b[i + 1 :] or a[i:] == b[i + 1 :] or a[i + 1 :] == b[i:]
@@ -43,13 +43,13 @@ def brute_lines(docs):
 
 def test_line_dedup_fuzz(spark):
     rng = random.Random(5)
-    base = ["".join(rng.choice("abcdé ") for _ in range(rng.choice([19, 20, 21, 31, 32, 33, 47, 48, 49, 64, 160]))) for _ in range(10)]
+    base = ["".join(rng.choice("abcdé ") for _ in range(rng.choice([1, 2, 3, 8, 14, 15, 16, 17, 18, 19, 20, 21, 31, 32, 33, 47, 48, 49, 64, 160]))) for _ in range(20)]
 
     def mutated(s):
         i, c = rng.randrange(len(s) + 1), rng.choice("abcé")
         return rng.choice([s, s[:i] + c + s[i:], s[:i] + s[i + 1 :], s[:i] + c + s[i + 1 :]])
 
-    docs = {k: "\n".join(mutated(mutated(rng.choice(base))) if rng.random() < 0.8 else rng.choice(["", " ", "x", "short line"]) for _ in range(rng.randint(0, 5))) for k in range(90)}
+    docs = {k: "\n".join(mutated(mutated(rng.choice(base))) if rng.random() < 0.8 else rng.choice(["", " ", "x", "short line"]) for _ in range(rng.randint(0, 5))) for k in range(160)}
     docs[999] = None
     df = spark.createDataFrame([(k, v, len(v or ""), "a") for k, v in docs.items()], "doc_id long, text string, n_chars long, line string")
     got = {r["doc_id"]: (r["n_lines"], r["n_dropped"], r["text"]) for r in line_dedup.dedup(df, counts=True).collect()}
@@ -165,13 +165,15 @@ def brute_repeats(docs, n=400):
 
 def test_repeated_bytes(spark):
     rng = random.Random(6)
-    passage = ["".join(rng.choice("abcdefg é") for _ in range(n)) for n in (380, 401, 600, 1500)]
+    passage = ["".join(rng.choice("abcdefg é") for _ in range(n)) for n in (250, 260, 380, 401, 600, 1500)]
     docs = {1: "ab" * 300, 2: "x" * 399, 3: "x" * 400, 4: "x" * 401, 5: None, 6: "", 7: "é" * 210 + "q" * 100, 8: "zz" + "é" * 210, 9: "0123456789" * 42, 10: "same text" * 60, 11: "same text" * 60}
     for k in range(20, 60):
         docs[k] = "".join("".join(rng.choice("hijklmn\n") for _ in range(rng.randint(0, 700))) + (rng.choice(passage) if rng.random() < 0.5 else "") for _ in range(3))
     df = spark.createDataFrame([(k, v, k) for k, v in docs.items()], "doc_id long, text string, node long")
     q = lambda **o: {r["doc_id"]: tuple(r)[1:] for r in suffix_dedup.dedup(df, **o).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256)).collect()}
     assert q() == brute_repeats(docs)
+    passages = {r["doc_id"]: (r["n_passage_bytes"], r["n_passages"]) for r in suffix_dedup.dedup(df).collect()}
+    assert passages == {k: v[1:3] for k, v in brute_repeats(docs, suffix_dedup.PASSAGE).items()}
     assert q(shard_bytes=2000, memory=4096) == brute_repeats(docs)  # many shards, queues on disk
     assert suffix_dedup.dedup(df.limit(0)).count() == 0
 
