@@ -8,7 +8,9 @@ payload back. Equal payloads in different shards point to one canonical copy, th
 
 A shard is named by task attempt, so a lost executor's shard is only an unreferenced file. The folder is
 any file system that pyarrow opens by its URI (file, hdfs, s3, gs). Defined results: a null text is
-empty; the payload is padded with blanks to a positive multiple of 192 bytes.
+empty; the payload is padded with blanks to a positive multiple of 192 bytes; repeated rows and equal texts have equal
+references; an empty table writes no shard; columns other than the id and the text are not read, and an id column called like a
+column of the reference is an error; a very long text is one member.
 """
 
 from __future__ import annotations
@@ -36,7 +38,7 @@ SIGNATURE = b"\x89PNG\r\n\x1a\n"
 #: Bytes that hold the signature and the header chunk.
 HEADER_BYTES = 33
 #: A task begins a new shard beyond so many bytes.
-SHARD_BYTES = 1 << 30
+SHARD_BYTES = 1 << 28
 
 
 def payload_of(text: str | None) -> tuple[bytes, int]:
@@ -147,6 +149,8 @@ def store(docs: DataFrame, folder: str, id_col: str = "doc_id", text: str = "tex
         out.close()
         give_back()
 
+    if id_col in [c.split()[0] for c in REFERENCE.split(", ")]:
+        raise ValueError(f"{id_col} is a column of the reference")
     kind = dict(docs.dtypes)[id_col]
     return bounded_batches(docs).select(id_col, F.col(text).alias("_text")).mapInPandas(write, f"{id_col} {kind}, {REFERENCE}")
 
@@ -158,15 +162,15 @@ def canonical(index: DataFrame) -> DataFrame:
 
 
 def headers(references: DataFrame, folder: str) -> DataFrame:
-    """digest, width, height, depth: reads HEADER_BYTES of each member and nothing else."""
+    """The references with width, height and depth: reads HEADER_BYTES of each member and nothing else, in the order of their places."""
 
     def read(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         source = ShardReader(folder)
         for b in batches:
-            got = [header_of(source.read(s, o, HEADER_BYTES)) for s, o in zip(b["shard"], b["offset"])]
-            yield pd.DataFrame(got, columns=["width", "height", "depth"]).assign(digest=b["digest"].array)[["digest", "width", "height", "depth"]]
+            got = pd.DataFrame([header_of(source.read(s, o, HEADER_BYTES)) for s, o in zip(b["shard"], b["offset"])], columns=["width", "height", "depth"], index=b.index)
+            yield pd.concat([b, got], axis=1)
 
-    return references.select("digest", "shard", "offset").mapInPandas(read, "digest string, width long, height long, depth int")
+    return references.select("digest", "shard", "offset", "length").mapInPandas(read, "digest string, shard string, offset long, length long, width long, height long, depth int")
 
 
 def feature_of(payload: bytes) -> str:
@@ -180,7 +184,7 @@ def feature_of(payload: bytes) -> str:
 
 
 def features(references: DataFrame, folder: str) -> DataFrame:
-    """Per digest: metadata of the header and features of the payload as read back."""
+    """Per digest: the header's metadata as it came, and features of the payload as read back. ``references``: those of headers()."""
 
     def read(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         source = ShardReader(folder)
@@ -188,12 +192,12 @@ def features(references: DataFrame, folder: str) -> DataFrame:
             rows = []
             for digest, shard, offset, length in zip(b["digest"], b["shard"], b["offset"], b["length"]):
                 media = source.read(shard, offset, length)
-                width, height, depth = header_of(media[:HEADER_BYTES])
                 payload = decode(media)
-                rows.append((digest, width, height, depth, len(media), hashlib.sha256(media).hexdigest(), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]), feature_of(payload)))
-            yield pd.DataFrame(rows, columns=["digest", "width", "height", "depth", "media_bytes", "read_sha256", "payload_sha256", "tail_crc32", "feature"])
+                rows.append((len(media), hashlib.sha256(media).hexdigest(), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]), feature_of(payload)))
+            read_back = pd.DataFrame(rows, columns=["media_bytes", "read_sha256", "payload_sha256", "tail_crc32", "feature"], index=b.index)
+            yield pd.concat([b[["digest", "width", "height", "depth"]], read_back], axis=1)
 
-    return references.select("digest", "shard", "offset", "length").mapInPandas(
+    return references.mapInPandas(
         read, "digest string, width long, height long, depth int, media_bytes long, read_sha256 string, payload_sha256 string, tail_crc32 long, feature string"
     )
 
@@ -203,6 +207,6 @@ def query(spark, sf_dir: str) -> DataFrame:
 
     folder = f"{shared_dir(spark)}/media-{uuid.uuid4().hex}"
     index = stored(store(documents(spark, sf_dir), folder), "media-index")
-    found = features(canonical(index), folder).withColumnRenamed("digest", "_digest")
+    found = features(headers(canonical(index), folder), folder).withColumnRenamed("digest", "_digest")
     out = index.join(found, F.col("digest") == F.col("_digest"), "left")
     return out.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", F.col("read_sha256").alias("media_sha256"), F.concat_ws(";", F.format_string("%dx%dx%d", "width", "height", "depth"), "feature").alias("feature"), "width", "height", "depth")
