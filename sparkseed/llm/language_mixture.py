@@ -3,13 +3,14 @@
 Training counts hashed byte trigrams (lower case, everything but letters as one blank) per language over
 a bounded sample of labelled rows and keeps smoothed log probabilities, one row per language. A document
 is a bag of trigrams drawn from a mixture of languages: EM finds the proportions. Nested language sets
-(the strongest one, two, ... up to ``max_set``) are fitted and the one with the best penalised likelihood
-is kept. The prediction is the strongest language of that set and its proportion.
+(the strongest one, two, ... up to all, or ``max_set``) are fitted and the one with the best penalised likelihood
+is kept. The result is that set with its proportions; the prediction is its strongest language.
 
 ``sample_rows`` bounds the training rows (documented parameter): beyond it, rows are thinned by a hash of
 their text. Defined results: null text or text without a letter is ``und`` with score 0; rows without a
 language don't train; without any training row every text is ``und``; ties go to the language that sorts
-first; repeated rows get equal results.
+first; repeated rows get equal results; extra columns pass through, but one called like a result (lang_pred, score, mixture)
+is replaced; an empty table gives an empty result; a very long text is one bag of fixed size.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, give_back
+from .common import Shield, bounded_batches, give_back
 
 #: Trigram hash buckets.
 BUCKETS = 4096
@@ -57,24 +58,24 @@ class MixtureModel:
             pi /= np.maximum(pi.sum(1, keepdims=True), 1e-30)
         return pi, (share * np.log(np.maximum(pi @ self.prob, 1e-12))).sum(1)
 
-    def predict(self, counts: np.ndarray, rounds: int = 8, max_set: int = 3, overlap: float = 3.0) -> tuple[np.ndarray, np.ndarray]:
-        """(language number, its proportion). Trigrams overlap, so they count as 1 / overlap observations."""
+    def predict(self, counts: np.ndarray, rounds: int = 8, max_set: int | None = None, overlap: float = 3.0) -> tuple[np.ndarray, np.ndarray]:
+        """(language number, proportions of all languages, 0 outside the chosen set). Trigrams overlap, so they count as 1 / overlap observations."""
         counts = counts.astype(np.float32)
         k, n = len(self.langs), np.maximum(counts.sum(1) / overlap, 1.0)
         full, _ = self.fit(counts, np.ones((len(counts), k), np.float32), rounds)
         rank = np.argsort(np.argsort(-full, axis=1, kind="stable"), axis=1, kind="stable")
         best = np.full(len(counts), -np.inf)
         chosen = np.zeros(len(counts), np.int64)
-        score = np.zeros(len(counts))
-        for size in range(1, min(max_set, k) + 1):
+        share = np.zeros((len(counts), k))
+        for size in range(1, min(max_set or k, k) + 1):
             pi, like = self.fit(counts, (rank < size).astype(np.float32), rounds if size > 1 else 1)
             value = like * n - 0.5 * (size - 1) * np.log(n) - (size - 1) * np.log(k)
             better = value > best
             best = np.where(better, value, best)
             top = pi.argmax(1)
             chosen = np.where(better, top, chosen)
-            score = np.where(better, pi[np.arange(len(pi)), top], score)
-        return chosen, np.clip(score, 0.0, 1.0)
+            share = np.where(better[:, None], pi, share)
+        return chosen, np.clip(share, 0.0, 1.0)
 
 
 def held_out(doc_id: Column) -> Column:
@@ -112,24 +113,28 @@ def train(rows: DataFrame, text: str = "text", lang: str = "lang", sample_rows:
     return MixtureModel(langs, (table / table.sum(1, keepdims=True)).astype(np.float32))
 
 
-def identify(docs: DataFrame, model: MixtureModel, text: str = "text", block: int = 512) -> DataFrame:
-    """``docs`` with lang_pred and score."""
+def identify(docs: DataFrame, model: MixtureModel, text: str = "text", block: int = 512, max_set: int | None = None) -> DataFrame:
+    """``docs`` with lang_pred, score, and mixture: the chosen languages with their proportions, the strongest first."""
 
-    @F.pandas_udf("lang_pred string, score double")
+    @F.pandas_udf("lang_pred string, score double, mixture array<struct<lang: string, share: double>>")
     def guess(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            pred, score = np.full(len(batch), "und", object), np.zeros(len(batch))
+            pred, score, mixed = np.full(len(batch), "und", object), np.zeros(len(batch)), [[] for _ in range(len(batch))]
             values = batch.to_numpy()
             for lo in range(0, len(values) if model.langs else 0, block):
                 got = [(lo + i, c) for i, t in enumerate(values[lo : lo + block]) if t is not None and (c := _counts(t)) is not None]
                 if got:
                     at = np.array([i for i, _ in got])
-                    which, p = model.predict(np.stack([c for _, c in got]))
-                    pred[at], score[at] = np.array(model.langs, object)[which], p
-            yield pd.DataFrame({"lang_pred": pred, "score": score})
+                    which, p = model.predict(np.stack([c for _, c in got]), max_set=max_set)
+                    pred[at], score[at] = np.array(model.langs, object)[which], p[np.arange(len(p)), which]
+                    for i, row in zip(at.tolist(), p.tolist()):
+                        mixed[i] = [{"lang": model.langs[g], "share": row[g]} for g in sorted(range(len(row)), key=lambda g: -row[g]) if row[g] > 0]  # noqa: B023
+            yield pd.DataFrame({"lang_pred": pred, "score": score, "mixture": mixed})
         give_back()
 
-    return bounded_batches(docs).withColumn("_guess", guess(F.col(text))).select(*docs.columns, "_guess.lang_pred", "_guess.score")
+    held = Shield(bounded_batches(docs))
+    out = held.df.withColumn("_guess", guess(F.col(held.of(text))))
+    return out.select(*held.back({c: F.col(f"_guess.{c}") for c in ("lang_pred", "score", "mixture")}))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -138,4 +143,4 @@ def query(spark, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     model = train(docs.where(~held_out(F.col("doc_id"))))
     found = identify(docs.select("doc_id", "text"), model)
-    return found.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", F.col("score").cast("double").alias("score"))
+    return found.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", F.col("score").cast("double").alias("score"), F.array_join(F.transform("mixture", lambda x: F.concat(x["lang"], F.lit("="), F.format_number(x["share"], 3))), ",").alias("mixture"))
