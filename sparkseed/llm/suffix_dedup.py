@@ -39,6 +39,8 @@ PASSAGE = 256
 GRAM = 64
 #: Bytes sorted at once, unless one gram has more.
 SHARD_BYTES = 6 << 20
+#: Contexts a task remembers to have sent.
+SENT = 1 << 19
 
 
 def _mix(x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -153,10 +155,16 @@ def _segments_of(docs: DataFrame) -> DataFrame:
 
 
 def _contexts(texts: DataFrame) -> DataFrame:
-    """(node, a, gram, c, n, context): c identifies a context within its gram; ``texts``: node, text, segs."""
+    """(node, a, gram, c, n, context): c identifies a context within its gram; ``texts``: node, text, segs.
+
+    A context that the task has sent before is null: copies meet by c, so the bytes are shuffled once a task.
+    """
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sent: set[bytes] = set()
         for batch in batches:
+            if len(sent) > SENT:
+                sent.clear()
             data, offsets = _raw(batch.column("text"))
             nodes = batch.column("node").to_pylist()
             segs = batch.column("segs")
@@ -168,8 +176,11 @@ def _contexts(texts: DataFrame) -> DataFrame:
                 for k in range(bounds[d], bounds[d + 1]):
                     lo = offsets[d] + a[k]
                     raw = data[lo : min(offsets[d] + b[k] + LENGTH, offsets[d + 1])].tobytes()
-                    rows.append((nodes[d], int(a[k]), int(gram[k]), hashlib.blake2b(raw, digest_size=16).digest(), int(b[k] - a[k]) + 1, raw))
-                    size += len(raw)
+                    c = hashlib.blake2b(raw, digest_size=16).digest()
+                    new = (key := c + gram[k].tobytes()) not in sent
+                    sent.add(key)
+                    rows.append((nodes[d], int(a[k]), int(gram[k]), c, int(b[k] - a[k]) + 1, raw if new else None))
+                    size += len(raw) if new else 64
                 if size > 4 << 20 or (d == batch.num_rows - 1 and rows):
                     yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*rows), (pa.binary(), pa.int32(), pa.int64(), pa.binary(), pa.int32(), pa.binary()))], names=["node", "a", "gram", "c", "n", "context"])
                     rows, size = [], 0
@@ -178,7 +189,7 @@ def _contexts(texts: DataFrame) -> DataFrame:
 
 
 def _sorted_shards(contexts: DataFrame, shard_bytes: int, memory: int) -> DataFrame:
-    """(gram, c, ranges): ranges of repeated bytes within each context; ``contexts``: gram, c, n, context, weight."""
+    """(gram, c, ranges): ranges of repeated bytes within each context; ``contexts``: gram, c, n, context, weight, dealt by gram."""
 
     def sort(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
@@ -201,8 +212,7 @@ def _sorted_shards(contexts: DataFrame, shard_bytes: int, memory: int) -> DataFr
             yield from flush()
         give_back()
 
-    dealt = contexts.repartition("gram").sortWithinPartitions("gram")
-    return dealt.mapInArrow(sort, "gram long, c binary, ranges array<struct<lo: int, hi: int, of: int>>")
+    return contexts.sortWithinPartitions("gram").mapInArrow(sort, "gram long, c binary, ranges array<struct<lo: int, hi: int, of: int>>")
 
 
 def _cleaned(rows: DataFrame, extra: str) -> DataFrame:
@@ -251,7 +261,8 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_byt
     texts = base.join(wanted, F.col("node") == F.col("s_node")).where(one).select("node", "text", "segs")
     cut = _contexts(texts)
     place = F.xxhash64("node", "a")
-    distinct = cut.groupBy("gram", "c").agg(F.first("context").alias("context"), F.first("n").alias("n"), F.when(F.min(place) == F.max(place), 1).otherwise(2).alias("weight"))
+    # Dealt by gram before contexts meet: one exchange serves both.
+    distinct = cut.select("gram", "c", "n", "context", "node", "a").repartition("gram").groupBy("gram", "c").agg(F.first("context", ignorenulls=True).alias("context"), F.first("n").alias("n"), F.when(F.min(place) == F.max(place), 1).otherwise(2).alias("weight"))
     ranges = _sorted_shards(distinct.select("gram", "c", "n", "context", "weight"), shard_bytes, memory).select(F.col("gram").alias("r_gram"), F.col("c").alias("r_c"), "ranges")
     back = cut.select("node", "a", "gram", "c").join(ranges, (F.col("gram") == F.col("r_gram")) & (F.col("c") == F.col("r_c")))
     shifted = F.transform("ranges", lambda r: F.struct((r["lo"] + F.col("a")).alias("lo"), (r["hi"] + F.col("a")).alias("hi"), r["of"].alias("of")))
