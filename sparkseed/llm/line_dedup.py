@@ -62,10 +62,10 @@ def _half_keys(line: Column) -> Column:
 
 def _earliest(docs: DataFrame) -> DataFrame:
     """(l1, l2, f, k, s): every distinct line with its first place, its half keys, and itself if it is taken whole."""
-    rows = docs.select("doc_id", "t", F.posexplode(_lines(F.col("text"))).alias("pos", "line")).where("line <> ''")
+    rows = docs.select("doc", "t", F.posexplode(_lines(F.col("txt"))).alias("pos", "line")).where("line <> ''")
     keys = F.when(F.length("line") >= WHOLE, _half_keys(F.col("line")))
     whole = F.when(F.length("line") <= WHOLE, F.col("line"))
-    rows = rows.select(F.xxhash64(F.lit(5), "line").alias("l1"), F.xxhash64(F.lit(31), "line").alias("l2"), F.struct("doc_id", "pos", "t").alias("f"), keys.alias("k"), whole.alias("s"))
+    rows = rows.select(F.xxhash64(F.lit(5), "line").alias("l1"), F.xxhash64(F.lit(31), "line").alias("l2"), F.struct("doc", "pos", "t").alias("f"), keys.alias("k"), whole.alias("s"))
     return rows.groupBy("l1", "l2").agg(F.min("f").alias("f"), F.first("k").alias("k"), F.first("s").alias("s"))
 
 
@@ -75,10 +75,10 @@ def _near(docs: DataFrame, lines: DataFrame) -> DataFrame:
     shared = keyed.groupBy(F.col("key").alias("hot")).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("hot")
     chosen = keyed.join(shared, F.col("key") == F.col("hot"), "left_semi").select(F.col("l1").alias("c1")).distinct()
     placed = lines.join(chosen, F.col("l1") == F.col("c1"), "left_semi")
-    wanted = placed.groupBy(F.col("f.doc_id").alias("w_doc"), F.col("f.t").alias("w_t")).agg(F.collect_list(F.struct("f.pos", "l1", "l2")).alias("wanted"))
-    texts = docs.join(wanted, docs.doc_id.eqNullSafe(wanted.w_doc) & (docs.t == wanted.w_t))
-    texts = texts.withColumn("parts", F.split("text", "\n")).select("doc_id", "t", "parts", F.explode("wanted").alias("w"))
-    texts = texts.select(F.col("w.l1").alias("l1"), F.col("w.l2").alias("l2"), F.struct("doc_id", F.col("w.pos").alias("pos"), "t").alias("f"), normal(F.element_at("parts", F.col("w.pos") + 1)).alias("line"))
+    wanted = placed.groupBy(F.col("f.doc").alias("w_doc"), F.col("f.t").alias("w_t")).agg(F.collect_list(F.struct("f.pos", "l1", "l2")).alias("wanted"))
+    texts = docs.join(wanted, docs.doc.eqNullSafe(wanted.w_doc) & (docs.t == wanted.w_t))
+    texts = texts.withColumn("parts", F.split("txt", "\n")).select("doc", "t", "parts", F.explode("wanted").alias("w"))
+    texts = texts.select(F.col("w.l1").alias("l1"), F.col("w.l2").alias("l2"), F.struct("doc", F.col("w.pos").alias("pos"), "t").alias("f"), normal(F.element_at("parts", F.col("w.pos") + 1)).alias("line"))
     holes = texts.select("l1", "l2", "f", "line", F.explode(_units(F.col("line"))).alias("u")).select("l1", "l2", "f", "line", "u", F.explode(F.array(*[F.lit(j) for j in range(8)])).alias("j"))
     holes = holes.select("l1", "l2", "f", _hole_key(F.col("line"), F.col("u"), F.col("j"), 8).alias("hk"), _hole(F.col("line"), F.col("u"), F.col("j"), 8)[1].alias("hole"))
     crowded = holes.groupBy(F.col("hk").alias("ck")).agg(F.min("l1").alias("lo"), F.max("l1").alias("hi")).where("lo <> hi").select("ck")
@@ -99,18 +99,18 @@ def _near(docs: DataFrame, lines: DataFrame) -> DataFrame:
 
 
 def kept_lines(docs: DataFrame) -> DataFrame:
-    """(k_doc, k_t, kept): line numbers (from 0) that stay in each text, but for blank lines. ``docs``: doc_id, text, t."""
+    """(k_doc, k_t, kept): line numbers (from 0) that stay in each text, but for blank lines. ``docs``: doc, txt, t."""
     lines = stored(_earliest(docs), "lines")
     near = _near(docs, lines)
     stay = lines.select("l1", "l2", "f").join(near, (F.col("l1") == F.col("n1")) & (F.col("l2") == F.col("n2")), "left_anti")
-    return stay.groupBy(F.col("f.doc_id").alias("k_doc"), F.col("f.t").alias("k_t")).agg(F.collect_list("f.pos").alias("kept"))
+    return stay.groupBy(F.col("f.doc").alias("k_doc"), F.col("f.t").alias("k_t")).agg(F.collect_list("f.pos").alias("kept"))
 
 
 def dedup(docs: DataFrame, counts: bool = False) -> DataFrame:
     """``docs`` without dropped lines, n_chars renewed where a text changed; with ``counts`` also n_lines and n_dropped (blank lines not counted)."""
     held = Shield(docs)
     ident, text = F.col(held.of("doc_id")), F.col(held.of("text"))
-    slim = held.df.select(ident.alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("t"))
+    slim = held.df.select(ident.alias("doc"), text.alias("txt"), F.xxhash64(text).alias("t"))  # names unlike those of the table: the exchange below is then the same plan
     full = held.df.withColumn("_t", F.xxhash64(text))
     out = full.join(kept_lines(slim), ident.eqNullSafe(F.col("k_doc")) & (F.col("_t") == F.col("k_t")), "left")
     out = out.withColumn("_parts", F.split(text, "\n"))
