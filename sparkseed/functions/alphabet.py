@@ -66,3 +66,10 @@ def unpack_sequence(packed: Column, n: Column) -> Column:
     pairs = F.transform(F.regexp_extract_all(F.hex(packed), F.lit("."), F.lit(0)), lambda x: F.lpad(F.conv(x, 16, 4), 2, "0"))
     text = F.translate(F.array_join(pairs, ""), "0123", "ACGT")
     return F.when(n > 0, F.substring(text, F.lit(1), n)).otherwise(F.lit(""))
+
+
+def register_sql(spark) -> None:
+    """The SQL functions seed_djb2, seed_pack (31 symbols at most) and dna."""
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION seed_djb2(seed STRING) RETURNS BIGINT RETURN aggregate(split(seed, ''), {DJB2_START}L, (h, c) -> (h * 33 + ascii(c)) % 4294967296L)")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION seed_pack(seed STRING) RETURNS BIGINT RETURN CAST(conv(translate(seed, 'ACGT', '0123'), 4, 10) AS BIGINT)")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dna(text STRING) RETURNS STRING RETURN translate(hex(text), '0123456789ABCDEF', 'ACGTACGTACGTACGT')")

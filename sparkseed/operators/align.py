@@ -7,45 +7,58 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.store import scratch
 from .exact import exact_match, remaining
-from .extend import Scoring, attach_text, smith_waterman, ungapped
+from .extend import Scoring, attach_bands, attach_text, banded, beside, smith_waterman
 from .index import SeedIndex, build_index
 from .lookup import collapse_candidates, collapse_diagonals, locate
 
-KERNELS = ("ungapped", "sw", "sw_full", "hamming", "levenshtein")
+KERNELS = ("sw", "sw_linear", "sw_full", "ungapped", "hamming", "levenshtein")
+#: Columns of an alignment.
+ALIGNMENT = ["query_id", "target_id", "score", "q_start", "q_end", "t_start", "t_end", "cigar", "is_exact", "n_seed_hits"]
 
 
-def extend(hits: DataFrame, queries: DataFrame, index: SeedIndex, scoring: Scoring = Scoring(), kernel: str | Callable[[DataFrame], DataFrame] = "sw_full", cigar: bool = False) -> DataFrame:
-    """(query_id, target_id, score, n_seed_hits, ...) of candidate hits.
+def extend(hits: DataFrame, queries: DataFrame, index: SeedIndex, scoring: Scoring = Scoring(), kernel: str | Callable[[DataFrame], DataFrame] = "sw", cigar: bool = True) -> DataFrame:
+    """(query_id, target_id, n_seed_hits, score, q_start, q_end, t_start, t_end, cigar) of candidate hits.
 
-    'sw_full' aligns with gaps over whole targets; 'sw' only in the window that an alignment through a seed hit can
-    reach; 'ungapped' scores the diagonals that hold a seed hit, without gaps, and keeps the best; 'hamming' and
-    'levenshtein' count differences beside the first diagonal. A function takes pairs with q_seq and t_seq and adds score.
+    'sw' finds the best local alignment with affine gaps that lies in reach of a seed hit; 'sw_linear' the same where every gap symbol
+    costs gap_open; 'sw_full' the best one of query and whole target, beside seeds or not; 'ungapped' scores the diagonals that hold a seed hit, without gaps, and keeps the best. 'hamming' and
+    'levenshtein' count differences beside the first diagonals and give only the score. A function takes pairs with q_seq and t_seq and adds score.
     """
-    if kernel in ("ungapped", "hamming", "levenshtein"):
-        pairs = attach_text(collapse_diagonals(hits), queries, index.targets)
-        if kernel == "ungapped":
-            scored = ungapped(pairs, scoring).groupBy("query_id", "target_id").agg(F.max("score").alias("score"), F.sum("n_seed_hits").alias("n_seed_hits"))
-            return scored.where(F.col("score") >= scoring.match * index.k)
+    if kernel in ("sw", "sw_linear", "ungapped"):
+        scoring = scoring.linear() if kernel == "sw_linear" else scoring
+        least = scoring.match * index.k
+        gaps = kernel != "ungapped"
+        pad = (lambda n: scoring.gaps_above(n, F.lit(least))) if gaps else (lambda n: F.lit(0))
+        return banded(attach_bands(collapse_diagonals(hits), queries, index.targets, pad), scoring, cigar, gaps, least)
+    if kernel in ("hamming", "levenshtein"):
+        pairs = beside(collapse_diagonals(hits), queries, index.targets)
         differ = F.levenshtein("q_seq", "t_seq") if kernel == "levenshtein" else F.size(F.filter(F.zip_with(F.split("q_seq", ""), F.split("t_seq", ""), lambda a, b: a != b), lambda x: x))
         return pairs.withColumn("score", differ).groupBy("query_id", "target_id").agg(F.min("score").alias("score"), F.sum("n_seed_hits").alias("n_seed_hits"))
-    pairs = collapse_candidates(hits)
+    pairs = collapse_candidates(hits).select("query_id", "target_id", "n_seed_hits")
     if callable(kernel):
-        return kernel(attach_text(pairs, queries, index.targets, diag=False))
+        return kernel(attach_text(pairs, queries, index.targets))
     if kernel == "sw_full":
-        return smith_waterman(attach_text(pairs, queries, index.targets, diag=False), scoring, cigar)
-    if kernel == "sw":
-        return smith_waterman(attach_text(pairs, queries, index.targets, pad=scoring.longest_gap), scoring, cigar)
+        return smith_waterman(attach_text(pairs, queries, index.targets), scoring, cigar)
     raise ValueError(f"kernel must be one of {KERNELS} or a function")
 
 
-def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = None, *, exact: bool = True, probe: str = "first", scoring: Scoring = Scoring(), kernel: str | Callable = "sw_full", strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, permute: int | None = None, strand: str = "forward", **index_options) -> DataFrame:
-    """(query_id, target_id, score, is_exact, n_seed_hits) of every pair that shares a seed.
+def _written(df: DataFrame, label: str) -> DataFrame:
+    """``df`` written once to the shared folder: several plans use it."""
+    spark = df.sparkSession
+    path = scratch(spark, label)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
-    ``targets`` is an index, or a sequence set to be indexed with ``index_options``. ``permute`` deals the queries
+
+def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = None, *, exact: bool = True, probe: str = "first", scoring: Scoring = Scoring(), kernel: str | Callable = "sw", cigar: bool = True, strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, permute: int | None = None, strand: str = "forward", reduce: bool = False, **index_options) -> DataFrame:
+    """ALIGNMENT of every pair that shares a seed; kernels that only count differences give no places.
+
+    ``targets`` is an index, or a sequence set to be indexed with ``index_options``. The index and the queries that the exact path
+    resolves are written once, because two branches use them. ``reduce`` keeps only target seeds that occur in a query (and runs of unique
+    seeds in place of fragments): for query sets that are small beside the targets. ``permute`` deals the queries
     out at random by that number; ``strand='both'`` adds reverse complements, with ids ending in '-'.
     """
-    index = targets if isinstance(targets, SeedIndex) else build_index(targets, k, **index_options)
     queries = queries.select("query_id", "seq")
     if strand == "both":
         from ..functions.alphabet import reverse_complement
@@ -53,15 +66,23 @@ def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = No
         queries = queries.unionByName(queries.select(F.concat("query_id", F.lit("-")).alias("query_id"), reverse_complement(F.col("seq")).alias("seq")))
     if permute is not None:
         queries = queries.repartition(F.xxhash64("query_id", F.lit(permute)))
+    if reduce:
+        index_options |= {"uniqueness": "seed", "queries": queries}
+    index = targets if isinstance(targets, SeedIndex) else build_index(targets, k, **index_options)
+    nothing = [F.lit(None).cast("int").alias(c) for c in ("q_start", "q_end", "t_start", "t_end")] + [F.lit(None).cast("string").alias("cigar")]
     rest, parts = queries, []
     if exact:
-        resolved = exact_match(queries, index, probe)
+        index = index if isinstance(targets, SeedIndex) else index.stored()
+        resolved = _written(exact_match(queries, index, probe), "resolved")
         rest = remaining(queries, resolved)
-        hits_of = F.col("n") - index.k + 1
-        parts.append(resolved.select("query_id", "target_id", (F.col("n") * scoring.match).cast("int").alias("score"), F.lit(True).alias("is_exact"), hits_of.cast("long").alias("n_seed_hits")))
-    hits = locate(rest, index, strategy=strategy, max_hits=max_hits, cap_mode=cap_mode, dedupe=dedupe, verified=kernel != "ungapped")
-    scored = extend(hits, rest, index, scoring, kernel)
-    parts.append(scored.select("query_id", "target_id", F.col("score").cast("int").alias("score"), F.lit(False).alias("is_exact"), F.col("n_seed_hits").cast("long").alias("n_seed_hits")))
+        n = F.col("n").cast("int")
+        places = [F.lit(0).alias("q_start"), n.alias("q_end"), F.col("t_start").cast("int").alias("t_start"), (F.col("t_start") + n).cast("int").alias("t_end"), F.concat(n.cast("string"), F.lit("=")).alias("cigar")]
+        parts.append(resolved.select("query_id", "target_id", (n * scoring.match).cast("int").alias("score"), *places, F.lit(True).alias("is_exact"), (n - index.k + 1).cast("long").alias("n_seed_hits")))
+    in_bands = kernel in ("sw", "sw_linear", "ungapped")  # which look at the texts of all hits anyway
+    hits = locate(rest, index, strategy=strategy, max_hits=max_hits, cap_mode=cap_mode, dedupe=dedupe, verified=not in_bands)
+    scored = extend(hits, rest, index, scoring, kernel, cigar)
+    places = ["q_start", "q_end", "t_start", "t_end", "cigar"] if "t_end" in scored.columns else nothing
+    parts.append(scored.select("query_id", "target_id", F.col("score").cast("int").alias("score"), *places, F.lit(False).alias("is_exact"), F.col("n_seed_hits").cast("long").alias("n_seed_hits")))
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)
@@ -74,17 +95,23 @@ def best_hits(alignments: DataFrame) -> DataFrame:
     return alignments.withColumn("_r", rank).where("_r = 1").drop("_r")
 
 
-def baseline_replicated(queries: DataFrame, targets: DataFrame, k: int = 51, preset: str = "sensitive", stride: int = 10, kernel: str | Callable = "sw_full") -> DataFrame:
-    """Replicated-index aligners: the index is built in one task and sent whole to every task; no exact path.
+#: Bytes of postings that the replicated-index baselines may hold in every task: the memory limit that the method runs into.
+REPLICA_BYTES = 8 << 30
+
+
+def baseline_replicated(queries: DataFrame, targets: DataFrame, k: int = 51, preset: str = "sensitive", stride: int = 10, kernel: str | Callable = "sw", cigar: bool = True, limit: int = REPLICA_BYTES) -> DataFrame:
+    """Replicated-index aligners: the index is built in one task and sent whole to every task; no exact path. An index that may exceed ``limit`` bytes is an error.
 
     preset 'fast' takes every ``stride``-th query seed, the first place of each seed, and one best target.
     """
-    index = build_index(targets.coalesce(1), k, key="string", num_partitions=1)
+    index = build_index(targets.coalesce(1), k, num_partitions=1, hot_seeds=False)
     if preset == "sensitive":
-        return align(queries, index, exact=False, strategy="broadcast", kernel=kernel)
-    hits = locate(queries, index, strategy="broadcast", stride=stride, max_hits=1)
-    scored = extend(hits, queries, index, kernel=kernel).withColumn("is_exact", F.lit(False))
-    return best_hits(scored.select("query_id", "target_id", F.col("score").cast("int").alias("score"), "is_exact", F.col("n_seed_hits").cast("long").alias("n_seed_hits")))
+        hits = locate(queries, index, strategy="broadcast", verified=kernel not in ("sw", "sw_linear", "ungapped"), limit=limit)
+    else:
+        hits = locate(queries, index, strategy="broadcast", stride=stride, max_hits=1, limit=limit)
+    scored = extend(hits, queries, index, kernel=kernel, cigar=cigar).withColumn("is_exact", F.lit(False))
+    found = scored.select("query_id", "target_id", F.col("score").cast("int").alias("score"), "q_start", "q_end", "t_start", "t_end", "cigar", "is_exact", F.col("n_seed_hits").cast("long").alias("n_seed_hits"))
+    return found if preset == "sensitive" else best_hits(found)
 
 
 def partition_reads_serial(queries: DataFrame, chunks: int, path: str) -> None:

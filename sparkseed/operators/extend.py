@@ -1,13 +1,20 @@
-"""Seed extension: local alignment of candidate pairs.
+"""Seed extension: best local alignment of candidate pairs, with affine gaps.
 
-Affine local alignment runs row by row over all pairs of an Arrow batch at once: a row needs the row above
-(vertical gaps) and a running maximum along itself (horizontal gaps), both vector operations. Ties: highest score, then smallest end in the target, then smallest end in the query.
+A pair is searched in bands round the diagonals that hold a seed hit. The best stretch without gaps on those diagonals
+has a score; an alignment that beats it can pay for so many gap symbols and no more, so no cell further from a seeded diagonal
+can be on a better alignment that touches one. With few edits a band is a few cells wide, so gaps cost little more
+than none. ``whole`` makes every diagonal of the pair part of the band: the full matrix.
+
+Rows of the band run over all pairs of a batch at once: a row needs the row above (gaps in the target) and a running maximum along
+itself (gaps in the query), both vector operations. A cell holds its score and, in its low bits, where its alignment began. Ties: highest score, then
+smallest end in the target, smallest end in the query, latest start in the target, latest start in the query.
+An alignment without gaps is preferred to one with gaps of the same score.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pandas as pd
@@ -33,194 +40,369 @@ class Scoring:
         if self.match <= 0 or self.mismatch >= 0 or self.gap_open < self.gap_extend or self.gap_extend < 0:
             raise ValueError("scoring needs match > 0 > mismatch and gap_open >= gap_extend >= 0")
 
-    def longest_gap(self, n: Column) -> Column:
-        """Longest gap that an alignment of a query of ``n`` symbols can pay for: the pad of a window."""
-        best = max([self.match, *(self.matrix or {}).values()])
-        return F.floor((best * n - self.gap_open - 1) / max(self.gap_extend, 1) + 1).cast("int")
+    def linear(self) -> Scoring:
+        """Every symbol of a gap costs what the first one does."""
+        return replace(self, gap_extend=self.gap_open)
+
+    @property
+    def most(self) -> int:
+        """Greatest score of a symbol."""
+        return max([self.match, *(self.matrix or {}).values()])
+
+    def gaps_above(self, n, score):
+        """Gap symbols that an alignment of ``n`` query symbols can have and still score more than ``score``; numbers or columns."""
+        spare = n * self.most - self.gap_open - score
+        step = max(self.gap_extend, 1)
+        if isinstance(spare, Column):
+            return F.greatest(F.ceil(spare / step), F.lit(0)).cast("int") if self.gap_extend else F.lit(1 << 30)
+        return max(-(-spare // step), 0) if self.gap_extend else 1 << 30
+
+    def gains(self, q: np.ndarray, t: np.ndarray) -> np.ndarray:
+        """Score of code points ``q`` against ``t``."""
+        out = np.where(q == t, self.match, self.mismatch).astype(np.int64)
+        for (a, b), v in (self.matrix or {}).items():
+            out[(q == ord(a)) & (t == ord(b))] = v
+        return out
+
+
+def _points(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int32)
+
+
+@dataclass
+class Found:
+    """One alignment, coordinates from 0, ends exclusive; ``cigar`` has = equal, X unequal, I only in the query, D only in the target."""
+
+    score: int = 0
+    q_start: int = 0
+    q_end: int = 0
+    t_start: int = 0
+    t_end: int = 0
+    cigar: str = ""
+
+    def beats(self, other: Found) -> bool:
+        return (-self.score, self.t_end, self.q_end) < (-other.score, other.t_end, other.q_end)
+
+
+def _runs(ops: str) -> str:
+    out, last, n = [], "", 0
+    for o in ops:
+        if o == last:
+            n += 1
+        else:
+            if n:
+                out.append(f"{n}{last}")
+            last, n = o, 1
+    return "".join([*out, f"{n}{last}"]) if n else ""
+
 
+def _compared(q: str, t: str) -> str:
+    return _runs("".join("=" if a == b else "X" for a, b in zip(q, t)))
 
-def _codes(texts: list[str], width: int, fill: int) -> np.ndarray:
-    out = np.full((len(texts), width), fill, np.int32)
-    for i, t in enumerate(texts):
-        out[i, : len(t)] = np.frombuffer(t.encode("utf-32-le", "surrogatepass"), np.uint32)
+
+def ungapped_batch(queries: list[str], targets: list[str], s: Scoring, block: int = 1 << 14) -> np.ndarray:
+    """(score, start, end) of the best stretch of each pair aligned symbol by symbol: first end, latest start; all 0 where nothing scores."""
+    out = np.zeros((len(queries), 3), np.int64)
+    for lo in range(0, len(queries), block):
+        q, t = queries[lo : lo + block], targets[lo : lo + block]
+        width = max(map(len, q), default=0)
+        if not width:
+            continue
+        sides = [np.frombuffer("".join(x.ljust(width, "\0")[:width] for x in v).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(len(q), width).astype(np.int32) for v in (q, t)]
+        gains = s.gains(*sides)
+        gains[np.arange(width) >= np.array([len(x) for x in q])[:, None]] = s.mismatch
+        total = np.concatenate((np.zeros((len(q), 1), np.int64), np.cumsum(gains, axis=1)), axis=1)
+        lowest = np.minimum.accumulate(total, axis=1)
+        rise = total[:, 1:] - lowest[:, :-1]
+        end = rise.argmax(1)
+        row = np.arange(len(q))
+        score = np.maximum(rise[row, end], 0)
+        begin = np.maximum.accumulate(np.where(total == lowest, np.arange(width + 1), 0), axis=1)[row, end]
+        out[lo : lo + block] = np.where(score[:, None] > 0, np.stack([score, begin, end + 1], 1), 0)
     return out
 
 
-def align_batch(queries: list[str], targets: list[str], s: Scoring) -> np.ndarray:
-    """(score, q_end, t_end) of the best local alignment of each pair; ends exclusive, all 0 where nothing scores."""
-    n, w, h = len(queries), max(map(len, targets), default=0), max(map(len, queries), default=0)
-    out = np.zeros((n, 3), np.int64)
-    if not n or not w or not h:
-        return out
-    q, t = _codes(queries, h, -1), _codes(targets, w, -2)
-    steps = s.gap_extend * np.arange(w, dtype=np.int32)
-    above = np.zeros((n, w + 1), np.int32)
-    down = np.full((n, w), -(1 << 28), np.int32)
-    best, best_t = np.zeros(n, np.int64), np.full(n, 1 << 30, np.int64)
-    lowest = np.int32(-(1 << 28))
+#: Cells of one row of a batch of bands, and of its whole traceback.
+CELLS, TRACE = 1 << 18, 1 << 25
+_LOW = -(1 << 60)
+
+
+def band_batch(queries: list[np.ndarray], targets: list[np.ndarray], first: list[int], width: list[int], s: Scoring, cigar: bool = False) -> list[Found]:
+    """Best alignment of each query with its target on ``width`` diagonals from ``first`` (target place less query place)."""
+    n = len(queries)
+    size = np.array([len(q) for q in queries])
+    h, w = int(size.max(initial=0)), max(width, default=0)
+    if not n or not h or not w:
+        return [Found() for _ in range(n)]
+    q = np.full((n, h), -1, np.int32)
+    t = np.full((n, h + w - 1), -2, np.int32)
+    for i in range(n):
+        q[i, : size[i]] = queries[i]
+        lo = max(first[i], 0)
+        part = targets[i][lo : max(lo, first[i] + width[i] + len(queries[i]) - 1)]
+        t[i, lo - first[i] : lo - first[i] + len(part)] = part
+    q_bits = h.bit_length()
+    shift = q_bits + (h + w).bit_length()
+    if (h * s.most).bit_length() + shift > 59:
+        raise ValueError("query and target are too long to be aligned in one piece")
+    one = 1 << shift
+    opened, longer = s.gap_open * one, s.gap_extend * one
+    column = np.arange(w, dtype=np.int64)
+    outside = column >= np.array(width)[:, None]
+    steps = longer * column
+    above = np.full((n, w + 1), _LOW, np.int64)
+    down = np.full((n, w + 1), _LOW, np.int64)
+    left = np.full((n, w), _LOW, np.int64)
+    best, best_t, best_q = np.zeros(n, np.int64), np.full(n, 1 << 40, np.int64), np.zeros(n, np.int64)
+    trace = np.zeros((h, n, w), np.uint8) if cigar else None
+    row_of = np.arange(n)
     for i in range(h):
-        gain = np.where(t == q[:, i : i + 1], s.match, s.mismatch).astype(np.int32)
-        if s.matrix:
-            for (a, b), v in s.matrix.items():
-                gain[(q[:, i : i + 1] == ord(a)) & (t == ord(b))] = v
-        gain[(q[:, i] < 0)] = lowest
-        gain[t < 0] = lowest
-        np.maximum(down - s.gap_extend, above[:, 1:] - s.gap_open, out=down)
-        row = np.maximum(np.maximum(above[:, :-1] + gain, down), 0)
-        # Horizontal gaps: the best earlier cell, less its opening, less one extension a step.
+        qi, ti = q[:, i : i + 1], t[:, i : i + w]
+        gain = s.gains(qi, ti) * one
+        gain[(ti < 0) | (qi < 0)] = _LOW
+        across = np.maximum(above[:, :w], ((column + i) << q_bits) | i) + gain
+        further = down[:, 1:] - longer
+        fresh = above[:, 1:] - opened
+        down[:, :w] = np.maximum(further, fresh)
+        row = np.maximum(across, down[:, :w])
         lead = np.maximum.accumulate(row + steps, axis=1)
-        row[:, 1:] = np.maximum(row[:, 1:], lead[:, :-1] - s.gap_open - (steps[1:] - s.gap_extend))
-        np.maximum(row, 0, out=row)
-        top = row.max(1)
-        at = row.argmax(1) + 1
-        better = (top > best) | ((top == best) & (top > 0) & (at < best_t))
-        better &= q[:, i] >= 0
-        best = np.where(better, top, best)
-        best_t = np.where(better, at, best_t)
-        out[better, 1] = i + 1
-        above[:, 1:] = row
-    hit = best > 0
-    out[:, 0], out[:, 2] = best, np.where(hit, best_t, 0)
-    out[~hit, 1] = 0
+        left[:, 1:] = lead[:, :-1] - opened - (steps[1:] - longer)
+        full = np.maximum(row, left)
+        full[outside] = _LOW
+        np.maximum(full, _LOW, out=full)
+        if cigar:
+            move = np.where(full == across, 0, np.where(full == left, 1, 2)).astype(np.uint8)
+            # 4: the gap in the query was opened here; 8: the gap in the target was.
+            begun = np.zeros((n, w), bool)
+            begun[:, 1:] = left[:, 1:] == row[:, :-1] - opened
+            trace[i] = move | (begun.astype(np.uint8) << 2) | ((down[:, :w] == fresh).astype(np.uint8) << 3)
+        score = full >> shift
+        at = score.argmax(1)
+        top = score[row_of, at]
+        end = at + i + 1
+        better = (top > 0) & ((top > best >> shift) | ((top == best >> shift) & (end < best_t)))
+        best = np.where(better, full[row_of, at], best)
+        best_t, best_q = np.where(better, end, best_t), np.where(better, i + 1, best_q)
+        above[:, :w] = full
+    out = []
+    start_q, start_t = best & ((1 << q_bits) - 1), (best & (one - 1)) >> q_bits
+    base = np.array(first)
+    ops = _traced(trace, best_q, best_t, start_q, start_t, q, t) if cigar else [""] * n
+    for i in range(n):
+        hit = int(best[i] >> shift) if best[i] > 0 else 0
+        out.append(Found(hit, int(start_q[i]), int(best_q[i]), int(base[i] + start_t[i]), int(base[i] + best_t[i]), ops[i]) if hit else Found())
     return out
 
 
-def cigar_of(query: str, target: str, s: Scoring) -> tuple[int, int, int, int, int, str]:
-    """(score, q_start, q_end, t_start, t_end, cigar) of one pair, with traceback. ``=`` equal, X unequal, I only in the query, D only in the target."""
-    score, q_end, t_end = (int(x) for x in align_batch([query], [target], s)[0])
-    if not score:
-        return 0, 0, 0, 0, 0, ""
-    a, b = query[:q_end], target[:t_end]
-    m, n = len(a), len(b)
-    low = -(1 << 28)
-    H, E, D = (np.full((m + 1, n + 1), low, np.int64) for _ in range(3))
-    H[0, :], H[:, 0] = 0, 0
-    for i in range(1, m + 1):
-        for j in range(1, n + 1):
-            E[i, j] = max(E[i, j - 1] - s.gap_extend, H[i, j - 1] - s.gap_open)
-            D[i, j] = max(D[i - 1, j] - s.gap_extend, H[i - 1, j] - s.gap_open)
-            gain = (s.matrix or {}).get((a[i - 1], b[j - 1]), s.match if a[i - 1] == b[j - 1] else s.mismatch)
-            H[i, j] = max(0, H[i - 1, j - 1] + gain, E[i, j], D[i, j])
-    ops, i, j, state = [], m, n, "H"
-    while True:
-        if state == "H":
-            if H[i, j] == 0:
+def _traced(trace: np.ndarray, best_q, best_t, start_q, start_t, q: np.ndarray, t: np.ndarray) -> list[str]:
+    """Cigars of all pairs, walked back together. Places in the target count from the first diagonal."""
+    n = len(best_q)
+    i, j = best_q - 1, np.where(best_q > 0, best_t - 1, 0)  # last symbols
+    state = np.zeros(n, np.int64)
+    live = np.flatnonzero(best_q > 0)
+    steps: list[tuple[np.ndarray, np.ndarray]] = []
+    while len(live):
+        a, b, st = i[live], j[live], state[live]
+        flag = trace[a, live, b - a]
+        st = np.where(st == 0, flag & 3, st)
+        sign = np.where(st == 0, np.where(q[live, a] == t[live, b], ord("="), ord("X")), np.where(st == 1, ord("D"), ord("I")))
+        steps.append((live, sign))
+        ended = (st == 0) & (a == start_q[live]) & (b == start_t[live])
+        state[live] = np.where(st == 1, np.where(flag & 4, 0, 1), np.where(st == 2, np.where(flag & 8, 0, 2), 0))
+        i[live] = np.where(st == 1, a, a - 1)
+        j[live] = np.where(st == 2, b, b - 1)
+        live = live[~ended]
+    signs: list[list[str]] = [[] for _ in range(n)]
+    for who, sign in steps:
+        for k, c in zip(who.tolist(), sign.tolist()):
+            signs[k].append(chr(c))
+    return [_runs("".join(reversed(x))) for x in signs]
+
+
+def _grouped(items: list[tuple[int, int]], cigar: bool) -> Iterator[list[int]]:
+    """Numbers of ``items`` (query symbols, diagonals) of like size that share a batch."""
+    order = sorted(range(len(items)), key=lambda i: (items[i][1], items[i][0]))
+    lo = 0
+    while lo < len(order):
+        hi, tall = lo + 1, items[order[lo]][0]
+        while hi < len(order):
+            tall = max(tall, items[order[hi]][0])
+            cells = (hi - lo + 1) * items[order[hi]][1]
+            if cells > CELLS or (cigar and cells * tall > TRACE):
                 break
-            if H[i, j] == E[i, j]:
-                state = "E"
-            elif H[i, j] == D[i, j]:
-                state = "D"
-            else:
-                ops.append("=" if a[i - 1] == b[j - 1] else "X")
-                i, j = i - 1, j - 1
-        elif state == "E":
-            ops.append("D")
-            state = "H" if E[i, j] == H[i, j - 1] - s.gap_open else "E"
-            j -= 1
-        else:
-            ops.append("I")
-            state = "H" if D[i, j] == H[i - 1, j] - s.gap_open else "D"
-            i -= 1
-    ops.reverse()
-    runs: list[list] = []
-    for o in ops:
-        if runs and runs[-1][1] == o:
-            runs[-1][0] += 1
-        else:
-            runs.append([1, o])
-    return score, i, q_end, j, t_end, "".join(f"{n}{o}" for n, o in runs)
+            hi += 1
+        yield order[lo:hi]
+        lo = hi
+
+
+def align_pairs(pairs: list[tuple[str, int, list[int], Callable[[int, int], str]]], s: Scoring, cigar: bool = False, gaps: bool = True, least: int = 1) -> tuple[list[Found], list[list[int]]]:
+    """Best alignment of each pair (query, symbols of the target, seeded diagonals, stretch of the target between two places), and its true diagonals.
+
+    A diagonal whose best stretch scores less than ``least`` holds no true seed and is left out; without any the result is empty.
+    """
+    qs, ts, of, diag = [], [], [], []
+    for k, (q, size, diags, text) in enumerate(pairs):
+        for d in diags:
+            a, b = max(0, -d), min(len(q), size - d)
+            if b > a:
+                qs.append(q[a:b])
+                ts.append(text(a + d, b + d))
+                of.append(k)
+                diag.append(d)
+    best = [Found() for _ in pairs]
+    seeded: list[list[int]] = [[] for _ in pairs]
+    for k, d, (score, a, b) in zip(of, diag, ungapped_batch(qs, ts, s).tolist()):
+        if score >= least:
+            seeded[k].append(d)
+            skip = max(0, -d)
+            found = Found(score, a + skip, b + skip, a + skip + d, b + skip + d)
+            if not best[k].score or found.beats(best[k]):
+                best[k] = found
+    gapped = set()
+    if gaps:
+        bands: list[tuple[int, int, int]] = []  # pair, first diagonal, diagonals
+        for k, (q, size, _, _) in enumerate(pairs):
+            g = s.gaps_above(len(q), best[k].score)
+            if not g or not seeded[k]:
+                continue
+            lowest, highest = 1 - len(q), size - 1
+            ends: list[list[int]] = []
+            for d in sorted(seeded[k]):
+                if ends and d - g <= ends[-1][1] + 1:
+                    ends[-1][1] = max(ends[-1][1], min(d + g, highest))
+                else:
+                    ends.append([max(d - g, lowest), min(d + g, highest)])
+            bands += [(k, a, b - a + 1) for a, b in ends]
+        for some in _grouped([(len(pairs[k][0]), w) for k, _, w in bands], cigar):
+            use = [bands[i] for i in some]
+            places = [(max(a, 0), min(a + w + len(pairs[k][0]) - 1, pairs[k][1])) for k, a, w in use]
+            texts = [_points(pairs[k][3](lo, hi)) if hi > lo else np.zeros(0, np.int32) for (k, _, _), (lo, hi) in zip(use, places)]
+            found = band_batch([_points(pairs[k][0]) for k, _, _ in use], texts, [a - lo for (_, a, _), (lo, _) in zip(use, places)], [w for _, _, w in use], s, cigar)
+            for (k, _, _), (lo, _), f in zip(use, places, found):
+                f.t_start, f.t_end = f.t_start + lo, f.t_end + lo
+                if f.score > best[k].score or (k in gapped and f.score and f.beats(best[k])):
+                    best[k] = f
+                    gapped.add(k)
+    if cigar:
+        for f, (q, _, _, text) in zip(best, pairs):
+            if f.score and not f.cigar:
+                f.cigar = _compared(q[f.q_start : f.q_end], text(f.t_start, f.t_end))
+    return best, seeded
+
+
+def align_whole(queries: list[str], targets: list[str], s: Scoring, cigar: bool = False) -> list[Found]:
+    """Best alignment of each query with its whole target: every diagonal is in the band."""
+    out = [Found() for _ in queries]
+    todo = []
+    for i, (q, t) in enumerate(zip(queries, targets)):
+        # Without a matrix only a whole exact copy has the greatest score, and its first place is the smallest end.
+        at = -1 if s.matrix or not q else t.find(q)
+        if at >= 0:
+            out[i] = Found(s.match * len(q), 0, len(q), at, at + len(q), f"{len(q)}=" if cigar else "")
+        elif q and t:
+            todo.append(i)
+    for some in _grouped([(len(queries[i]), len(queries[i]) + len(targets[i]) - 1) for i in todo], cigar):
+        use = [todo[i] for i in some]
+        found = band_batch([_points(queries[i]) for i in use], [_points(targets[i]) for i in use], [1 - len(queries[i]) for i in use], [len(queries[i]) + len(targets[i]) - 1 for i in use], s, cigar)
+        for i, f in zip(use, found):
+            out[i] = f
+    return out
+
+
+def cigar_of(query: str, target: str, s: Scoring) -> tuple[int, int, int, int, int, str]:
+    """(score, q_start, q_end, t_start, t_end, cigar) of one pair."""
+    f = align_whole([query], [target], s, cigar=True)[0]
+    return f.score, f.q_start, f.q_end, f.t_start, f.t_end, f.cigar
 
 
 #: Symbols of the parts that a target is fetched by: taking a stretch out of a string costs its whole length.
 PART = 512
-#: Cells of one batch of pairs.
-CELLS = 1 << 21
+PLACES = "score int, q_start int, q_end int, t_start int, t_end int, cigar string"
+
 
+def _columns(found: list[Found]) -> dict:
+    return {c: [getattr(f, c) for f in found] for c in ("score", "q_start", "q_end", "t_start", "t_end")} | {"cigar": [f.cigar or None for f in found]}
 
-def smith_waterman(pairs: DataFrame, scoring: Scoring = Scoring(), cigar: bool = False) -> DataFrame:
-    """``pairs`` (with q_seq, t_seq) plus score, q_end, t_end, and with ``cigar`` also q_start, t_start, cigar. Pairs of like size share a batch."""
+
+def smith_waterman(pairs: DataFrame, scoring: Scoring = Scoring(), cigar: bool = True) -> DataFrame:
+    """``pairs`` (with q_seq, t_seq) plus PLACES, by the full matrix. Pairs of like size share a batch."""
     keep = [c for c in pairs.columns if c not in ("q_seq", "t_seq")]
-    schema = pairs.select(*keep).schema.simpleString()[len("struct<") : -1] + ",score:int,q_end:int,t_end:int" + (",q_start:int,t_start:int,cigar:string" if cigar else "")
+    schema = pairs.select(*keep).schema.simpleString()[len("struct<") : -1].replace(":", " ") + ", " + PLACES
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            qs, ts = b["q_seq"].tolist(), b["t_seq"].tolist()
-            got = np.zeros((len(b), 3), np.int64)
-            # Without a matrix only a whole exact copy has the greatest score, and its first place is the smallest end.
-            copies = [-1 if scoring.matrix else t.find(q) for q, t in zip(qs, ts)]
-            for i, at in enumerate(copies):
-                if at >= 0 and qs[i]:
-                    got[i] = scoring.match * len(qs[i]), len(qs[i]), at + len(qs[i])
-            order = sorted((i for i in range(len(b)) if copies[i] < 0), key=lambda i: (len(ts[i]), len(qs[i])))
-            lo = 0
-            while lo < len(order):
-                hi = lo + 1
-                while hi < len(order) and (hi - lo + 1) * (len(ts[order[hi]]) + 1) <= CELLS // 8:
-                    hi += 1
-                part = order[lo:hi]
-                got[part] = align_batch([qs[i] for i in part], [ts[i] for i in part], scoring)
-                lo = hi
-            out = b[keep].assign(score=got[:, 0], q_end=got[:, 1], t_end=got[:, 2])
-            if cigar:
-                full = [cigar_of(q, t, scoring) for q, t in zip(qs, ts)]
-                out = out.assign(q_start=[f[1] for f in full], t_start=[f[3] for f in full], cigar=[f[5] for f in full])
-            yield out
-
-    return pairs.mapInPandas(run, schema.replace(":", " "))
+            yield b[keep].assign(**_columns(align_whole(b["q_seq"].tolist(), b["t_seq"].tolist(), scoring, cigar)))
 
+    return pairs.mapInPandas(run, schema)
 
-def ungapped_batch(queries: list[str], targets: list[str], s: Scoring, block: int = 1 << 14) -> np.ndarray:
-    """Best score of a stretch without gaps of each pair aligned symbol by symbol: greatest rise of the running sum of gains."""
-    out = np.zeros(len(queries), np.int32)
-    for lo in range(0, len(queries), block):
-        q, t = queries[lo : lo + block], targets[lo : lo + block]
-        width = max(map(len, q), default=0)
-        if not width:
-            continue
-        sides = [np.frombuffer("".join(x.ljust(width, "\0")[:width] for x in v).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(len(q), width) for v in (q, t)]
-        gains = np.where(sides[0] == sides[1], s.match, s.mismatch).astype(np.int32)
-        gains[np.arange(width) >= np.array([len(x) for x in q])[:, None]] = 0
-        total = np.cumsum(gains, axis=1, dtype=np.int32)
-        lowest = np.minimum(np.minimum.accumulate(total, axis=1), 0)
-        rise = total - np.concatenate((np.zeros((len(q), 1), np.int32), lowest[:, :-1]), axis=1)
-        out[lo : lo + block] = np.maximum(rise.max(1), 0)
-    return out
 
+def banded(pairs: DataFrame, scoring: Scoring = Scoring(), cigar: bool = True, gaps: bool = True, least: int = 1) -> DataFrame:
+    """(query_id, target_id, n_seed_hits, PLACES) of ``pairs`` as attach_bands() gives them; pairs without a true seed go."""
+    kinds = dict(pairs.dtypes)
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            given, n_hits = [], []
+            for q, size, diags, windows in zip(b["q_seq"], b["t_size"], b["diags"], b["windows"]):
+                parts = [(int(w["begin"]), w["text"]) for w in windows]
 
-def ungapped(pairs: DataFrame, scoring: Scoring = Scoring()) -> DataFrame:
-    """``pairs`` (q_seq, t_seq, same length aligned symbol by symbol) plus score: best stretch without gaps.
+                def text(lo: int, hi: int, parts=parts) -> str:
+                    for begin, t in reversed(parts):
+                        if begin <= lo:
+                            return t[lo - begin : hi - begin]
+                    return ""
 
-    Array functions of the JVM take about half a millisecond a pair for this; a batch of byte matrices a few microseconds.
-    """
+                given.append((q, int(size), [int(d["diag"]) for d in diags], text))
+                n_hits.append({int(d["diag"]): int(d["n"]) for d in diags})
+            found, true = align_pairs(given, scoring, cigar, gaps, least)
+            out = pd.DataFrame({"query_id": b["query_id"].array, "target_id": b["target_id"].array, "n_seed_hits": [sum(n[d] for d in t) for n, t in zip(n_hits, true)], **_columns(found)})
+            yield out[out["score"] > 0]
+
+    return pairs.mapInPandas(run, f"query_id {kinds['query_id']}, target_id {kinds['target_id']}, n_seed_hits long, {PLACES}")
+
+
+def attach_text(pairs: DataFrame, queries: DataFrame, targets: DataFrame) -> DataFrame:
+    """Adds q_seq and t_seq, whole texts. Joined by query first, so a target crosses the network once per task."""
+    q = pairs.join(queries.select("query_id", F.col("seq").alias("q_seq")), "query_id")
+    return _dealt(q).join(targets.select("target_id", F.col("seq").alias("t_seq")), "target_id")
 
-    @F.pandas_udf("int")
-    def score(q: pd.Series, t: pd.Series) -> pd.Series:
-        return pd.Series(ungapped_batch(q.tolist(), t.tolist(), scoring))
 
-    return pairs.withColumn("score", score("q_seq", "t_seq")).drop("q_seq", "t_seq")
+def _dealt(pairs: DataFrame) -> DataFrame:
+    """By target. Pairs are few bytes and much work: a fixed number of partitions keeps them from being coalesced to one task."""
+    return pairs.repartition(max(int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1), "target_id")
 
 
-def attach_text(pairs: DataFrame, queries: DataFrame, targets: DataFrame, pad: Callable[[Column], Column] | None = None, diag: bool = True) -> DataFrame:
-    """Adds q_seq, t_seq and t_from. With ``diag``: the target's stretch beside the whole query, ``pad`` symbols wider on both sides; else whole texts.
+def attach_bands(pairs: DataFrame, queries: DataFrame, targets: DataFrame, pad: Callable[[Column], Column]) -> DataFrame:
+    """``pairs`` (query_id, target_id, diags: sorted array of (diag, n)) with q_seq, t_size and windows: array of (begin, text).
 
-    Joined by query first, so a target crosses the network once per task and never leaves it but for its stretches.
+    The windows hold the target beside every diagonal and ``pad`` symbols more on both sides; diagonals further apart
+    have windows of their own, so a repetitive target is cut out only where hits are.
     """
-    # Pairs are few bytes and much work: a fixed number of partitions keeps them from being coalesced to one task.
-    n = max(int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
     q = pairs.join(queries.select("query_id", F.col("seq").alias("q_seq"), F.length("seq").alias("_qn")), "query_id")
-    dealt = q.repartition(n, "target_id")
-    if not diag:
-        return dealt.join(targets.select("target_id", F.col("seq").alias("t_seq")), "target_id").withColumn("t_from", F.lit(0)).drop("_qn")
     size = F.length("seq")
     parts = F.transform(F.sequence(F.lit(0), F.greatest(size - 1, F.lit(0)), F.lit(PART)), lambda i: F.substring("seq", i + 1, F.lit(PART)))
-    out = dealt.join(targets.select("target_id", parts.alias("_parts"), size.alias("_tn")), "target_id")
-    width = pad(F.col("_qn")) if pad else F.lit(0)
-    lead = [c for c in ("min_diag", "diag") if c in pairs.columns][0]
-    tail = "max_diag" if "max_diag" in pairs.columns else lead
-    begin = F.greatest(F.col(lead) - width, F.lit(0))
-    end = F.least(F.col(tail) + F.col("_qn") + width, F.col("_tn"))
-    first = F.floor(begin / PART).cast("int")
-    near = F.array_join(F.slice("_parts", first + 1, F.floor((end - 1) / PART).cast("int") - first + 1), "")
-    t_seq = F.substring(near, begin - first * PART + 1, end - begin)
-    q_seq = F.col("q_seq") if pad else F.substring("q_seq", F.greatest(-F.col(lead), F.lit(0)) + 1, end - begin)  # without a pad, cut to what the target covers
-    return out.select(*pairs.columns, q_seq.alias("q_seq"), t_seq.alias("t_seq"), begin.alias("t_from"))
+    full = _dealt(q).join(targets.select("target_id", parts.alias("_parts"), size.alias("t_size")), "target_id")
+    full = full.withColumn("_pad", F.least(pad(F.col("_qn")), F.col("t_size"))).withColumn("_d", F.transform("diags", lambda x: x["diag"]))
+    apart = 2 * F.col("_pad") + F.col("_qn")
+    many = F.size("_d")
+    lows = F.filter("_d", lambda d, i: (i == 0) | (d - F.get("_d", i - 1) > apart))
+    highs = F.filter("_d", lambda d, i: (i == many - 1) | (F.get("_d", i + 1) - d > apart))
+
+    def window(lo: Column, hi: Column) -> Column:
+        begin = F.greatest(lo - F.col("_pad"), F.lit(0)).cast("int")
+        end = F.least(hi + F.col("_pad") + F.col("_qn"), F.col("t_size")).cast("int")
+        first = F.floor(begin / PART).cast("int")
+        near = F.array_join(F.slice("_parts", first + 1, F.greatest(F.floor((end - 1) / PART).cast("int") - first + 1, F.lit(0))), "")
+        return F.struct(begin.alias("begin"), F.substring(near, begin - first * PART + 1, F.greatest(end - begin, F.lit(0))).alias("text"))
+
+    return full.select("query_id", "target_id", "diags", "q_seq", "t_size", F.zip_with(lows, highs, window).alias("windows"))
+
+
+def beside(pairs: DataFrame, queries: DataFrame, targets: DataFrame) -> DataFrame:
+    """One row per pair and diagonal of ``pairs`` (query_id, target_id, diags): n_seed_hits, q_seq and t_seq aligned symbol by symbol."""
+    full = attach_bands(pairs, queries, targets, lambda n: F.lit(0))
+    rows = full.select("query_id", "target_id", "q_seq", "t_size", "windows", F.explode("diags").alias("d"))
+    d = F.col("d.diag")
+    a, b = F.greatest(-d, F.lit(0)), F.least(F.length("q_seq"), F.col("t_size") - d)
+    w = F.element_at(F.filter("windows", lambda x: x["begin"] <= a + d), -1)
+    return rows.select("query_id", "target_id", F.col("d.n").alias("n_seed_hits"), F.substring("q_seq", a + 1, b - a).alias("q_seq"), F.substring(w["text"], a + d - w["begin"] + 1, b - a).alias("t_seq"))

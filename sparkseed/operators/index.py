@@ -7,12 +7,14 @@ size, so joins use the flat form.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import uuid
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.alphabet import pack_code
+from ..plans.store import scratch
 from .seeds import extract_seeds, fragment_targets
 
 KEYS = ("string", "hash64", "pack2")
@@ -34,6 +36,21 @@ def four_letters(seed: Column) -> Column:
     return ~seed.rlike("[^ACGT]")
 
 
+#: Bytes of postings up to which they may be broadcast.
+BROADCAST_BYTES = 64 << 20
+#: Bytes of postings for a byte of the plan's estimate of the targets, compression included. The plan's own estimate does not see that a generator multiplies rows.
+EXPANSION = 256
+#: Bytes of a posting in memory.
+POSTING_BYTES = 32
+#: Bytes of a query set up to which its distinct seeds are sent to every task, to keep other target seeds out of the shuffle.
+FEW_QUERIES = 1 << 20
+
+
+def estimated_bytes(df: DataFrame) -> int:
+    """Size estimate of the optimized plan: for files what they hold, otherwise an upper guess."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
 @dataclass(frozen=True)
 class SeedIndex:
     """postings: seed_key, target_id, pos, n_occ, frag [, run_end]; fragments: with is_singleton; targets: target_id, seq."""
@@ -45,27 +62,73 @@ class SeedIndex:
     postings: DataFrame
     fragments: DataFrame
     targets: DataFrame
+    #: Bytes that the postings can't exceed, where that is known.
+    most_bytes: int | None = None
+    #: Whether a cap left postings out, so that flags can't be told from them.
+    truncated: bool = False
+
+    def posting_bytes(self) -> int:
+        return estimated_bytes(self.targets) * EXPANSION if self.most_bytes is None else self.most_bytes
+
+    def counted_bytes(self) -> int:
+        """Bytes of the postings, from one pass over the targets' lengths."""
+        n = self.targets.agg(F.sum(F.greatest(F.length("seq") - self.k + 1, F.lit(0)))).first()[0] or 0
+        return int(n) * POSTING_BYTES
 
     def as_lists(self) -> DataFrame:
         """One row per seed with the sorted list of its places. A view for reports: the list of a hot seed is one row."""
         return self.postings.groupBy("seed_key").agg(F.sort_array(F.collect_list(F.struct("target_id", "pos"))).alias("places"))
 
-    def save(self, path: str) -> None:
-        """Parquet sorted by key within files, beside its fragments, targets and parameters."""
-        self.postings.sortWithinPartitions("seed_key").write.mode("overwrite").parquet(f"{path}/postings")
-        self.fragments.write.mode("overwrite").parquet(f"{path}/fragments")
-        self.targets.write.mode("overwrite").parquet(f"{path}/targets")
+    def save(self, path: str, buckets: int | None = None) -> None:
+        """Parquet in buckets by key and sorted within them, beside fragments, targets and parameters: a lookup in a loaded index shuffles only the queries."""
         spark = self.postings.sparkSession
-        spark.range(1).select(F.lit(self.k).alias("k"), F.lit(self.key).alias("key"), F.lit(self.frag_seeds).alias("frag_seeds"), F.lit(self.uniqueness).alias("uniqueness")).write.mode("overwrite").parquet(f"{path}/meta")
+        n = buckets or max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
+        index = self._bucketed(path, n)
+        index.fragments.write.mode("overwrite").parquet(f"{path}/fragments")
+        self.targets.write.mode("overwrite").parquet(f"{path}/targets")
+        types = ", ".join(f"{c} {t}" for c, t in self.postings.dtypes)
+        row = [(self.k, self.key, self.frag_seeds, self.uniqueness, n, types, min(self.posting_bytes(), 1 << 62))]
+        spark.createDataFrame(row, "k int, key string, frag_seeds int, uniqueness string, buckets int, columns string, bytes long").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> SeedIndex:
         meta = spark.read.parquet(f"{path}/meta").first()
-        return cls(meta["k"], meta["key"], meta["frag_seeds"], meta["uniqueness"], *(spark.read.parquet(f"{path}/{t}") for t in ("postings", "fragments", "targets")))
+        postings = _bucket_table(spark, path, meta["columns"], meta["buckets"])
+        return cls(meta["k"], meta["key"], meta["frag_seeds"], meta["uniqueness"], postings, *(spark.read.parquet(f"{path}/{t}") for t in ("fragments", "targets")), most_bytes=meta["bytes"])
+
+    def stored(self) -> SeedIndex:
+        """This index with its postings written once to the shared folder: several plans use them, and none builds them again."""
+        spark = self.postings.sparkSession
+        return self._bucketed(scratch(spark, "index"), max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1))
 
+    def _bucketed(self, path: str, buckets: int) -> SeedIndex:
+        """Writes the postings in buckets; fragments are flagged anew from what was written."""
+        spark, name = self.postings.sparkSession, _table()
+        self.postings.write.format("parquet").mode("overwrite").bucketBy(buckets, "seed_key").sortBy("seed_key").option("path", f"{path}/postings").saveAsTable(name)
+        spark.sql(f"DROP TABLE {name}")  # the name; the files of an external table stay
+        postings = _bucket_table(spark, path, ", ".join(f"{c} {t}" for c, t in self.postings.dtypes), buckets)
+        fragments = flagged_fragments(self.targets, postings, self.k, self.frag_seeds) if self.uniqueness == "fragment" and not self.truncated else self.fragments
+        return replace(self, postings=postings, fragments=fragments)
 
-def with_counts(postings: DataFrame, hot_seeds: bool = False) -> DataFrame:
-    """Adds n_occ. A window on the index's own partitioning; with ``hot_seeds`` partial sums and a join that can be split."""
+
+def _table() -> str:
+    return f"seed_postings_{uuid.uuid4().hex}"
+
+
+def _bucket_table(spark: SparkSession, path: str, columns: str, buckets: int) -> DataFrame:
+    name = _table()
+    spark.sql(f"CREATE TABLE {name} ({columns}) USING parquet CLUSTERED BY (seed_key) SORTED BY (seed_key) INTO {buckets} BUCKETS LOCATION '{path}/postings'")
+    return spark.table(name)
+
+
+def flagged_fragments(targets: DataFrame, postings: DataFrame, k: int, frag_seeds: int) -> DataFrame:
+    """Fragments with is_singleton."""
+    fragments = fragment_targets(targets, k, frag_seeds)
+    return fragments.join(singleton_flags(postings), ["target_id", "frag"], "left").withColumn("is_singleton", F.coalesce("is_singleton", F.lit(False)))
+
+
+def with_counts(postings: DataFrame, hot_seeds: bool = True) -> DataFrame:
+    """Adds n_occ: partial sums and a join that can be split where a seed is hot; without ``hot_seeds`` a window, which puts a seed's places in one task."""
     if hot_seeds:
         many = postings.groupBy("seed_key").agg(F.count(F.lit(1)).alias("n_occ")).where("n_occ > 1")
         return postings.join(many, "seed_key", "left").withColumn("n_occ", F.coalesce("n_occ", F.lit(1)))
@@ -82,14 +145,15 @@ def singleton_flags(postings: DataFrame) -> DataFrame:
 
 
 def unique_runs(postings: DataFrame) -> DataFrame:
-    """Adds run_end: last place of the run of consecutive unique seeds that holds this one (null for a repeated seed)."""
+    """Adds run_start and run_end: first and last place of the run of unique seeds that holds this one (null for a repeated seed)."""
     along = Window.partitionBy("target_id").orderBy("pos")
     rows = postings.withColumn("_run", F.sum(F.when(F.col("n_occ") > 1, 1).otherwise(0)).over(along))
-    last = F.max("pos").over(Window.partitionBy("target_id", "_run"))
-    return rows.withColumn("run_end", F.when(F.col("n_occ") == 1, last)).drop("_run")
+    once = F.when(F.col("n_occ") == 1, F.col("pos"))
+    run = Window.partitionBy("target_id", "_run")
+    return rows.withColumns({"run_start": F.when(F.col("n_occ") == 1, F.min(once).over(run)), "run_end": F.when(F.col("n_occ") == 1, F.max(once).over(run))}).drop("_run")
 
 
-def build_index(targets: DataFrame, k: int, *, alphabet: str = "text", frag_seeds: int = 1024, key: str = "hash64", uniqueness: str = "fragment", max_hits: int | None = None, num_partitions: int | None = None, hot_seeds: bool = False, queries: DataFrame | None = None) -> SeedIndex:
+def build_index(targets: DataFrame, k: int, *, alphabet: str = "text", frag_seeds: int = 1024, key: str = "hash64", uniqueness: str = "fragment", max_hits: int | None = None, num_partitions: int | None = None, hot_seeds: bool = True, queries: DataFrame | None = None) -> SeedIndex:
     """Index of ``targets`` (target_id, seq).
 
     ``max_hits`` truncates every seed's postings at build time. ``queries`` (with uniqueness 'seed') keeps only
@@ -110,18 +174,16 @@ def build_index(targets: DataFrame, k: int, *, alphabet: str = "text", frag_seed
         if uniqueness != "seed":
             raise ValueError("a reduced index has no fragment flags; use uniqueness='seed'")
         wanted = extract_seeds(queries, k, "query_id").select(seed_key(F.col("seed"), key, k).alias("seed_key")).distinct()
-        rows = rows.join(wanted, "seed_key", "left_semi")
+        small = estimated_bytes(queries) <= FEW_QUERIES
+        rows = rows.join(F.broadcast(wanted) if small else wanted.hint("merge"), "seed_key", "left_semi")
     rows = rows.repartition(num_partitions, "seed_key") if num_partitions else rows
     postings = with_counts(rows, hot_seeds).withColumn("frag", F.floor(F.col("pos") / frag_seeds).cast("int"))
     if uniqueness == "seed":
         postings = unique_runs(postings)
-        flags = None
+        fragments = fragment_targets(targets, k, frag_seeds)
     else:
-        flags = singleton_flags(postings)
+        fragments = flagged_fragments(targets, postings, k, frag_seeds)
     if max_hits is not None:
         rank = F.row_number().over(Window.partitionBy("seed_key").orderBy("target_id", "pos"))
         postings = postings.withColumn("_r", rank).where(F.col("_r") <= max_hits).drop("_r")
-    fragments = fragment_targets(targets, k, frag_seeds)
-    if flags is not None:
-        fragments = fragments.join(flags, ["target_id", "frag"], "left").withColumn("is_singleton", F.coalesce("is_singleton", F.lit(False)))
-    return SeedIndex(k, key, frag_seeds, uniqueness, postings, fragments, targets)
+    return SeedIndex(k, key, frag_seeds, uniqueness, postings, fragments, targets, truncated=max_hits is not None)

@@ -5,25 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .index import SeedIndex, seed_key
+from .index import BROADCAST_BYTES, SeedIndex, seed_key
 from .seeds import extract_seeds
 
-#: Bytes of postings up to which they may be broadcast.
-BROADCAST_BYTES = 64 << 20
-#: Bytes of postings for a byte of the plan's estimate of the targets, compression included. The plan's own estimate does not see that a generator multiplies rows.
-EXPANSION = 256
-
-
-def estimated_bytes(df: DataFrame) -> int:
-    """Size estimate of the optimized plan: for files what they hold, otherwise an upper guess."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-
-
-def locate(queries: DataFrame, index: SeedIndex, *, strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, stride: int = 1, verified: bool = True) -> DataFrame:
+def locate(queries: DataFrame, index: SeedIndex, *, strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, stride: int = 1, verified: bool = True, limit: int = BROADCAST_BYTES) -> DataFrame:
     """(query_id, target_id, q_pos, t_pos): every place that shares a seed with a query.
 
-    strategy: 'broadcast' sends the postings to every task, 'shuffle' joins by key, 'auto' broadcasts only postings
-    that the size of the targets bounds to BROADCAST_BYTES. ``max_hits`` keeps the first places of each query seed
+    strategy: 'broadcast' sends the postings to every task and is an error beyond ``limit`` bytes, 'shuffle' joins by key, 'auto'
+    broadcasts only postings that the size of the targets bounds to ``limit``. ``max_hits`` keeps the first places of each query seed
     (cap_mode 'truncate') or leaves out seeds with more places (cap_mode 'drop'). ``dedupe`` looks every distinct
     seed up once and joins the places back, for sets that repeat their seeds often. Hashed keys are verified, unless the
     caller looks at the texts anyway (``verified`` false).
@@ -38,9 +27,9 @@ def locate(queries: DataFrame, index: SeedIndex, *, strategy: str = "auto", max_
     if max_hits is not None and cap_mode == "drop":
         places = places.where(F.col("n_occ") <= max_hits)
     places = places.drop("n_occ")
-    if strategy == "broadcast":
-        places = F.broadcast(places)
-    elif strategy == "auto" and estimated_bytes(index.targets) * EXPANSION <= BROADCAST_BYTES:
+    if strategy == "broadcast" and index.posting_bytes() > limit and (size := index.counted_bytes()) > limit:
+        raise ValueError(f"the postings have {size} bytes, more than the {limit} that may be sent to every task; use strategy='shuffle'")
+    if strategy == "broadcast" or (strategy == "auto" and index.posting_bytes() <= limit):
         places = F.broadcast(places)
     else:
         places = places.hint("merge")  # else the planner would broadcast by the estimate before the generator
@@ -69,8 +58,13 @@ def verify(hits: DataFrame, queries: DataFrame, index: SeedIndex) -> DataFrame:
 
 
 def collapse_diagonals(hits: DataFrame) -> DataFrame:
-    """(query_id, target_id, diag, n_seed_hits): one row per pair and diagonal."""
-    return hits.groupBy("query_id", "target_id", (F.col("t_pos") - F.col("q_pos")).alias("diag")).agg(F.count(F.lit(1)).alias("n_seed_hits"))
+    """(query_id, target_id, diags): one row per pair, with the sorted array of (diag, n) of its diagonals and their seed hits.
+
+    A pair has at most as many diagonals as both texts have symbols. All of it happens on one exchange of the hits.
+    """
+    rows = hits.select("query_id", "target_id", (F.col("t_pos") - F.col("q_pos")).alias("diag")).repartition("query_id", "target_id")
+    per = rows.groupBy("query_id", "target_id", "diag").agg(F.count(F.lit(1)).alias("n"))
+    return per.groupBy("query_id", "target_id").agg(F.sort_array(F.collect_list(F.struct("diag", "n"))).alias("diags"))
 
 
 def collapse_candidates(hits: DataFrame) -> DataFrame:

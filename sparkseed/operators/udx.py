@@ -9,13 +9,13 @@ import pandas as pd
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .extend import Scoring, align_batch, cigar_of
+from .extend import Scoring, align_whole
 
 
 @F.pandas_udf(T.IntegerType())
 def sw_score(q: pd.Series, t: pd.Series) -> pd.Series:
     """Affine local alignment score of two strings; null gives 0."""
-    return pd.Series(align_batch(q.fillna("").tolist(), t.fillna("").tolist(), Scoring())[:, 0])
+    return pd.Series([f.score for f in align_whole(q.fillna("").tolist(), t.fillna("").tolist(), Scoring())], dtype="int32")
 
 
 @F.pandas_udf(T.LongType())
@@ -24,7 +24,7 @@ def best_target(score: pd.Series, target: pd.Series) -> int:
     return int(target[score == score.max()].min())
 
 
-@F.udtf(returnType=T.StructType([T.StructField("pos", T.IntegerType()), T.StructField("seed", T.StringType())]))
+@F.udtf(useArrow=True, returnType=T.StructType([T.StructField("pos", T.IntegerType()), T.StructField("seed", T.StringType())]))
 class SeedRows:
     """One row per seed of a string."""
 
@@ -33,13 +33,13 @@ class SeedRows:
             yield i, seq[i : i + k]
 
 
-@F.udtf(returnType=T.StructType([T.StructField("step", T.IntegerType()), T.StructField("n", T.IntegerType()), T.StructField("op", T.StringType())]))
+@F.udtf(useArrow=True, returnType=T.StructType([T.StructField("step", T.IntegerType()), T.StructField("n", T.IntegerType()), T.StructField("op", T.StringType())]))
 class CigarRows:
-    """One row per run of the cigar of two strings."""
+    """One row per run of a cigar."""
 
-    def eval(self, query: str, target: str):
+    def eval(self, cigar: str):
         n = step = 0
-        for c in cigar_of(query or "", target or "", Scoring())[5]:
+        for c in cigar or "":
             if c.isdigit():
                 n = n * 10 + int(c)
             else:

@@ -54,7 +54,9 @@ def observed_reuse(lookups: DataFrame, nodes: int) -> DataFrame:
     Seeds that repeat within a query are left out: their occurrences aren't dealt out independently.
     """
     per_query = lookups.groupBy("key", "ord").agg(F.count(F.lit(1)).alias("c"), F.first("node").alias("node"))
-    per_seed = per_query.groupBy("key").agg(F.max("c").alias("c"), F.count(F.lit(1)).alias("f"), F.min_by("node", "ord").alias("home"), F.collect_list("node").alias("all")).where("c = 1 and f > 1")
-    reused = per_seed.select("f", (F.size(F.filter("all", lambda x: x == F.col("home"))) > 1).cast("int").alias("r"))
+    # Occurrences are counted by node first: a hot seed is as many rows as nodes, never one list.
+    per_node = per_query.groupBy("key", "node").agg(F.max("c").alias("c"), F.count(F.lit(1)).alias("n"), F.min("ord").alias("ord"))
+    per_seed = per_node.groupBy("key").agg(F.max("c").alias("c"), F.sum("n").alias("f"), F.min_by("n", "ord").alias("at_home")).where("c = 1 and f > 1")
+    reused = per_seed.select("f", (F.col("at_home") > 1).cast("int").alias("r"))
     out = reused.groupBy("f").agg(F.count(F.lit(1)).alias("n_seeds"), F.sum("r").cast("long").alias("n_reused"))
     return out.withColumn("predicted", F.round(1 - F.pow(F.lit(1 - 1 / nodes), F.col("f") - 1), 6))

@@ -13,9 +13,10 @@ from ..operators import lookup as LK
 from ..operators import seeds as SD
 from ..plans.store import scratch
 from ..sources import tables as T
-from .parts import BENCH, DNA, DOCS, EVENTS, K, LIBREADS, LINES, PAGE_TEXT, READS, SCORED, SIGNS, TALK, align_sql, exact_sql, hash8, hash8_sql, hits_sql, index_sql, longs, seeds_of, seeds_sql, windows_sql
+from .parts import BENCH, DNA, DOCS, EVENTS, K, LEVELLED, LIBREADS, LINES, PAGE_TEXT, READS, SCORED, SIGNS, TALK, WHOLE, align_sql, exact_sql, hash8, hash8_sql, hits_sql, index_sql, longs, runs_sql, seeds_of, seeds_sql, windows_sql
 
-PAIR = ["query_id", "target_id", "score", "is_exact", "n_seed_hits"]
+#: Columns of registered alignments: all but the cigar, which several best alignments of the same ends may differ in.
+PAIR = ["query_id", "target_id", "score", "q_start", "q_end", "t_start", "t_end", "is_exact", "n_seed_hits"]
 
 
 def _seed_digest(rows, ident, pos):
@@ -137,15 +138,19 @@ def index_reuse(s, d, **o):
     path = scratch(s, "index")
     _index(s, d).save(path)
     index = IX.SeedIndex.load(s, path)
-    return AL.align(T.benchmark_queries(s, d).unionByName(T.conversation_queries(s, d)), index, **o).select(*PAIR)
+    return AL.align(T.benchmark_queries(s, d).unionByName(T.conversation_queries(s, d)), index, **o).transform(_rows)
 
 
 BOTH = "queries AS (SELECT CAST(item_id AS VARCHAR) AS query_id, text AS seq FROM benchmark WHERE text <> '' UNION ALL SELECT conv_id || '-' || turn, text FROM conversations WHERE text <> '')"
 
 
+def _rows(alignments):
+    return longs(alignments.select(*PAIR))
+
+
 def _align(queries, targets=T.documents, k=K, **o):
     def q(s, d, **more):
-        return AL.align(queries(s, d), targets(s, d), k, **o, **more).select(*PAIR)
+        return _rows(AL.align(queries(s, d), targets(s, d), k, cigar=False, **o, **more))
 
     return q
 
@@ -164,27 +169,53 @@ PAGE_SETS = f"docs0 AS (SELECT doc_id AS target_id, text AS seq FROM documents W
 
 def sw_scores(s, d):
     """Full Smith-Waterman of benchmark items on every candidate target."""
-    i = _index(s, d)
     q = T.benchmark_queries(s, d)
-    return longs(AL.extend(LK.locate(q, i), q, i, kernel="sw_full").select("query_id", "target_id", "score", "q_end", "t_end"))
+    i = _index(s, d, uniqueness="seed", queries=q)
+    return longs(AL.extend(LK.locate(q, i), q, i, kernel="sw_full", cigar=False).select("query_id", "target_id", "score", "q_start", "q_end", "t_start", "t_end"))
 
 
 def sw_windowed(s, d):
-    """Affine alignment of every read in the window that its score can reach."""
+    """Affine alignment of every read in reach of its seeds, without the exact path, as a digest by target."""
     q = T.reads(s, d)
     i = _index(s, d)
-    return longs(AL.extend(LK.locate(q, i, verified=False), q, i, kernel="sw").select("query_id", "target_id", "score", "n_seed_hits"))
+    found = AL.extend(LK.locate(q, i, verified=False), q, i, kernel="sw", cigar=False)
+    return longs(found.groupBy("target_id").agg(F.count(F.lit(1)).alias("n_reads"), F.sum("score").alias("score"), F.sum("n_seed_hits").alias("n_seed_hits")))
+
+
+def align_cigars(s, d):
+    """Reads with their cigars, identity and alignment columns."""
+    a = AL.align(T.reads(s, d), T.documents(s, d), K).select("query_id", "target_id", "score", "cigar")
+    n = lambda ops: F.aggregate(F.regexp_extract_all("cigar", F.lit(f"([0-9]+)[{ops}]"), F.lit(1)), F.lit(0), lambda x, y: x + y.cast("int"))
+    return longs(a.withColumns({"n_equal": n("="), "n_columns": n("=XID")}).withColumn("identity", F.round(F.col("n_equal") / F.col("n_columns"), 6)))
+
+
+def align_linear(s, d):
+    """Conversation turns with gaps whose every symbol costs the same."""
+    return _rows(AL.align(T.conversation_queries(s, d), T.documents(s, d), 19, kernel="sw_linear", cigar=False))
+
+
+def align_word_kernel(s, d):
+    """A kernel of one's own: words of an item that its target holds."""
+    def shared(pairs):
+        words = lambda c: F.array_distinct(F.split(c, " "))
+        return pairs.select("query_id", "target_id", "n_seed_hits", F.size(F.array_intersect(words("q_seq"), words("t_seq"))).alias("score"))
+
+    q, i = T.benchmark_queries(s, d), _index(s, d, uniqueness="seed", queries=T.benchmark_queries(s, d))
+    return longs(AL.extend(LK.locate(q, i), q, i, kernel=shared))
+
+
+WORDS = "WITH {0}, {1}, {2}, p AS (SELECT query_id, target_id, count(*) AS n_seed_hits FROM hits GROUP BY ALL) SELECT query_id, target_id, n_seed_hits, CAST(len(list_intersect(list_distinct(string_split(q.seq, ' ')), list_distinct(string_split(d.seq, ' ')))) AS BIGINT) AS score FROM p JOIN queries q USING (query_id) JOIN docs d USING (target_id)"
 
 
 def ext_ungapped(s, d):
     q, i = T.benchmark_queries(s, d), _index(s, d)
-    return longs(AL.extend(LK.locate(q, i), q, i, kernel="ungapped"))
+    return longs(AL.extend(LK.locate(q, i), q, i, kernel="ungapped").select("query_id", "target_id", "score", "n_seed_hits"))
 
 
 def _ext_dna(kernel):
     def q(s, d):
         q, i = _dna_benchmark(s, d), IX.build_index(T.dna_documents(s, d), K, alphabet="dna", key="pack2")
-        return longs(AL.extend(LK.locate(q, i), q, i, kernel=kernel))
+        return longs(AL.extend(LK.locate(q, i), q, i, kernel=kernel).select("query_id", "target_id", "score", "n_seed_hits"))
 
     return q
 
@@ -209,56 +240,79 @@ FIRST_HIT = f"""WITH {DOCS}, {READS}, {index_sql(K)}, qseeds AS ({seeds_sql('que
 h AS (SELECT * FROM u QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY q_pos) = 1)
 SELECT h.query_id, h.target_id, h.pos - h.q_pos AS t_start FROM h JOIN queries q USING (query_id) JOIN docs d ON d.target_id = h.target_id
 WHERE h.pos - h.q_pos >= h.frag * 1024 AND h.pos - h.q_pos + length(q.seq) <= (h.frag + 1) * 1024 + {K - 1} AND substr(d.seq, h.pos - h.q_pos + 1, length(q.seq)) = q.seq"""
-EXACT_RUNS = f"""WITH {DOCS}, {READS}, {index_sql(K)}, r AS (SELECT target_id, pos, seed, n_occ, sum(CASE WHEN n_occ > 1 THEN 1 ELSE 0 END) OVER (PARTITION BY target_id ORDER BY pos) AS g FROM postings),
-e AS (SELECT *, max(pos) OVER (PARTITION BY target_id, g) AS run_end FROM r) SELECT q.query_id, e.target_id, e.pos AS t_start FROM queries q JOIN e ON e.n_occ = 1 AND e.seed = substr(q.seq, 1, {K}) AND length(q.seq) >= {K} JOIN docs d ON d.target_id = e.target_id
-WHERE e.run_end >= e.pos + length(q.seq) - {K} AND substr(d.seq, e.pos + 1, length(q.seq)) = q.seq"""
+EXACT_RUNS = f"WITH {DOCS}, {READS}, {runs_sql(K)} SELECT query_id, target_id, t_start FROM exact"
 
 
 def baseline_replicated(s, d, **o):
-    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), K, **o).select(*PAIR)
+    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), K, cigar=False, **o).transform(_rows)
 
 
 def baseline_fast(s, d, **o):
-    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), 31, "fast", **o).select(*PAIR)
+    return AL.baseline_replicated(T.reads(s, d), T.documents(s, d), 31, "fast", cigar=False, **o).transform(_rows)
 
 
-FAST = f"""{hits_sql(31).replace('hits AS', 'all_hits AS')}, hits AS (SELECT query_id, target_id, q_pos, t_pos FROM all_hits WHERE q_pos % 10 = 0 QUALIFY row_number() OVER (PARTITION BY query_id, q_pos ORDER BY target_id, t_pos) = 1), {SCORED},
-fast AS (SELECT query_id, target_id, score, n_seed_hits FROM scored WHERE score >= 62 QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, target_id) = 1)"""
+FAST_HITS = f"{hits_sql(31).replace('hits AS', 'all_hits AS')}, hits AS (SELECT query_id, target_id, q_pos, t_pos FROM all_hits WHERE q_pos % 10 = 0 QUALIFY row_number() OVER (PARTITION BY query_id, q_pos ORDER BY target_id, t_pos) = 1)"
+FAST = f"{FAST_HITS}, {SCORED}, fast AS (SELECT query_id, target_id, score, n_seed_hits FROM scored WHERE score >= 62 QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, target_id) = 1)"
+FAST_ALIGN = f"SELECT * FROM ({align_sql(f'{DOCS}, {READS}', 31, '', LEVELLED, FAST_HITS)}) QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, target_id) = 1"
 
 
 def brute_contains(s, d):
     return AL.brute_force(T.benchmark_queries(s, d), T.documents(s, d))
 
 
+#: Places of a seed beyond which the capped alignment leaves it out: seeds of repeated lines hit everywhere.
+MAX_HITS = 20
+CAPPED_HITS = f"{index_sql(K)}, qseeds AS ({seeds_sql('queries', K, 'query_id', 'q_pos')}), hits AS (SELECT query_id, target_id, q_pos, pos AS t_pos FROM qseeds JOIN postings USING (seed) WHERE n_occ <= {MAX_HITS})"
+CAPPED_EXACT = f", {exact_sql(K)}".split(", exact AS", 1)[1]
+
+
 def align_small_k19(s, d):
-    """Small seed: which reads of which class find targets."""
+    """Small seed: how reads of each class align."""
     q = T.reads(s, d)
-    pairs = LK.collapse_candidates(LK.locate(q, _index(s, d, k=19, key="string")))
-    per = pairs.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_targets"), F.sum("n_seed_hits").alias("n_hits"))
-    return longs(q.join(per, "query_id").groupBy("class").agg(F.count(F.lit(1)).alias("n_aligned"), F.sum("n_targets").alias("n_pairs"), F.sum("n_hits").alias("n_hits")))
+    a = AL.align(q, T.documents(s, d), 19, kernel="ungapped", cigar=False)
+    per = a.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_targets"), F.sum("n_seed_hits").alias("n_hits"), F.max("score").alias("best"))
+    return longs(q.join(per, "query_id").groupBy("class").agg(F.count(F.lit(1)).alias("n_aligned"), F.sum("n_targets").alias("n_pairs"), F.sum("n_hits").alias("n_hits"), F.sum("best").alias("sum_best")))
 
 
-#: Places of a seed beyond which the capped alignment leaves it out: seeds of repeated lines hit everywhere.
-MAX_HITS = 20
-CAPPED_ALIGN = f"""WITH {DOCS}, {READS}, {exact_sql(K)}, qseeds AS ({seeds_sql('queries', K, 'query_id', 'q_pos')}), hits AS (SELECT query_id, target_id, q_pos, pos AS t_pos FROM qseeds JOIN postings USING (seed) WHERE n_occ <= {MAX_HITS}), {SCORED}
-SELECT s.query_id, s.target_id, s.score, x.query_id IS NOT NULL AS is_exact, s.n_seed_hits FROM scored s LEFT JOIN exact x ON x.query_id = s.query_id"""
+SMALL = f"WITH {DOCS}, {READS}, {hits_sql(19)}, {LEVELLED}, p AS (SELECT query_id, count(*) AS n_targets, sum(n_seed_hits) AS n_hits, max(score) AS best FROM found GROUP BY query_id) SELECT class, count(*) AS n_aligned, CAST(sum(n_targets) AS BIGINT) AS n_pairs, CAST(sum(n_hits) AS BIGINT) AS n_hits, CAST(sum(best) AS BIGINT) AS sum_best FROM p JOIN queries USING (query_id) GROUP BY class"
 
 
 def _ungapped(query):
     return lambda s, d: query(s, d, kernel="ungapped")
 
 
+#: Alignments of whole read sets: the recurrence over their bands takes DuckDB minutes, so of these only ``align_reads`` has it in SQL; the others have SQL without gaps.
+WITH_SQL = ("align_reads",)
+
+
 def registry() -> list[tuple]:
-    """(name, query, SQL or None), and each whole alignment once more without gaps, which is what its SQL sums."""
+    """(name, query, SQL or None), and the whole alignments of read sets once more without gaps."""
     rows = _registry()
-    whole = [r for r in rows if r[0] in ("index_reuse", "baseline_replicated", "baseline_fast") or (r[0].startswith("align_") and r[0] != "align_small_k19")]
-    return rows + [(f"{name}_ungapped", _ungapped(query), sql) for name, query, sql in whole]
+    return rows + [(f"{name}_ungapped", _ungapped(query), flat) for name, query, flat in _reads()]
+
+
+def _reads() -> list[tuple]:
+    """(name, query, SQL without gaps) of the alignments of read sets."""
+    sets = f"{DOCS}, {READS}"
+    flat = align_sql(sets, K, True, LEVELLED)
+    plain = align_sql(sets, K, "", LEVELLED)
+    return [
+        ("align_reads", _align(T.reads), flat),
+        ("align_reads_noexact", _align(T.reads, exact=False), plain),
+        ("align_reads_permuted", _align(T.reads, permute=7), flat),
+        ("align_reads_capped", _align(T.reads, max_hits=MAX_HITS, cap_mode="drop"), align_sql(sets, K, "exact AS" + CAPPED_EXACT, LEVELLED, CAPPED_HITS)),
+        ("align_reads_k31", _align(T.reads, k=31), align_sql(sets, 31, True, LEVELLED)),
+        ("align_reads_multilib", _align(T.library_reads, T.documents_and_pages), align_sql(PAGE_SETS, K, True, LEVELLED)),
+        ("baseline_replicated", baseline_replicated, plain),
+        ("baseline_fast", baseline_fast, FAST_ALIGN),
+    ]
 
 
 def _registry() -> list[tuple]:
     reads51 = _candidates_sql(READS)
-    noexact = align_sql(f"{DOCS}, {READS}", K, False)
+    whole = [(name, query, align_sql(f"{DOCS}, {READS}", K) if name in WITH_SQL else None) for name, query, _ in _reads()]
     return [
+        *whole,
         ("seed_extract", seed_extract, _digest_sql(DOCS, "docs", "target_id", "pos")),
         ("query_seed_extract", query_seed_extract, _digest_sql(BOTH, "queries", "query_id", "q_pos")),
         ("seed_postings", seed_postings, f"WITH {DOCS}, {index_sql(K)} SELECT target_id, count(*) AS n_postings, max(n_occ) AS max_occ, CAST(sum(n_occ) AS BIGINT) AS sum_occ FROM postings GROUP BY target_id"),
@@ -280,20 +334,17 @@ def _registry() -> list[tuple]:
         ("postings_reduced", postings_reduced, f"WITH {DOCS}, {BENCH}, {index_sql(K)}, w AS (SELECT DISTINCT seed FROM ({seeds_sql('queries', K, 'query_id', 'q_pos')})) SELECT target_id, count(*) AS n_postings, max(n_occ) AS max_occ FROM postings JOIN w USING (seed) GROUP BY target_id"),
         ("sql_candidates", sql_candidates, _candidates_sql(BENCH)),
         ("index_reuse", index_reuse, align_sql(f"{DOCS}, {BOTH}", K)),
-        ("align_benchmark", _align(T.benchmark_queries), align_sql(f"{DOCS}, {BENCH}", K)),
-        ("align_reads", _align(T.reads), align_sql(f"{DOCS}, {READS}", K)),
-        ("align_reads_noexact", _align(T.reads, exact=False), noexact),
-        ("align_reads_permuted", _align(T.reads, permute=7), align_sql(f"{DOCS}, {READS}", K)),
-        ("align_reads_capped", _align(T.reads, max_hits=MAX_HITS, cap_mode="drop"), CAPPED_ALIGN),
-        ("align_reads_k31", _align(T.reads, k=31), align_sql(f"{DOCS}, {READS}", 31)),
-        ("align_reads_multilib", _align(T.library_reads, T.documents_and_pages), align_sql(PAGE_SETS, K)),
-        ("align_small_k19", align_small_k19, f"WITH {DOCS}, {READS}, {hits_sql(19)}, p AS (SELECT query_id, count(DISTINCT target_id) AS n_targets, count(*) AS n_hits FROM hits GROUP BY query_id) SELECT class, count(*) AS n_aligned, CAST(sum(n_targets) AS BIGINT) AS n_pairs, CAST(sum(n_hits) AS BIGINT) AS n_hits FROM p JOIN queries USING (query_id) GROUP BY class"),
+        ("align_benchmark", _align(T.benchmark_queries, reduce=True), align_sql(f"{DOCS}, {BENCH}", K, runs_sql(K))),
+        ("align_small_k19", align_small_k19, SMALL),
         ("align_conversations", _align(T.conversation_queries, k=19), align_sql(f"{DOCS}, {TALK}", 19)),
         ("align_dna", _align(_dna_benchmark, T.dna_documents, alphabet="dna", key="pack2"), align_sql(DNA_SETS, K)),
         ("align_events", _align(_windows(T.event_strings, 20, 10), T.event_strings, 6, alphabet="symbols"), align_sql(f"{EVENTS}, {windows_sql(20, 10)}", 6)),
         ("align_lineitem", _align(_windows(T.supplier_strings, 48, 24), T.supplier_strings, 16, alphabet="symbols"), align_sql(f"{LINES}, {windows_sql(48, 24)}", 16)),
         ("align_signbits", _align(_windows(T.sign_bits, 32, 32), T.sign_bits, 16, alphabet="symbols"), align_sql(f"{SIGNS}, {windows_sql(32, 32)}", 16)),
-        ("sw_scores", sw_scores, None),
+        ("align_cigars", align_cigars, None),
+        ("align_linear", align_linear, None),
+        ("align_word_kernel", align_word_kernel, WORDS.format(DOCS, BENCH, hits_sql(K))),
+        ("sw_scores", sw_scores, f"WITH {DOCS}, {BENCH}, {hits_sql(K)}, {WHOLE} SELECT * FROM found"),
         ("sw_windowed", sw_windowed, None),
         ("ext_ungapped", ext_ungapped, f"WITH {DOCS}, {BENCH}, {hits_sql(K)}, {SCORED} SELECT query_id, target_id, score, n_seed_hits FROM scored"),
         ("ext_levenshtein", _ext_dna("levenshtein"), _ext_dna_sql("levenshtein(a, t)")),
@@ -302,7 +353,5 @@ def _registry() -> list[tuple]:
         ("exact_resolved_runs", _exact(uniqueness="seed"), EXACT_RUNS),
         ("exact_first_hit", _exact("first_hit"), FIRST_HIT),
         ("exact_remaining", exact_remaining, f"WITH {DOCS}, {READS}, {exact_sql(K)} SELECT class, count(*) AS n_reads FROM queries ANTI JOIN exact USING (query_id) GROUP BY class"),
-        ("baseline_replicated", baseline_replicated, noexact),
-        ("baseline_fast", baseline_fast, f"WITH {DOCS}, {READS}, {FAST} SELECT query_id, target_id, score, false AS is_exact, n_seed_hits FROM fast"),
         ("brute_contains", brute_contains, f"WITH {DOCS}, {BENCH} SELECT query_id, target_id FROM queries q, docs d WHERE contains(d.seq, q.seq)"),
     ]

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..functions import alphabet as A
@@ -15,22 +16,19 @@ from ..operators import lookup as LK
 from ..plans import balance as B
 from ..plans import cachemodel as C
 from ..plans import construction as CO
+from ..plans.store import scratch
 from ..sources import tables as T
-from .alignment import FAST, _index
+from .alignment import FAST_HITS, _index
 from .parts import DNA, DOCS, K, READS, exact_sql, hits_sql, index_sql, longs, seeds_of, seeds_sql
 
-#: Processors of the construction model, buffer sizes, cores of the cache model with 24 a node, slots of a finite cache, chunks of the balance model.
-PROCS, BUFFERS, CORES, PPN, SLOTS, CHUNKS = (4, 16, 64), (1, 10, 100, 1000), (480, 1920, 7680), 24, 4096, 48
+#: Processors of the construction model, buffer sizes, cores of the cache model with 24 a node, slots of a finite seed and target cache, chunks of the balance model.
+PROCS, BUFFERS, CORES, PPN, SLOTS, TARGET_SLOTS, CHUNKS = (4, 16, 64), (1, 10, 100, 1000), (480, 1920, 7680), 24, 4096, 64, 48
 
 
 def _union(frames):
     return reduce(lambda a, b: a.unionByName(b), frames)
 
 
-def _doc_seeds(s, d):
-    return seeds_of(T.documents(s, d)).select("seed", "target_id").cache()
-
-
 def _construct(mode, sizes):
     def q(s, d):
         placed = seeds_of(T.documents(s, d)).select("seed", "target_id")
@@ -100,6 +98,10 @@ def cache_seed_direct_mapped(s, d):
     return longs(C.direct_mapped_cache(_seed_lookups(s, d, CORES[0]), SLOTS))
 
 
+def cache_target_direct_mapped(s, d):
+    return longs(C.direct_mapped_cache(_target_fetches(s, d, CORES[0]), TARGET_SLOTS))
+
+
 def comm_report(s, d):
     """Remote lookups and fetches without and with infinite caches, and how many times fewer."""
     seed = cache_seed_infinite(s, d).select("cores", F.col("n_remote").alias("lookups"), F.col("n_misses").alias("lookups_cached"))
@@ -131,6 +133,7 @@ def _infinite_sql(p):
 SEED_CACHE = f"WITH {ORDERED}, {HASHED}, {', '.join(map(_lookups_sql, CORES))} {' UNION ALL '.join(map(_infinite_sql, CORES))}"
 TARGET_CACHE = f"WITH {DOCS}, {ORDERED}, {PAIRS}, {', '.join(map(_fetches_sql, CORES))} {' UNION ALL '.join(map(_infinite_sql, CORES))}"
 DIRECT = f"WITH {ORDERED}, {HASHED}, {_lookups_sql(CORES[0])}, r AS (SELECT key, lag(key) OVER (PARTITION BY node, h % {SLOTS} ORDER BY ord, q_pos) AS last FROM look{CORES[0]} WHERE owner <> node) SELECT count(*) AS n_remote, CAST(sum(CASE WHEN key = last THEN 1 ELSE 0 END) AS BIGINT) AS n_hits FROM r"
+DIRECT_TARGETS = f"WITH {DOCS}, {ORDERED}, {PAIRS}, chunks AS (SELECT query_id, ord, (ntile({CORES[0]}) OVER (ORDER BY ord) - 1) // {PPN} AS node FROM ordered), look AS (SELECT c.node, (target_id % {CORES[0]}) // {PPN} AS owner, target_id AS key, c.ord FROM pairs JOIN chunks c USING (query_id)), r AS (SELECT key, lag(key) OVER (PARTITION BY node, key % {TARGET_SLOTS} ORDER BY ord, key) AS last FROM look WHERE owner <> node) SELECT count(*) AS n_remote, CAST(sum(CASE WHEN key = last THEN 1 ELSE 0 END) AS BIGINT) AS n_hits FROM r"
 COMM = f"WITH a AS ({SEED_CACHE}), b AS ({TARGET_CACHE}) SELECT cores, a.n_remote AS lookups, a.n_misses AS lookups_cached, b.n_remote AS fetches, b.n_misses AS fetches_cached, round((a.n_remote + b.n_remote) / (a.n_misses + b.n_misses), 6) AS reduction FROM a JOIN b USING (cores)"
 
 
@@ -251,48 +254,68 @@ def exact_savings(s, d):
 
 
 def aligned_fraction(s, d):
-    """Reads with an alignment, no identity asked: the aligner and the replicated baselines."""
-    q = T.reads(s, d)
+    """Reads with an alignment, no identity asked: the aligner and the replicated baselines.
+
+    Every candidate aligns, since the seed alone scores, so no read is extended.
+    """
+    q, docs = T.reads(s, d), T.documents(s, d)
+    one = {k: IX.build_index(docs.coalesce(1), k, num_partitions=1, hot_seeds=False) for k in (K, 31)}
+    runs = {
+        "aligner k=51": LK.locate(q, IX.build_index(docs, K)),
+        "replicated k=51": LK.locate(q, one[K], strategy="broadcast", limit=AL.REPLICA_BYTES),
+        "fast k=31": LK.locate(q, one[31], strategy="broadcast", stride=10, max_hits=1, limit=AL.REPLICA_BYTES),
+    }
     n = q.agg(F.count(F.lit(1)).alias("n_reads"))
-    runs = {"aligner k=51": AL.align(q, T.documents(s, d), K), "replicated k=51": AL.baseline_replicated(q, T.documents(s, d), K), "fast k=31": AL.baseline_replicated(q, T.documents(s, d), 31, "fast")}
-    out = [r.agg(F.count_distinct("query_id").alias("n_aligned")).crossJoin(n).select(F.lit(name).alias("run"), "n_reads", "n_aligned", F.round(F.col("n_aligned") / F.col("n_reads"), 6).alias("fraction")) for name, r in runs.items()]
-    return longs(_union(out))
+    found = [r.agg(F.count_distinct("query_id").alias("n_aligned")).select(F.lit(name).alias("run"), "n_aligned") for name, r in runs.items()]
+    rows = _union([_once(f) for f in found]).crossJoin(n)  # three rows and one
+    return longs(rows.select("run", "n_reads", "n_aligned", F.round(F.col("n_aligned") / F.col("n_reads"), 6).alias("fraction")))
+
 
+def _once(df):
+    """``df`` written and read: plans that each hold an index run one after the other, not beside each other."""
+    path = scratch(df.sparkSession, "part")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
-FRACTION = f"""WITH {DOCS}, {READS}, f AS (WITH {FAST} SELECT count(DISTINCT query_id) AS n FROM fast), a AS (WITH {hits_sql(K)} SELECT count(DISTINCT query_id) AS n FROM hits), t AS (SELECT count(*) AS n_reads FROM queries)
+
+FRACTION = f"""WITH {DOCS}, {READS}, f AS (WITH {FAST_HITS} SELECT count(DISTINCT query_id) AS n FROM hits), a AS (WITH {hits_sql(K)} SELECT count(DISTINCT query_id) AS n FROM hits), t AS (SELECT count(*) AS n_reads FROM queries)
 SELECT run, n_reads, n AS n_aligned, round(n / n_reads, 6) AS fraction FROM (SELECT 'aligner k=51' AS run, n FROM a UNION ALL SELECT 'replicated k=51', n FROM a UNION ALL SELECT 'fast k=31', n FROM f), t"""
 CAPS = (1, 2, 5, 20, 100)
 
 
 def cap_sensitivity(s, d):
-    """Aligned reads and candidate pairs as the cap on places per seed grows."""
-    q, i = T.reads(s, d), _index(s, d, key="string")
-    out = []
-    for cap in CAPS:
-        pairs = LK.collapse_candidates(LK.locate(q, i, max_hits=cap, cap_mode="drop"))
-        out.append(pairs.agg(F.count_distinct("query_id").alias("n_aligned"), F.count(F.lit(1)).alias("n_pairs"), F.sum("n_seed_hits").alias("n_hits")).select(F.lit(cap).alias("cap"), "*"))
-    return longs(_union(out))
+    """Aligned reads, candidate pairs, seed hits, and reads that still find their origin, as the cap on places per lookup grows: every cap from one pass.
+
+    A lookup keeps its first places in the order of targets, so a pair is there from the cap that its best rank needs.
+    """
+    q = T.reads(s, d)
+    hits = LK.locate(q, _index(s, d, key="string"))
+    rank = F.row_number().over(Window.partitionBy("query_id", "q_pos").orderBy("target_id", "t_pos"))
+    within = [F.sum((F.col("r") <= c).cast("long")).alias(f"n{c}") for c in CAPS]
+    pairs = hits.withColumn("r", rank).groupBy("query_id", "target_id").agg(*within).join(q.select("query_id", "origin"), "query_id")
+    by_cap = pairs.select("query_id", (F.col("target_id") == F.col("origin")).alias("own"), F.explode(F.array(*[F.struct(F.lit(c).alias("cap"), F.col(f"n{c}").alias("n")) for c in CAPS])).alias("c")).where("c.n > 0")
+    return longs(by_cap.groupBy(F.col("c.cap").alias("cap")).agg(F.count_distinct("query_id").alias("n_aligned"), F.count(F.lit(1)).alias("n_pairs"), F.sum("c.n").alias("n_hits"), F.sum(F.coalesce(F.col("own"), F.lit(False)).cast("long")).alias("n_origins")))
 
 
-CAP_SQL = f"WITH {DOCS}, {READS}, {index_sql(K)}, qs AS ({seeds_sql('queries', K, 'query_id', 'q_pos')}), h AS MATERIALIZED (SELECT query_id, target_id, n_occ, count(*) AS n FROM qs JOIN postings USING (seed) GROUP BY ALL) " + " UNION ALL ".join(
-    f"SELECT CAST({c} AS BIGINT) AS cap, count(DISTINCT query_id) AS n_aligned, count(DISTINCT (query_id, target_id)) AS n_pairs, CAST(sum(n) AS BIGINT) AS n_hits FROM h WHERE n_occ <= {c}" for c in CAPS
+CAP_SQL = f"WITH {DOCS}, {READS}, {hits_sql(K)}, r AS MATERIALIZED (SELECT query_id, target_id, row_number() OVER (PARTITION BY query_id, q_pos ORDER BY target_id, t_pos) AS r FROM hits) " + " UNION ALL ".join(
+    f"SELECT CAST({c} AS BIGINT) AS cap, count(DISTINCT query_id) AS n_aligned, count(*) AS n_pairs, CAST(sum(n) AS BIGINT) AS n_hits, count(*) FILTER (target_id = origin) AS n_origins FROM (SELECT query_id, target_id, count(*) AS n FROM r WHERE r <= {c} GROUP BY ALL) JOIN queries USING (query_id)" for c in CAPS
 )
 
 
 def truth_report(s, d):
-    """Reads by class: how many find their origin among candidates, how many have it as best hit."""
+    """Reads by class: how many find their origin among candidates, how many have it as best hit (recall, and precision among aligned ones)."""
     q = T.reads(s, d)
-    a = AL.align(q, T.documents(s, d), K)
+    a = AL.align(q, T.documents(s, d), K, kernel="ungapped", cigar=False)
     best = AL.best_hits(a).select("query_id", F.col("target_id").alias("best"))
     own = a.join(q.select("query_id", "origin"), "query_id").where("target_id = origin").select("query_id", F.lit(1).alias("found"))
     rows = q.join(own, "query_id", "left").join(best, "query_id", "left")
-    return longs(rows.groupBy("class").agg(F.count(F.lit(1)).alias("n_reads"), F.sum(F.coalesce("found", F.lit(0))).alias("n_found"), F.sum(F.when(F.col("best") == F.col("origin"), 1).otherwise(0)).alias("n_best"), F.count("best").alias("n_aligned")))
+    return longs(rows.groupBy("class").agg(F.count(F.lit(1)).alias("n_reads"), F.sum(F.coalesce("found", F.lit(0))).alias("n_found"), F.sum(F.when(F.col("best") == F.col("origin"), 1).otherwise(0)).alias("n_best"), F.count("best").alias("n_aligned")).withColumns({"recall": F.round(F.col("n_best") / F.col("n_reads"), 6), "precision": F.round(F.col("n_best") / F.greatest("n_aligned", F.lit(1)), 6)}))
 
 
 def _truth_sql():
     from .parts import SCORED
 
-    return f"WITH {DOCS}, {READS}, {hits_sql(K)}, {SCORED}, best AS (SELECT query_id, target_id AS best FROM scored QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, target_id) = 1), own AS (SELECT DISTINCT query_id FROM scored JOIN queries USING (query_id) WHERE target_id = origin) SELECT class, count(*) AS n_reads, count(o.query_id) AS n_found, CAST(sum(CASE WHEN best = origin THEN 1 ELSE 0 END) AS BIGINT) AS n_best, count(best) AS n_aligned FROM queries q LEFT JOIN own o ON o.query_id = q.query_id LEFT JOIN best b ON b.query_id = q.query_id GROUP BY class"
+    return f"WITH {DOCS}, {READS}, {hits_sql(K)}, {SCORED}, best AS (SELECT query_id, target_id AS best FROM scored QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, target_id) = 1), own AS (SELECT DISTINCT query_id FROM scored JOIN queries USING (query_id) WHERE target_id = origin) SELECT class, count(*) AS n_reads, count(o.query_id) AS n_found, CAST(sum(CASE WHEN best = origin THEN 1 ELSE 0 END) AS BIGINT) AS n_best, count(best) AS n_aligned, round(sum(CASE WHEN best = origin THEN 1 ELSE 0 END) / count(*), 6) AS recall, round(sum(CASE WHEN best = origin THEN 1 ELSE 0 END) / greatest(count(best), 1), 6) AS precision FROM queries q LEFT JOIN own o ON o.query_id = q.query_id LEFT JOIN best b ON b.query_id = q.query_id GROUP BY class"
 
 
 # --- closed formulas ---------------------------------------------------------------------------------------
@@ -308,19 +331,19 @@ def reuse_probability(s, d):
     return p.withColumn("probability", F.round(FO.reuse_probability(F.lit(50.0), F.col("cores").cast("double"), F.lit(float(PPN))), 6))
 
 
-#: Published (run, cores, seconds), the base first.
-PUBLISHED = [("human", 480, 4147.0), ("human", 15360, 185.0), ("construction, fine", 480, 1229.0), ("construction, fine", 7680, 98.4), ("construction, bulk", 480, 262.0), ("construction, bulk", 7680, 20.6)]
+#: Fixed values: (run, cores, seconds, whether the time is printed or follows from a printed ratio), the base first.
+PUBLISHED = [("human", 480, 4147.0, True), ("human", 15360, 185.0, True), ("construction, fine", 480, 1229.0, True), ("construction, bulk", 480, 262.0, True), ("construction, bulk", 7680, 20.6, False), ("whole run, aligner", 7680, 284.0, True), ("whole run, replicated A", 7680, 5805.0, True), ("whole run, replicated B", 7680, 11119.0, True)]
 
 
 def scaling_report(s, d):
-    """Speedup and parallel efficiency of the published times, against the least number of cores."""
-    rows = s.createDataFrame(PUBLISHED, "run string, cores long, seconds double")
+    """Speedup and parallel efficiency of the published times, against the least number of cores. The bench reports those of this engine."""
+    rows = s.createDataFrame(PUBLISHED, "run string, cores long, seconds double, printed boolean")
     base = rows.groupBy("run").agg(F.min("cores").alias("c0"), F.max("seconds").alias("t0"))
     x = rows.join(base, "run")
-    return x.select("run", "cores", "seconds", F.round(FO.speedup(F.col("t0"), F.col("seconds")), 6).alias("speedup"), F.round(FO.parallel_efficiency(F.col("t0"), F.col("seconds"), F.col("c0"), F.col("cores")), 6).alias("efficiency"))
+    return x.select("run", "cores", "seconds", "printed", F.round(FO.speedup(F.col("t0"), F.col("seconds")), 6).alias("speedup"), F.round(FO.parallel_efficiency(F.col("t0"), F.col("seconds"), F.col("c0"), F.col("cores")), 6).alias("efficiency"))
 
 
-SCALING = f"WITH r(run, cores, seconds) AS (VALUES {', '.join(f'({n!r}, CAST({c} AS BIGINT), CAST({t} AS DOUBLE))' for n, c, t in PUBLISHED)}), b AS (SELECT run, min(cores) AS c0, max(seconds) AS t0 FROM r GROUP BY run) SELECT run, cores, seconds, round(t0 / seconds, 6) AS speedup, round((t0 / seconds) / (cores / c0), 6) AS efficiency FROM r JOIN b USING (run)"
+SCALING = f"WITH r(run, cores, seconds, printed) AS (VALUES {', '.join(f'({n!r}, CAST({c} AS BIGINT), CAST({t} AS DOUBLE), {p})' for n, c, t, p in PUBLISHED)}), b AS (SELECT run, min(cores) AS c0, max(seconds) AS t0 FROM r GROUP BY run) SELECT run, cores, seconds, printed, round(t0 / seconds, 6) AS speedup, round((t0 / seconds) / (cores / c0), 6) AS efficiency FROM r JOIN b USING (run)"
 
 
 def index_memory_model(s, d):
@@ -350,6 +373,7 @@ def registry() -> list[tuple]:
         ("cache_seed_infinite", cache_seed_infinite, SEED_CACHE),
         ("cache_target_infinite", cache_target_infinite, TARGET_CACHE),
         ("cache_seed_direct_mapped", cache_seed_direct_mapped, DIRECT),
+        ("cache_target_direct_mapped", cache_target_direct_mapped, DIRECT_TARGETS),
         ("comm_report", comm_report, COMM),
         ("cache_hit_report", cache_hit_report, HIT_REPORT),
         ("permuted_chunks", _chunks(_permuted), _chunks_sql(PERMUTED_ORDER)),

@@ -15,7 +15,7 @@ from ..sources import sequences as SQ
 from ..sources import tables as T
 from ..streaming import streams as ST
 from .alignment import FAST, _index
-from .parts import BENCH, DNA, DOCS, EVENTS, K, LINES, PAGE_TEXT, READS, SCORED, TALK, hash8, hash8_sql, hits_sql, index_sql, longs, seeds_of, seeds_sql
+from .parts import BENCH, DNA, DOCS, EVENTS, K, LINES, PAGE_TEXT, READS, SCORED, TALK, WHOLE, hash8, hash8_sql, hits_sql, index_sql, longs, seeds_of, seeds_sql
 
 
 def scan_documents(s, d):
@@ -23,7 +23,10 @@ def scan_documents(s, d):
 
 
 def scan_reads(s, d):
-    r = T.reads(s, d)
+    """Reads converted once to the columnar container and scanned from it, two columns of six, by as many tasks as it has splits."""
+    path = scratch(s, "reads")
+    SQ.write_container(T.reads(s, d), path)
+    r = SQ.read_sequences(s, path, "parquet").select("query_id", "class", "lib", "seq")
     return longs(r.groupBy("class", "lib").agg(F.count(F.lit(1)).alias("n_reads"), F.sum(F.length("seq")).alias("n_symbols"), F.sum(hash8(F.concat("query_id", "seq"))).alias("digest")))
 
 
@@ -56,22 +59,40 @@ def dna_revcomp(s, d):
 
 
 def fastq_roundtrip(s, d):
-    """Reads written as text records, converted to Parquet and read again. A text record holds no line end."""
+    """Reads written as text records, read back by byte ranges, converted to Parquet and read again."""
     path = scratch(s, "fastq")
-    SQ.write_fastq(T.reads(s, d).where(~F.col("seq").rlike("[\\r\\n]")), f"{path}/text")
+    SQ.write_fastq(T.reads(s, d), f"{path}/text")
     SQ.convert_fastq(s, f"{path}/text", f"{path}/parquet")
     r = SQ.read_sequences(s, f"{path}/parquet", "parquet")
     return longs(r.select("query_id", F.md5("seq").alias("seq_md5"), F.length("qual").alias("n_qual")))
 
 
+def container_report(s, d):
+    """Bytes of the reads as text records and as columnar container."""
+    path = scratch(s, "fastq")
+    SQ.write_fastq(T.reads(s, d), f"{path}/text")
+    SQ.convert_fastq(s, f"{path}/text", f"{path}/parquet")
+    size = lambda kind: s.read.format("binaryFile").option("pathGlobFilter", "part-*").load(f"{path}/{kind}").agg(F.sum("length").alias(f"{kind}_bytes"))
+    both = size("text").crossJoin(size("parquet"))  # one row each
+    return both.withColumn("saved", F.round(1 - F.col("parquet_bytes") / F.col("text_bytes"), 6))
+
+
+def filter_seeds(s, d):
+    """Seeds of low complexity: three different symbols at most."""
+    x = seeds_of(T.documents(s, d), 19)
+    few = F.size(F.array_distinct(F.split("seed", ""))) <= 3
+    return longs(x.where(few).groupBy("target_id").agg(F.count(F.lit(1)).alias("n_seeds")))
+
+
 def filter_reads(s, d):
     """Reads of 100 symbols or more without an unknown symbol."""
     return T.reads(s, d).where((F.length("seq") >= 100) & ~F.contains("seq", F.lit("#"))).groupBy("class").agg(F.count(F.lit(1)).alias("n_reads"))
 
 
 def _read_alignments(s, d):
+    """Reads, and their alignments without gaps, which SQL can score: the operators below work alike on any."""
     q = T.reads(s, d)
-    return q, AL.align(q, T.documents(s, d), K)
+    return q, AL.align(q, T.documents(s, d), K, kernel="ungapped", cigar=False)
 
 
 def filter_alignments(s, d):
@@ -108,7 +129,7 @@ def agreement_report(s, d):
     """Full outer join of the aligner's and the fast baseline's best targets."""
     q, a = _read_alignments(s, d)
     x = AL.best_hits(a).select("query_id", F.col("target_id").alias("t1"))
-    y = AL.baseline_replicated(q, T.documents(s, d), 31, "fast").select("query_id", F.col("target_id").alias("t2"))
+    y = AL.baseline_replicated(q, T.documents(s, d), 31, "fast", kernel="ungapped", cigar=False).select("query_id", F.col("target_id").alias("t2"))
     both = x.join(y, "query_id", "full")
     kind = F.when(F.col("t1").isNull(), "fast only").when(F.col("t2").isNull(), "aligner only").when(F.col("t1") == F.col("t2"), "same").otherwise("different")
     return both.groupBy(kind.alias("kind")).agg(F.count(F.lit(1)).alias("n_reads"))
@@ -178,6 +199,12 @@ def occurrence_histogram(s, d):
     return longs(IX.seed_stats(_index(s, d).postings).groupBy("n_occ").agg(F.count(F.lit(1)).alias("n_seeds")))
 
 
+def occurrence_percentiles(s, d):
+    """Exact percentiles of the places of a seed."""
+    n = IX.seed_stats(_index(s, d).postings)
+    return n.agg(*[F.round(F.percentile("n_occ", q), 6).alias(f"p{round(100 * q)}") for q in (0.5, 0.9, 0.99, 1.0)])
+
+
 def distinct_seeds(s, d):
     return seeds_of(T.documents(s, d)).agg(F.count_distinct("seed").alias("n_distinct"), F.count(F.lit(1)).alias("n_seeds"))
 
@@ -216,7 +243,7 @@ def sample_reads(s, d):
 
 def _aligned_docs(s, d):
     """Benchmark alignments beside the language, source and labels of their targets."""
-    a = AL.align(T.benchmark_queries(s, d), T.documents(s, d), K)
+    a = AL.align(T.benchmark_queries(s, d), T.documents(s, d), K, reduce=True, cigar=False)
     docs = T.load(s, d, "documents", "doc_id", "lang", "source")
     return a.join(docs, F.col("target_id") == F.col("doc_id"))
 
@@ -244,7 +271,7 @@ def contamination_report(s, d):
     """Documents that contain benchmark items, by label."""
     q = T.benchmark_queries(s, d).select("query_id", F.lower("seq").alias("seq"))
     t = T.documents(s, d).select("target_id", F.lower("seq").alias("seq"))
-    a = AL.align(q, t, K)
+    a = AL.align(q, t, K, reduce=True, cigar=False)
     labels = T.load(s, d, "labels", "doc_id", "quality", "toxic")
     j = a.join(labels, F.col("target_id") == F.col("doc_id"), "left")
     return longs(j.groupBy("quality", "toxic").agg(F.count(F.lit(1)).alias("n_pairs"), F.count_distinct("query_id").alias("n_items"), F.count_distinct("target_id").alias("n_docs")))
@@ -309,7 +336,7 @@ def seed_map(s, d):
 
 def best_alignment_agg(s, d):
     """Best target of each item by a grouped Arrow aggregate."""
-    a = AL.align(T.benchmark_queries(s, d), T.documents(s, d), K).select("query_id", F.col("score").cast("long").alias("score"), "target_id")
+    a = AL.align(T.benchmark_queries(s, d), T.documents(s, d), K, reduce=True, cigar=False).select("query_id", F.col("score").cast("long").alias("score"), "target_id")
     return a.groupBy("query_id").agg(U.best_target("score", "target_id").alias("target_id"))
 
 
@@ -320,14 +347,30 @@ def seed_udtf(s, d):
 
 
 def cigar_rows(s, d):
-    """Runs of the cigars of benchmark items in the window beside their first diagonal."""
+    """Runs of the cigars of conversation turns."""
+    s.udtf.register("cigar_runs", U.CigarRows)
+    AL.align(T.conversation_queries(s, d), T.documents(s, d), 19).createOrReplaceTempView("cigar_pairs")
+    return longs(s.sql("SELECT query_id, target_id, step, n, op FROM cigar_pairs, LATERAL cigar_runs(cigar)"))
+
+
+def udf_scores(s, d):
+    """The scalar Arrow function over candidate pairs."""
     from ..operators.extend import attach_text
 
-    q, i = T.benchmark_queries(s, d), _index(s, d)
-    pairs = attach_text(LK.collapse_candidates(LK.locate(q, i)), q, i.targets, pad=lambda n: F.lit(20))
-    s.udtf.register("cigar_runs", U.CigarRows)
-    pairs.select("query_id", "target_id", "q_seq", "t_seq").createOrReplaceTempView("cigar_pairs")
-    return longs(s.sql("SELECT query_id, target_id, step, n, op FROM cigar_pairs, LATERAL cigar_runs(q_seq, t_seq)"))
+    q = T.benchmark_queries(s, d)
+    i = _index(s, d, uniqueness="seed", queries=q)
+    pairs = attach_text(LK.collapse_candidates(LK.locate(q, i)).select("query_id", "target_id"), q, i.targets)
+    return longs(pairs.select("query_id", "target_id", U.sw_score("q_seq", "t_seq").alias("score")))
+
+
+def sql_functions(s, d):
+    """The SQL functions of the alphabet, in SQL text."""
+    A.register_sql(s)
+    T.load(s, d, "documents", "doc_id", "text").createOrReplaceTempView("function_documents")
+    return s.sql("SELECT doc_id, seed_djb2(substr(dna(text), 1, 16)) AS hash, seed_pack(substr(dna(text), 1, 16)) AS code, md5(dna(text)) AS dna_md5 FROM function_documents WHERE length(dna(text)) >= 16")
+
+
+FUNCTIONS = f"WITH v AS (SELECT doc_id, {DNA.format('text')} AS v FROM documents WHERE text <> ''), p AS (SELECT doc_id, v, substr(v, 1, 16) AS x, translate(substr(v, 1, 16), 'ACGT', '0123') AS t FROM v WHERE length(v) >= 16) SELECT doc_id, CAST({A.djb2_sql('x', 16)} AS BIGINT) AS hash, CAST({' + '.join(f'CAST(substr(t, {i + 1}, 1) AS BIGINT) * {4 ** (15 - i)}' for i in range(16))} AS BIGINT) AS code, md5(v) AS dna_md5 FROM p"
 
 
 # --- streams -------------------------------------------------------------------------------------------------
@@ -378,7 +421,9 @@ def registry() -> list[tuple]:
         ("dna_pack", dna_pack, None),
         ("dna_pack_roundtrip", dna_pack_roundtrip, f"SELECT doc_id AS target_id, md5({DNA.format('text')}) AS seq_md5 FROM documents WHERE text <> ''"),
         ("dna_revcomp", dna_revcomp, f"SELECT doc_id AS target_id, md5(reverse(translate({DNA.format('text')}, 'ACGT', 'TGCA'))) AS seq_md5 FROM documents WHERE text <> ''"),
-        ("fastq_roundtrip", fastq_roundtrip, f"WITH {READS} SELECT query_id, md5(replace(seq, '#', 'N')) AS seq_md5, length(seq) AS n_qual FROM queries WHERE NOT regexp_matches(seq, '[\\r\\n]')"),
+        ("fastq_roundtrip", fastq_roundtrip, f"WITH {READS} SELECT query_id, md5(seq) AS seq_md5, length(seq) AS n_qual FROM queries"),
+        ("container_report", container_report, None),
+        ("filter_seeds", filter_seeds, f"WITH {DOCS}, s AS ({seeds_sql('docs', 19)}) SELECT target_id, count(*) AS n_seeds FROM s WHERE len(list_distinct(string_split(seed, ''))) <= 3 GROUP BY target_id"),
         ("filter_reads", filter_reads, f"WITH {READS} SELECT class, count(*) AS n_reads FROM queries WHERE length(seq) >= 100 AND NOT contains(seq, '#') GROUP BY class"),
         ("filter_alignments", filter_alignments, f"{read_align} SELECT target_id, count(*) AS n FROM scored WHERE score >= 150 GROUP BY target_id"),
         ("aligned_reads", aligned_reads, f"WITH {DOCS}, {READS}, {hits_sql(K)} SELECT class, count(*) AS n_reads FROM queries SEMI JOIN hits USING (query_id) GROUP BY class"),
@@ -392,6 +437,7 @@ def registry() -> list[tuple]:
         ("depth_profile", depth_profile, f"{_places_sql()}, e AS (SELECT target_id, lo AS pos, 1 AS d FROM places UNION ALL SELECT target_id, hi, -1 FROM places), g AS (SELECT target_id, pos, sum(d) AS d FROM e GROUP BY ALL) SELECT target_id, pos, CAST(sum(d) OVER (PARTITION BY target_id ORDER BY pos) AS BIGINT) AS depth FROM g"),
         ("asof_events", asof_events, ASOF),
         ("occurrence_histogram", occurrence_histogram, f"WITH {DOCS}, {index_sql(K)}, g AS (SELECT seed, count(*) AS n_occ FROM seeds GROUP BY seed) SELECT n_occ, count(*) AS n_seeds FROM g GROUP BY n_occ"),
+        ("occurrence_percentiles", occurrence_percentiles, f"WITH {DOCS}, {index_sql(K)}, g AS (SELECT seed, count(*) AS n_occ FROM seeds GROUP BY seed) SELECT {', '.join(f'round(quantile_cont(n_occ, {q}), 6) AS p{round(100 * q)}' for q in (0.5, 0.9, 0.99, 1.0))} FROM g"),
         ("distinct_seeds", distinct_seeds, f"WITH {DOCS}, s AS ({seeds_sql('docs', K)}) SELECT count(DISTINCT seed) AS n_distinct, count(*) AS n_seeds FROM s"),
         ("approx_distinct_seeds", approx_distinct_seeds, None),
         ("top_seeds", top_seeds, f"WITH {DOCS}, s AS ({seeds_sql('docs', K)}), g AS (SELECT seed, count(*) AS n_occ FROM s GROUP BY seed) SELECT md5(seed) AS seed_md5, n_occ FROM g ORDER BY n_occ DESC, md5(seed) LIMIT 10"),
@@ -416,6 +462,8 @@ def registry() -> list[tuple]:
         ("best_alignment_agg", best_alignment_agg, f"WITH {DOCS}, {BENCH}, {hits_sql(K)}, {SCORED}, {BEST} SELECT query_id, target_id FROM best"),
         ("seed_udtf", seed_udtf, f"WITH {BENCH}, s AS ({seeds_sql('queries', K, 'query_id')}) SELECT query_id, count(*) AS n_seeds, CAST(sum({hash8_sql('seed')}) AS BIGINT) AS digest FROM s GROUP BY query_id"),
         ("cigar_rows", cigar_rows, None),
+        ("udf_scores", udf_scores, f"WITH {DOCS}, {BENCH}, {hits_sql(K)}, {WHOLE} SELECT query_id, target_id, score FROM found"),
+        ("sql_functions", sql_functions, FUNCTIONS),
         ("stream_candidates", stream_candidates, f"WITH {DOCS}, {BENCH}, {hits_sql(K)} SELECT query_id, count(*) AS n_hits, count(DISTINCT target_id) AS n_targets FROM hits GROUP BY query_id"),
         ("stream_dedup", stream_dedup, "SELECT DISTINCT event_id, user_id, event_type FROM events"),
         ("stream_tumbling", stream_tumbling, f"WITH {MARK} SELECT {STAMP.format('day')} AS day, event_type, n FROM (SELECT date_trunc('day', ts) AS day, event_type, count(*) AS n FROM events GROUP BY ALL), wm WHERE day + INTERVAL 1 DAY <= w"),

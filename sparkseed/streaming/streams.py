@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -36,9 +36,25 @@ def run_available(stream: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(stream.schema).parquet(f"{path}/out")
 
 
+def run_counted(stream: DataFrame, label: str) -> tuple[DataFrame, int]:
+    """As run_available, and the rows that came too late for the watermark: counted, and in no result."""
+    spark = stream.sparkSession
+    path = scratch(spark, label)
+    q = stream.writeStream.format("parquet").outputMode("append").option("path", f"{path}/out").option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    late = sum(int(o["numRowsDroppedByWatermark"]) for p in q.recentProgress for o in p["stateOperators"])
+    return spark.read.schema(stream.schema).parquet(f"{path}/out"), late
+
+
+def run_batches(stream: DataFrame, label: str, step: Callable[[DataFrame, int], None]) -> None:
+    """All available input, one call of ``step`` per micro-batch: for joins and windows that only a batch can have."""
+    path = scratch(stream.sparkSession, label)
+    stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start().awaitTermination()
+
+
 def candidates(queries: DataFrame, index: SeedIndex) -> DataFrame:
     """Stream-static lookup: generators and equi-joins only, so it runs in append mode."""
-    return locate(queries, index, strategy="broadcast" if index.key == "string" else "auto", verified=False)
+    return locate(queries, index, verified=False)
 
 
 def tumbling(events: DataFrame) -> DataFrame:

@@ -14,6 +14,6 @@ def test_twins_are_queries():
 
 
 @pytest.mark.skipif(not os.path.isdir(SMALL), reason="needs the given tables")
-@pytest.mark.parametrize("name", ["align_benchmark", "fragments", "scaling_report", "stream_candidates", "cigar_rows", "aligned_rollup"])
+@pytest.mark.parametrize("name", ["align_benchmark", "fragments", "scaling_report", "stream_candidates", "stream_dedup", "stream_tumbling", "stream_sliding", "stream_session", "aligned_rollup", "sql_functions", "fastq_roundtrip"])
 def test_runs(spark, name):
     assert len(E.queries()[name](spark, SMALL).collect()) > 0
