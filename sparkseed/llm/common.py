@@ -65,11 +65,14 @@ class Shield:
     def has(self, name: str) -> bool:
         return name in self.names
 
-    def back(self, results: dict[str, Column] | None = None) -> list[Column]:
-        """The original columns, those named in ``results`` replaced where they stand, the other results behind them."""
+    def back(self, df: DataFrame, results: dict[str, Column] | None = None) -> DataFrame:
+        """The original columns of ``df``, those named in ``results`` replaced where they stand, the other results behind them."""
         results = results or {}
-        own = [(results[n] if n in results else F.col(f"_in{i}")).alias(n) for i, n in enumerate(self.names) if n not in results or n not in self.names[:i]]
-        return own + [c.alias(n) for n, c in results.items() if n not in self.names]
+        # In two steps: beside new names, an expression could take one of them for the column it means.
+        place = {n: f"_out{i}" for i, n in enumerate(results)}
+        df = df.select(*[c for c in df.columns if c.startswith("_in")], *[c.alias(place[n]) for n, c in results.items()])
+        own = [F.col(place.get(n, f"_in{i}")).alias(n) for i, n in enumerate(self.names) if n not in results or n not in self.names[:i]]
+        return df.select(*own, *[F.col(place[n]).alias(n) for n in results if n not in self.names])
 
 
 def fingerprint(*cols: Column) -> list[Column]:

@@ -303,7 +303,7 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Data
     named = labelled.groupBy(F.col("_label").alias("_l")).agg(F.min("_first").alias("class_id"), F.sum("_rows").alias("class_size"))
     table = labelled.join(named, F.col("_label") == F.col("_l")).select(F.col("_node").alias("_n"), "class_id", "class_size")
     out = held.df.withColumn("_node", node_of(F.col(text))).join(table, F.col("_node") == F.col("_n"), "left")
-    return out.select(*held.back({"class_id": F.col("class_id"), "class_size": F.col("class_size").cast("long")}))
+    return held.back(out, {"class_id": F.col("class_id"), "class_size": F.col("class_size").cast("long")})
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -313,7 +313,7 @@ def keep_first(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> D
     slim = classes(held.df.select(ident.alias("_d"), text.alias("_text")), "_d", "_text")
     first = slim.where(F.col("_d").eqNullSafe(F.col("class_id"))).select("_d", node_of(F.col("_text")).alias("_n")).distinct()
     out = held.df.withColumn("_node", node_of(text))
-    return out.join(first, (F.col("_node") == F.col("_n")) & ident.eqNullSafe(F.col("_d")), "left_semi").select(*held.back())
+    return held.back(out.join(first, (F.col("_node") == F.col("_n")) & ident.eqNullSafe(F.col("_d")), "left_semi"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:

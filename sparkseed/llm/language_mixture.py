@@ -134,7 +134,7 @@ def identify(docs: DataFrame, model: MixtureModel, text: str = "text", block: in
 
     held = Shield(bounded_batches(docs))
     out = held.df.withColumn("_guess", guess(F.col(held.of(text))))
-    return out.select(*held.back({c: F.col(f"_guess.{c}") for c in ("lang_pred", "score", "mixture")}))
+    return held.back(out, {c: F.col(f"_guess.{c}") for c in ("lang_pred", "score", "mixture")})
 
 
 def query(spark, sf_dir: str) -> DataFrame:

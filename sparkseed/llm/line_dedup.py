@@ -123,7 +123,7 @@ def dedup(docs: DataFrame, counts: bool = False) -> DataFrame:
         new["n_chars"] = F.when(dropped > 0, F.length(left).cast("long")).otherwise(F.col(held.of("n_chars")))
     if counts:
         new |= {"n_lines": F.coalesce(F.size("_parts") - F.size("_blank"), F.lit(0)).cast("long"), "n_dropped": F.coalesce(dropped, F.lit(0)).cast("long")}
-    return out.select(*held.back(new))
+    return held.back(out, new)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -123,7 +123,7 @@ def judge(docs: DataFrame, limits: LineLimits = LineLimits(), stats: bool = True
     rest = F.col("n_words") - F.coalesce(F.col("removed"), F.lit(0))
     kept = F.when(F.col("base_failed"), False).otherwise(rest >= limits.keep_share * F.col("n_words"))
     found = {s: F.col(s) for s in STATS} if stats else {}
-    return out.select(*held.back(found | {"removed_words": F.coalesce(F.col("removed"), F.lit(0)).cast("long"), "lost": F.col("lost"), "kept": kept}))
+    return held.back(out, found | {"removed_words": F.coalesce(F.col("removed"), F.lit(0)).cast("long"), "lost": F.col("lost"), "kept": kept})
 
 
 def clean(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
@@ -136,7 +136,7 @@ def clean(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
     new = {"doc_id": F.col("doc_id"), "text": text, "source": F.col("source")}
     if held.has("n_chars"):
         new["n_chars"] = F.when(gone, F.length(text).cast("long")).otherwise(F.col(held.of("n_chars")))
-    return good.select(*held.back(new))
+    return held.back(good, new)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

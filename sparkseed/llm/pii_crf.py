@@ -354,7 +354,7 @@ def find(docs: DataFrame, field: ShapeField, text: str = "text", mask: bool = Fa
 
     held = Shield(bounded_batches(docs))
     out = held.df.withColumn("_pii", spans(F.col(held.of(text))))
-    return out.select(*held.back({c: F.col(f"_pii.{c}") for c in ("pii", *(["masked_text"] if mask else []))}))
+    return held.back(out, {c: F.col(f"_pii.{c}") for c in ("pii", *(["masked_text"] if mask else []))})
 
 
 def mask_documents(docs: DataFrame, field: ShapeField) -> DataFrame:
@@ -366,7 +366,7 @@ def mask_documents(docs: DataFrame, field: ShapeField) -> DataFrame:
     new = {"text": F.coalesce("masked_text", own)}
     if held.has("n_chars"):
         new["n_chars"] = F.when(hit, F.length("masked_text").cast("long")).otherwise(F.col(held.of("n_chars")))
-    return out.select(*held.back(new))
+    return held.back(out, new)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
