@@ -20,6 +20,7 @@ empty result; a very long text is cut into contexts; columns other than the id a
 from __future__ import annotations
 
 import hashlib
+import tempfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,8 +38,10 @@ LENGTH = 400
 PASSAGE = 256
 #: Bytes of a gram: a power of two.
 GRAM = 64
-#: Bytes sorted at once, unless one gram has more.
+#: Bytes sorted at once; a gram that alone has more is sorted alone.
 SHARD_BYTES = 6 << 20
+#: Bytes of different contexts of one gram beyond which they are no shard: their strings are compared by hash, file by file.
+HOT_BYTES = 48 << 20
 #: Contexts a task remembers to have sent.
 SENT = 1 << 19
 
@@ -128,6 +131,92 @@ def repeats(contexts: list[bytes], starts: list[int], weights: list[int], memory
     return out
 
 
+class HotGram:
+    """Repeats in the contexts of one gram that are too many to be sorted at once: every start is a 128-bit hash of its string, dealt over files.
+
+    Contexts are taken as they come and not kept. Equal strings have equal hashes and meet in one file; each file is sorted alone, so
+    memory is a ``FILES``-th of the starts. Strings that a hash confuses would need a collision of 128 bits.
+    """
+
+    FILES = 64
+    START = np.dtype([("a", np.uint64), ("b", np.uint64), ("k", np.int64), ("p", np.int32), ("w", np.int32)])
+    HIT = np.dtype([("k", np.int64), ("p", np.int32)])
+
+    def __init__(self, gram: int):
+        self.gram, self.count = gram, 0
+        self.names = tempfile.TemporaryFile()
+        self.starts = {n: [tempfile.TemporaryFile() for _ in range(self.FILES)] for n in (PASSAGE, LENGTH)}
+        self.held: list[tuple] = []
+        self.size = 0
+
+    def add(self, c: bytes, n: int, context: bytes, weight: int) -> None:
+        self.names.write(c)
+        self.held.append((n, context, weight))
+        self.size += len(context)
+        if self.size > 1 << 20:
+            self._deal()
+
+    def _deal(self) -> None:
+        sizes = np.array([len(x) for _, x, _ in self.held], np.int64)
+        data = np.frombuffer(b"".join(x for _, x, _ in self.held), np.uint8)
+        own = np.repeat(np.arange(len(sizes)), sizes)
+        place = np.arange(len(data)) - (np.cumsum(sizes) - sizes)[own]
+        may = np.array([n for n, _, _ in self.held])[own] > place
+        weight = np.array([w for _, _, w in self.held], np.int32)
+        shift = lambda h, k: np.concatenate((h[k:], np.zeros(min(k, len(h)), np.uint64)))[: len(h)]
+        pair = []
+        for salt in (1, 0x5851F42D4C957F2D):
+            h, have = (data.astype(np.uint64) + np.uint64(1)) * np.uint64(salt), 1
+            while have * 2 <= PASSAGE:
+                h, have = _mix(h, shift(h, have)), have * 2
+            short = _mix(h, shift(h, PASSAGE - have)) if have < PASSAGE else h
+            pair.append((short, _mix(short, shift(short, LENGTH - PASSAGE))))
+        for which, n in enumerate((PASSAGE, LENGTH)):
+            ok = np.flatnonzero(may & (place + n <= sizes[own]))
+            rows = np.zeros(len(ok), self.START)
+            rows["a"], rows["b"], rows["k"], rows["p"], rows["w"] = pair[0][which][ok], pair[1][which][ok], own[ok] + self.count, place[ok], weight[own[ok]]
+            file = (rows["a"] >> np.uint64(58)).astype(np.int64)
+            for f in np.unique(file).tolist():
+                self.starts[n][f].write(rows[file == f].tobytes())
+        self.count += len(self.held)
+        self.held, self.size = [], 0
+
+    def found(self) -> Iterator[tuple[bytes, list[tuple[int, int, int]]]]:
+        """(c, (begin, end, bytes of the strings) of its repeated ranges) of every context with a repeat."""
+        self._deal()
+        step = -(-self.count // self.FILES)
+        hits = {n: [tempfile.TemporaryFile() for _ in range(self.FILES)] for n in (PASSAGE, LENGTH)}
+        load = lambda f, kind: (f.seek(0), np.frombuffer(f.read(), kind))[1]
+        for n, files in self.starts.items():
+            for f in files:
+                rows = load(f, self.START)
+                f.close()
+                if not len(rows):
+                    continue
+                rows = rows[np.lexsort((rows["b"], rows["a"]))]
+                new = np.concatenate(([True], (rows["a"][1:] != rows["a"][:-1]) | (rows["b"][1:] != rows["b"][:-1])))
+                hit = np.add.reduceat(rows["w"], np.flatnonzero(new))[np.cumsum(new) - 1] >= 2
+                out = np.zeros(int(hit.sum()), self.HIT)
+                out["k"], out["p"] = rows["k"][hit], rows["p"][hit]
+                for g in np.unique(out["k"] // step).tolist():
+                    hits[n][g].write(out[out["k"] // step == g].tobytes())
+        for g in range(self.FILES):
+            ranges: dict[int, list[tuple[int, int, int]]] = {}
+            for n in (PASSAGE, LENGTH):
+                rows = load(hits[n][g], self.HIT)
+                hits[n][g].close()
+                if not len(rows):
+                    continue
+                rows = rows[np.lexsort((rows["p"], rows["k"]))]
+                cut = np.flatnonzero((rows["k"][1:] != rows["k"][:-1]) | (rows["p"][1:] > rows["p"][:-1] + n)) + 1
+                for lo, hi in zip([0, *cut.tolist()], [*cut.tolist(), len(rows)]):
+                    ranges.setdefault(int(rows["k"][lo]), []).append((int(rows["p"][lo]), int(rows["p"][hi - 1]) + n, n))
+            for k in sorted(ranges):
+                self.names.seek(16 * k)
+                yield self.names.read(16), ranges[k]
+        self.names.close()
+
+
 def _raw(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of a string column without nulls."""
     buffers = column.buffers()
@@ -188,28 +277,57 @@ def _contexts(texts: DataFrame) -> DataFrame:
     return texts.mapInArrow(cut, "node binary, a int, gram long, c binary, n int, context binary")
 
 
-def _sorted_shards(contexts: DataFrame, shard_bytes: int, memory: int) -> DataFrame:
+def _sorted_shards(contexts: DataFrame, shard_bytes: int, memory: int, hot_bytes: int) -> DataFrame:
     """(gram, c, ranges): ranges of repeated bytes within each context; ``contexts``: gram, c, n, context, weight, dealt by gram."""
 
     def sort(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
-        size = 0
+        size = own = 0
+        hot: HotGram | None = None
 
-        def flush():
-            found = repeats([r[3] for r in held], [r[2] for r in held], [r[4] for r in held], memory)
-            kept = [(r[0], r[1], [{"lo": a, "hi": b, "of": n} for a, b, n in f]) for r, f in zip(held, found) if f]
+        def told(kept):
+            kept = [(g, c, [{"lo": a, "hi": b, "of": n} for a, b, n in f]) for g, c, f in kept if f]
             if kept:
                 yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*kept), (pa.int64(), pa.binary(), pa.list_(pa.struct([("lo", pa.int32()), ("hi", pa.int32()), ("of", pa.int32())]))))], names=["gram", "c", "ranges"])
 
+        def flush(rows):
+            if rows:
+                yield from told((r[0], r[1], f) for r, f in zip(rows, repeats([r[3] for r in rows], [r[2] for r in rows], [r[4] for r in rows], memory)))
+
+        def cooled(hot):
+            some = []
+            for c, f in hot.found():
+                some.append((hot.gram, c, f))
+                if len(some) == 10_000:
+                    yield from told(some)
+                    some = []
+            yield from told(some)
+
         for batch in batches:
             for row in zip(*(batch.column(k).to_pylist() for k in ("gram", "c", "n", "context", "weight"))):
-                if size >= shard_bytes and row[0] != held[-1][0]:
-                    yield from flush()
-                    held, size = [], 0
+                if hot is not None and row[0] == hot.gram:
+                    hot.add(*row[1:])
+                    continue
+                if hot is not None:
+                    yield from cooled(hot)
+                    hot = None
+                if held and row[0] != held[-1][0]:
+                    own = 0
+                    if size >= shard_bytes:
+                        yield from flush(held)
+                        held, size = [], 0
                 held.append(row)
-                size += len(row[3])
-        if held:
-            yield from flush()
+                size, own = size + len(row[3]), own + len(row[3])
+                if own > hot_bytes:  # this gram alone is more than a shard may hold
+                    hot = HotGram(row[0])
+                    for r in held:
+                        if r[0] == row[0]:
+                            hot.add(*r[1:])
+                    yield from flush([r for r in held if r[0] != row[0]])
+                    held, size, own = [], 0, 0
+        if hot is not None:
+            yield from cooled(hot)
+        yield from flush(held)
         give_back()
 
     return contexts.sortWithinPartitions("gram").mapInArrow(sort, "gram long, c binary, ranges array<struct<lo: int, hi: int, of: int>>")
@@ -248,7 +366,7 @@ def _cleaned(rows: DataFrame, extra: str) -> DataFrame:
     return rows.withColumn("_r", strip("text", "copies", "found")).select(extra, "_r.*")
 
 
-def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_bytes: int = SHARD_BYTES, memory: int = 256 << 20) -> DataFrame:
+def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_bytes: int = SHARD_BYTES, memory: int = 256 << 20, hot_bytes: int = HOT_BYTES) -> DataFrame:
     """One row per document: ``id_col``, n_bytes, n_removed, n_spans, n_passage_bytes, n_passages, kept (the remaining bytes)."""
     base = bounded_batches(docs).select(F.col(id_col).alias("id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")))).alias("node"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     segs = stored(_segments_of(base.select("node", "text")), "segments")
@@ -263,7 +381,7 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shard_byt
     place = F.xxhash64("node", "a")
     # Dealt by gram before contexts meet: one exchange serves both.
     distinct = cut.select("gram", "c", "n", "context", "node", "a").repartition("gram").groupBy("gram", "c").agg(F.first("context", ignorenulls=True).alias("context"), F.first("n").alias("n"), F.when(F.min(place) == F.max(place), 1).otherwise(2).alias("weight"))
-    ranges = _sorted_shards(distinct.select("gram", "c", "n", "context", "weight"), shard_bytes, memory).select(F.col("gram").alias("r_gram"), F.col("c").alias("r_c"), "ranges")
+    ranges = _sorted_shards(distinct.select("gram", "c", "n", "context", "weight"), shard_bytes, memory, hot_bytes).select(F.col("gram").alias("r_gram"), F.col("c").alias("r_c"), "ranges")
     back = cut.select("node", "a", "gram", "c").join(ranges, (F.col("gram") == F.col("r_gram")) & (F.col("c") == F.col("r_c")))
     shifted = F.transform("ranges", lambda r: F.struct((r["lo"] + F.col("a")).alias("lo"), (r["hi"] + F.col("a")).alias("hi"), r["of"].alias("of")))
     found = back.groupBy(F.col("node").alias("f_node")).agg(F.flatten(F.collect_list(shifted)).alias("found"))

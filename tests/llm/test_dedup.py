@@ -175,6 +175,9 @@ def test_repeated_bytes(spark):
     passages = {r["doc_id"]: (r["n_passage_bytes"], r["n_passages"]) for r in suffix_dedup.dedup(df).collect()}
     assert passages == {k: v[1:3] for k, v in brute_repeats(docs, suffix_dedup.PASSAGE).items()}
     assert q(shard_bytes=2000, memory=4096) == brute_repeats(docs)  # many shards, queues on disk
+    everything = suffix_dedup.dedup(df, hot_bytes=600)  # most grams are hot
+    assert {r["doc_id"]: tuple(r)[1:] for r in everything.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256)).collect()} == brute_repeats(docs)
+    assert {r["doc_id"]: (r["n_passage_bytes"], r["n_passages"]) for r in everything.collect()} == passages
     assert suffix_dedup.dedup(df.limit(0)).count() == 0
 
 
