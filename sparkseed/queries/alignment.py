@@ -164,6 +164,7 @@ def _dna_benchmark(s, d):
 
 
 DNA_SETS = f"docs AS (SELECT doc_id AS target_id, {DNA.format('text')} AS seq FROM documents WHERE text <> ''), queries AS (SELECT CAST(item_id AS VARCHAR) AS query_id, {DNA.format('text')} AS seq FROM benchmark WHERE text <> '')"
+BOTH_STRANDS = DNA_SETS.replace("queries AS", "given AS") + ", queries AS (SELECT query_id, seq FROM given UNION ALL SELECT query_id || '-', reverse(translate(seq, 'ACGT', 'TGCA')) FROM given)"
 PAGE_SETS = f"docs0 AS (SELECT doc_id AS target_id, text AS seq FROM documents WHERE text <> ''), docs AS (SELECT * FROM docs0 UNION ALL SELECT page_id + 1000000000, {PAGE_TEXT} FROM pages WHERE {PAGE_TEXT} <> ''), {LIBREADS.replace('FROM docs WHERE', 'FROM docs0 WHERE')}"
 
 
@@ -337,7 +338,8 @@ def _registry() -> list[tuple]:
         ("align_benchmark", _align(T.benchmark_queries, reduce=True), align_sql(f"{DOCS}, {BENCH}", K, runs_sql(K))),
         ("align_small_k19", align_small_k19, SMALL),
         ("align_conversations", _align(T.conversation_queries, k=19), align_sql(f"{DOCS}, {TALK}", 19)),
-        ("align_dna", _align(_dna_benchmark, T.dna_documents, alphabet="dna", key="pack2"), align_sql(DNA_SETS, K)),
+        ("align_dna", _align(_dna_benchmark, T.dna_documents, alphabet="dna", key="pack2", reduce=True), align_sql(DNA_SETS, K, runs_sql(K))),
+        ("align_dna_both", _align(_dna_benchmark, T.dna_documents, alphabet="dna", key="pack2", reduce=True, strand="both"), align_sql(BOTH_STRANDS, K, runs_sql(K))),
         ("align_events", _align(_windows(T.event_strings, 20, 10), T.event_strings, 6, alphabet="symbols"), align_sql(f"{EVENTS}, {windows_sql(20, 10)}", 6)),
         ("align_lineitem", _align(_windows(T.supplier_strings, 48, 24), T.supplier_strings, 16, alphabet="symbols"), align_sql(f"{LINES}, {windows_sql(48, 24)}", 16)),
         ("align_signbits", _align(_windows(T.sign_bits, 32, 32), T.sign_bits, 16, alphabet="symbols"), align_sql(f"{SIGNS}, {windows_sql(32, 32)}", 16)),

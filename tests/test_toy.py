@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sparkseed.functions import alphabet as A
-from sparkseed.operators.align import align, baseline_replicated, brute_force
+from sparkseed.operators.align import align, baseline_replicated, brute_force, partition_reads_serial
 from sparkseed.operators.exact import exact_match, remaining
 from sparkseed.operators.extend import Scoring, align_pairs, align_whole
 from sparkseed.operators.index import SeedIndex, build_index, seed_stats, singleton_flags
@@ -138,6 +138,12 @@ def test_capped_index_keeps_its_flags(targets, queries):
         assert rows(exact_match(queries, index).select("query_id", "target_id")) == [("q0", 2)]
 
 
+def test_serial_dealing(queries, spark, tmp_path):
+    partition_reads_serial(queries, 3, f"file://{tmp_path}/c")
+    got = spark.read.parquet(f"file://{tmp_path}/c")
+    assert rows(got.select("query_id")) == rows(queries.select("query_id")) and got.select("chunk").distinct().count() == 3
+
+
 def test_own_kernel(targets, queries):
     got = align(queries, targets, 3, exact=False, kernel=lambda p: p.select("query_id", "target_id", "n_seed_hits", F.length("t_seq").alias("score")))
     assert {(r["query_id"], r["target_id"]): r["score"] for r in got.collect()} == {k: len(TARGETS[k[1]]) for k in EXPECTED}
