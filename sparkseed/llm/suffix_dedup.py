@@ -39,11 +39,11 @@ PASSAGE = 256
 #: Bytes of a gram: a power of two.
 GRAM = 64
 #: Bytes sorted at once; a gram that alone has more is sorted alone.
-SHARD_BYTES = 6 << 20
+SHARD_BYTES = 4 << 20
 #: Bytes of different contexts of one gram beyond which they are no shard: their strings are compared by hash, file by file.
 HOT_BYTES = 48 << 20
 #: Contexts a task remembers to have sent.
-SENT = 1 << 19
+SENT = 1 << 17
 
 
 def _mix(x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -273,6 +273,7 @@ def _contexts(texts: DataFrame) -> DataFrame:
                 if size > 4 << 20 or (d == batch.num_rows - 1 and rows):
                     yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*rows), (pa.binary(), pa.int32(), pa.int64(), pa.binary(), pa.int32(), pa.binary()))], names=["node", "a", "gram", "c", "n", "context"])
                     rows, size = [], 0
+        give_back()
 
     return texts.mapInArrow(cut, "node binary, a int, gram long, c binary, n int, context binary")
 
