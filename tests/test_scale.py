@@ -43,7 +43,7 @@ def broadcasts(df):
     return out
 
 
-@pytest.mark.parametrize("name", ["seeds_union", "seeds_except"])
+@pytest.mark.parametrize("name", ["seeds_union", "seeds_intersect", "seeds_except"])
 def test_seed_sets_send_no_growing_side(spark, name):
     assert not any("conversations.parquet" in x for x in broadcasts(E.queries()[name](spark, SF)))
     assert len(same_as_sql(spark, name)) == 1
