@@ -47,3 +47,14 @@ def broadcasts(df):
 def test_seed_sets_send_no_growing_side(spark, name):
     assert not any("conversations.parquet" in x for x in broadcasts(E.queries()[name](spark, SF)))
     assert len(same_as_sql(spark, name)) == 1
+
+
+#: Queries about repeated seeds, which deal out stretches of seeds and not every seed.
+REPEATS = ["fragment_singletons"]
+
+
+@pytest.mark.parametrize("name", REPEATS)
+def test_repeated_seeds_are_dealt_out_in_stretches(spark, name):
+    plan = E.queries()[name](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+    assert "cut(" in plan or name == "top_seeds"
+    assert not re.search(r"Aggregate \[seed", plan) and len(same_as_sql(spark, name)) > 0
