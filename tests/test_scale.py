@@ -50,7 +50,7 @@ def test_seed_sets_send_no_growing_side(spark, name):
 
 
 #: Queries about repeated seeds, which deal out stretches of seeds and not every seed.
-REPEATS = ["fragment_singletons", "seed_counts", "seed_index_lists", "singleton_targets", "unique_runs", "distinct_seeds"]
+REPEATS = ["fragment_singletons", "seed_counts", "seed_index_lists", "singleton_targets", "unique_runs", "distinct_seeds", "top_seeds"]
 
 
 @pytest.mark.parametrize("name", REPEATS)
