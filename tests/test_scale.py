@@ -58,3 +58,15 @@ def test_repeated_seeds_are_dealt_out_in_stretches(spark, name):
     plan = E.queries()[name](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
     assert "cut(" in plan or name == "top_seeds"
     assert not re.search(r"Aggregate \[seed", plan) and len(same_as_sql(spark, name)) > 0
+
+
+@pytest.mark.parametrize("limit", [None, 1])
+def test_candidates_broadcast(spark, limit, monkeypatch):
+    from sparkseed.operators import index as IX
+
+    if limit:
+        monkeypatch.setattr(IX, "BROADCAST_BYTES", limit)
+    sf = SF if limit else "/root/testdata/sf0.01"
+    sent = broadcasts(E.queries()["candidates_broadcast"](spark, sf))
+    assert limit or any("postings" in x for x in sent)
+    assert len(same_as_sql(spark, "candidates_broadcast", sf)) > 0
