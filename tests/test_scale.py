@@ -70,3 +70,12 @@ def test_candidates_broadcast(spark, limit, monkeypatch):
     sent = broadcasts(E.queries()["candidates_broadcast"](spark, sf))
     assert limit or any("postings" in x for x in sent)
     assert len(same_as_sql(spark, "candidates_broadcast", sf)) > 0
+
+
+def test_stream_index_holds_the_streamed_seeds(spark, monkeypatch):
+    from sparkseed.streaming import streams as ST
+
+    held = []
+    monkeypatch.setattr(ST, "candidates", lambda q, i, f=ST.candidates: held.append(i) or f(q, i))
+    assert len(same_as_sql(spark, "stream_candidates")) > 0
+    assert held[0].postings.count() < 60 * 500 < held[0].targets.selectExpr("sum(length(seq))").first()[0]
