@@ -72,7 +72,7 @@ def test_candidates_broadcast(spark, limit, monkeypatch):
     assert len(same_as_sql(spark, "candidates_broadcast", sf)) > 0
 
 
-@pytest.mark.parametrize(("name", "table"), [("reuse_probability", "events"), ("scaling_report", "documents")])
+@pytest.mark.parametrize(("name", "table"), [("reuse_probability", "events"), ("scaling_report", "documents"), ("seed_frequency_model", "documents")])
 def test_models_read_a_table(spark, name, table):
     assert f"{table}.parquet" in E.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert len(same_as_sql(spark, name)) > 4
