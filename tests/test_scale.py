@@ -85,3 +85,13 @@ def test_stream_index_holds_the_streamed_seeds(spark, monkeypatch):
     monkeypatch.setattr(ST, "candidates", lambda q, i, f=ST.candidates: held.append(i) or f(q, i))
     assert len(same_as_sql(spark, "stream_candidates")) > 0
     assert held[0].postings.count() < 60 * 500 < held[0].targets.selectExpr("sum(length(seq))").first()[0]
+
+
+#: Queries about resolved reads, whose covering seeds are looked up beside the stretches of the targets.
+RESOLVED = ["exact_resolved"]
+
+
+@pytest.mark.parametrize("name", RESOLVED)
+def test_reads_are_resolved_without_an_index(spark, name):
+    plan = E.queries()[name](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+    assert "probe(" in plan and "seed_key" not in plan and len(same_as_sql(spark, name)) > 0
