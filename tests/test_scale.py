@@ -88,7 +88,7 @@ def test_stream_index_holds_the_streamed_seeds(spark, monkeypatch):
 
 
 #: Queries about resolved reads, whose covering seeds are looked up beside the stretches of the targets.
-RESOLVED = ["exact_resolved", "exact_resolved_runs", "exact_remaining", "target_coverage", "overlapping_alignments", "depth_profile"]
+RESOLVED = ["exact_resolved", "exact_resolved_runs", "exact_remaining", "target_coverage", "overlapping_alignments", "depth_profile", "hits_in_windows"]
 
 
 @pytest.mark.parametrize("name", RESOLVED)
