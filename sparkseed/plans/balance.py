@@ -43,7 +43,11 @@ def query_cost(queries: DataFrame, resolved: DataFrame, pairs: DataFrame, k: int
     c = pairs.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_targets"))
     fast = resolved.select("query_id", F.lit(True).alias("is_fast"))
     rows = queries.select("query_id", F.greatest(F.length("seq") - k + 1, F.lit(0)).cast("long").alias("n_seeds")).join(fast, "query_id", "left").join(c, "query_id", "left")
-    rows = rows.select("query_id", F.coalesce("is_fast", F.lit(False)).alias("is_fast"), "n_seeds", F.coalesce("n_targets", F.lit(0)).alias("n_targets"))
+    return costed(rows.select("query_id", F.coalesce("is_fast", F.lit(False)).alias("is_fast"), "n_seeds", F.coalesce("n_targets", F.lit(0)).alias("n_targets")), costs)
+
+
+def costed(rows: DataFrame, costs: UnitCosts = UnitCosts()) -> DataFrame:
+    """``rows`` (is_fast, n_seeds, n_targets) with cost."""
     slow = F.col("n_seeds") * (costs.extract + costs.lookup) + F.col("n_targets") * (costs.fetch + costs.extend)
     return rows.withColumn("cost", F.when(F.col("is_fast"), F.lit(fast_cost(costs))).otherwise(slow).cast("long"))
 
