@@ -18,6 +18,7 @@ Caches are bounded; a very long text or word costs linear time.
 from __future__ import annotations
 
 import heapq
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,6 +32,9 @@ MARK = "▁"
 #: Words and transitions a worker remembers.
 CACHE_WORDS, CACHE_MOVES = 150_000, 300_000
 
+#: Key of the merge after the last one.
+_NEVER = (float("inf"), 0)
+
 _VOCABULARIES: dict[str, Vocabulary] = {}
 
 
@@ -59,6 +63,7 @@ class Vocabulary:
         self.moves: dict[int, bool] = {}
         self.runs: dict[int, list[int]] = {}
         self.fixed: dict[int, bool] = {}
+        self.histories: dict[int, tuple | None] = {}
         self.new_line = self.pack([-ord("\n") - 1] if "\n" not in self.id else [self.id["\n"]])
 
     def merge(self, text: str) -> list[int]:
@@ -95,18 +100,55 @@ class Vocabulary:
         if got is None:
             if len(self.moves) > CACHE_MOVES:
                 self.moves.clear()
-            got = self.moves[key] = self.merge(self.piece[a] + self.piece[b]) == [a, b]
+            got = self.moves[key] = self._apart(a, b)
         return got
 
+    def _history(self, t: int) -> tuple | None:
+        """How a piece is merged from its characters: key of each next merge, last part and its place, and first part; None if merging does not end in it."""
+        if t in self.histories:
+            return self.histories[t]
+        text, keys, lasts, firsts = self.piece[t], [], [], []
+        cuts = list(range(len(text) + 1))
+        while True:
+            lasts.append((text[cuts[-2] :], cuts[-2]))
+            firsts.append(text[: cuts[1]])
+            best = min(((-self.score[m], a) for a, b in zip(cuts, cuts[2:]) if (m := self.id.get(text[a:b])) is not None), default=None)
+            if best is None:
+                break
+            keys.append(best)
+            del cuts[cuts.index(best[1]) + 1]
+        self.histories[t] = found = (keys + [_NEVER], lasts, firsts) if len(cuts) == 2 else None
+        return found
+
+    def _apart(self, a: int, b: int) -> bool:
+        """Whether merging a before b ends in both: their own merges come in turn, and none is ever later than one across their border."""
+        left, right = self._history(a), self._history(b)
+        if left is None or right is None:
+            return False
+        (keys, lasts, _), (others, _, firsts) = left, right
+        i, j, n, known, score = 0, 0, len(self.piece[a]), self.id, self.score
+        while True:
+            (last, at), key, (s, p) = lasts[i], keys[i], others[j]
+            other = (s, p + n)
+            m = known.get(last + firsts[j])
+            if m is not None and (cross := (-score[m], at)) < key and cross < other:
+                return False
+            if key is _NEVER and s == _NEVER[0]:
+                return True
+            if key < other:
+                i += 1
+            else:
+                j += 1
+
     def _reached(self, b: int) -> bool:
         got = self.fixed.get(b)
         if got is None:
-            got = self.fixed[b] = self.merge(self.piece[b]) == [b]
+            got = self.fixed[b] = self._history(b) is not None
         return got
 
     def pack(self, ids: list[int]) -> bytes:
         if not ids or min(ids) >= 0:
-            return np.array(ids, "<u4").tobytes()
+            return struct.pack(f"<{len(ids)}I", *ids)
         out: list[int] = []
         for i in ids:
             if i >= 0:
