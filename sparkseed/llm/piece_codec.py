@@ -219,16 +219,18 @@ class Vocabulary:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         lines = [[line.split(" ") for line in (t.replace(MARK, " ").split("\n") if self.line_apart else [t.replace(MARK, " ")])] if t else [] for t in texts]
-        new: set[str] = set()
+        later: set[str] = set()
         for text in lines:
-            for k, parts in enumerate(text):
-                new.update(parts[1:])
+            for parts in text:
+                later.update(parts[1:])
         bare = {parts[0] for text in lines for parts in text[1:]} - {""}
-        marked = {MARK + w for w in new | {text[0][0] for text in lines if text}}
+        marked = {MARK + w for w in later | {text[0][0] for text in lines if text}}
         marked.discard(MARK)
-        if len(self.words) > CACHE_WORDS:
-            self.words.clear()
-        self.learn(sorted((bare | marked) - self.words.keys()))
+        here = bare | marked
+        new = here - self.words.keys()
+        if len(self.words) + len(new) > CACHE_WORDS:  # words of this block are the likeliest to come again
+            self.words = {w: self.words[w] for w in here - new}
+        self.learn(sorted(new))
         known = self.words
         out = []
         for text in lines:
@@ -254,9 +256,18 @@ class Vocabulary:
     def decode(self, packed: bytes) -> str:
         if not packed:
             return ""
+        ids, alone = np.frombuffer(packed, "<u4").tolist(), self._alone()
+        try:
+            text = "".join([alone[i] for i in ids])
+        except TypeError:  # bytes that are a character only with their neighbours
+            text = self._decode_bytes(ids)
+        text = text.replace(MARK, " ")
+        return text[1:] if text[:1] == " " else text
+
+    def _decode_bytes(self, ids: list[int]) -> str:
         parts, raw = [], bytearray()
         by_id = self._bytes_of()
-        for i in np.frombuffer(packed, "<u4").tolist():
+        for i in ids:
             b = by_id.get(i)
             if b is None:
                 if raw:
@@ -267,8 +278,14 @@ class Vocabulary:
                 raw.append(b)
         if raw:
             parts.append(raw.decode("utf-8", "replace"))
-        text = "".join(parts).replace(MARK, " ")
-        return text[1:] if text[:1] == " " else text
+        return "".join(parts)
+
+    def _alone(self) -> list[str | None]:
+        """Texts of the pieces; None for a byte that is no character by itself."""
+        if not hasattr(self, "_texts"):
+            by_id = self._bytes_of()
+            self._texts = [p if (b := by_id.get(i)) is None else chr(b) if b < 128 else None for i, p in enumerate(self.piece)]
+        return self._texts
 
     def _bytes_of(self) -> dict[int, int]:
         if not hasattr(self, "_of"):

@@ -46,6 +46,24 @@ def test_pieces_are_those_of_the_library():
     assert [np.frombuffer(c, "<u4").tolist() for c in coded] == lib.encode(texts)
     assert [own.decode(c) for c in coded] == texts
 
+def test_recurring_words_stay_in_a_full_cache(monkeypatch):
+    """The words of a block were all encoded anew after the cache had filled up."""
+    monkeypatch.setattr(piece_codec, "CACHE_WORDS", 300)
+    v, learned = piece_codec.Vocabulary(mixture_packing.tokenizers_path("piece_bpe_32k.model")), []
+    learn = v.learn
+    v.learn = lambda words: (learned.append(list(words)), learn(words))
+    own, texts = " ".join(f"word{i}" for i in range(200)), []
+    for n in range(4):
+        texts.append(f"{own} " + " ".join(f"n{n}x{i}" for i in range(150)))
+        assert v.decode(v.encode(texts[-1:])[0]) == texts[-1]
+    assert [len(x) for x in learned] == [350, 150, 150, 150] and len(v.words) <= 350
+
+
+def test_bytes_of_pieces_decode_with_their_neighbours():
+    v = piece_codec.Vocabulary(mixture_packing.tokenizers_path("piece_bpe_32k.model"))
+    for raw in (b"a\nb", "é\n漢😀".encode(), b"\xe6\xbc\n", b"\n\xf0\x9f\x98\x80 x"):
+        assert v.decode(v.pack([v.id["▁"], *(v.byte[b] for b in raw)])) == raw.decode("utf-8", "replace")
+
 
 def test_codec_columns(spark):
     path = P.path("piece_bpe_32k.model")
