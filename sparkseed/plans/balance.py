@@ -33,6 +33,44 @@ def chunks(queries: DataFrame, p: int, order: list[Column]) -> DataFrame:
     return queries.withColumn("chunk", F.ntile(p).over(Window.orderBy(*order)) - 1)
 
 
+def chunk_sums(queries: DataFrame, p: int, order: list[Column], bins: list[Column], value: str) -> DataFrame:
+    """(chunk, value): sums of ``value`` over the chunks of ``chunks``, without ordering all queries.
+
+    ``bins`` are ever finer ranges of the order. A range that lies in one chunk counts as a whole; only the ranges that hold an edge of chunks,
+    fewer than p, are looked into, and only the queries of the last of them are ordered.
+    """
+    names = [f"_b{i}" for i in range(len(bins))]
+    rows = queries.withColumns(dict(zip(names, bins)))
+    out, opened = [], None
+    for i in range(len(bins)):
+        inside, own = rows, names[: i + 1]
+        if i:
+            inside = rows.join(F.broadcast(opened.select(*names[:i])), names[:i], "left_semi")
+        per = inside.groupBy(*own).agg(F.count(F.lit(1)).alias("_n"), F.sum(value).alias(value))
+        within = Window.partitionBy(*names[:i])
+        before = F.coalesce(F.sum("_n").over(within.orderBy(names[i]).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        if i:
+            per = per.join(F.broadcast(opened.select(*names[:i], "_first", "_total")), names[:i]).withColumn("_first", F.col("_first") + before)
+        else:
+            per = per.withColumns({"_first": before, "_total": F.sum("_n").over(within)})
+        per = per.withColumns({"chunk": _tile(F.col("_first"), F.col("_total"), p), "_last": _tile(F.col("_first") + F.col("_n") - 1, F.col("_total"), p)})
+        out.append(per.where("chunk = _last").select("chunk", value))
+        opened = per.where("chunk < _last").select(*own, "_first", "_total")
+    rest = rows.join(F.broadcast(opened), names)
+    rank = F.col("_first") + F.row_number().over(Window.partitionBy(*names).orderBy(*order)) - 1
+    parts = rest.select(_tile(rank, F.col("_total"), p).alias("chunk"), value)
+    for x in out:
+        parts = parts.unionByName(x)
+    return parts.groupBy("chunk").agg(F.sum(value).alias(value))
+
+
+def _tile(rank: Column, total: Column, p: int) -> Column:
+    """Chunk of a place from 0 of ``total``, as ntile numbers them: the first ones are longer by one."""
+    size, more = F.floor(total / p), total % p
+    edge = more * (size + 1)
+    return F.when(rank < edge, F.floor(rank / (size + 1))).otherwise(more + F.floor((rank - edge) / size)).cast("long")
+
+
 def permute(queries: DataFrame, number: int = 7) -> DataFrame:
     """Engine path of the permutation: hash partitioning, no sort."""
     return queries.repartition(F.xxhash64(F.lit(number), "query_id"))

@@ -143,3 +143,23 @@ def test_arrow_functions(spark):
     assert sorted(r[0] for r in df.select(U.sw_score("q", "t")).collect()) == [0, 11]
     spark.udtf.register("runs_of", U.CigarRows)
     assert [tuple(r) for r in spark.sql("SELECT * FROM runs_of('79=1D21=')").collect()] == [(0, 79, "="), (1, 1, "D"), (2, 21, "=")]
+
+
+@pytest.mark.parametrize("n, p", [(1000, 7), (997, 48), (5, 7), (0, 3), (1, 1)])
+def test_chunk_sums(spark, n, p):
+    """Sums over chunks are those of ntile, wherever the edges of the chunks fall in the ranges."""
+    rows = spark.range(n).select(F.concat_ws(":", F.floor(F.pow("id", F.lit(0.7))).cast("string"), "id").alias("query_id"), (F.col("id") * F.col("id") % 91).alias("load")).repartition(3)
+    src, at = F.substring_index("query_id", ":", 1), F.substring_index("query_id", ":", -1).cast("long")
+    key = B.permutation_key(F.col("query_id"))
+    for order, bins in (([src, at], [F.substring(src, 1, 1), src]), (key, [F.substring(key[0], 1, 1)])):
+        want = B.chunks(rows, p, order).groupBy("chunk").agg(F.sum("load").alias("load"))
+        assert {tuple(x) for x in B.chunk_sums(rows, p, order, bins, "load").collect()} == {tuple(x) for x in want.collect()}
+
+
+def test_chunk_load_orders_no_reads_in_one_task(spark):
+    """Chunks follow from counts of ranges of the order: one task ordered all reads, once for each order."""
+    from sparkseed.queries import measures as M
+    from tests.test_scale import same_as_sql
+
+    assert "ntile" not in M.chunk_load(spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert len(same_as_sql(spark, "chunk_load")) == 2
