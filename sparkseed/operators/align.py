@@ -14,6 +14,8 @@ from .index import SeedIndex, build_index
 from .lookup import collapse_candidates, collapse_diagonals, locate
 
 KERNELS = ("sw", "sw_linear", "sw_full", "ungapped", "hamming", "levenshtein")
+#: Kernels that look at the texts of all hits.
+IN_BANDS = ("sw", "sw_linear", "ungapped")
 #: Columns of an alignment.
 ALIGNMENT = ["query_id", "target_id", "score", "q_start", "q_end", "t_start", "t_end", "cigar", "is_exact", "n_seed_hits"]
 
@@ -25,12 +27,8 @@ def extend(hits: DataFrame, queries: DataFrame, index: SeedIndex, scoring: Scori
     costs gap_open; 'sw_full' the best one of query and whole target, beside seeds or not; 'ungapped' scores the diagonals that hold a seed hit, without gaps, and keeps the best. 'hamming' and
     'levenshtein' count differences beside the first diagonals and give only the score. A function takes pairs with q_seq and t_seq and adds score.
     """
-    if kernel in ("sw", "sw_linear", "ungapped"):
-        scoring = scoring.linear() if kernel == "sw_linear" else scoring
-        least = scoring.match * index.k
-        gaps = kernel != "ungapped"
-        pad = (lambda n: scoring.gaps_above(n, F.lit(least))) if gaps else (lambda n: F.lit(0))
-        return banded(attach_bands(collapse_diagonals(hits), queries, index.targets, pad), scoring, cigar, gaps, least)
+    if kernel in IN_BANDS:
+        return extend_bands(collapse_diagonals(hits), queries, index.targets, index.k, scoring, kernel, cigar)
     if kernel in ("hamming", "levenshtein"):
         pairs = beside(collapse_diagonals(hits), queries, index.targets)
         differ = F.levenshtein("q_seq", "t_seq") if kernel == "levenshtein" else F.size(F.filter(F.zip_with(F.split("q_seq", ""), F.split("t_seq", ""), lambda a, b: a != b), lambda x: x))
@@ -43,6 +41,15 @@ def extend(hits: DataFrame, queries: DataFrame, index: SeedIndex, scoring: Scori
     raise ValueError(f"kernel must be one of {KERNELS} or a function")
 
 
+def extend_bands(pairs: DataFrame, queries: DataFrame | None, targets: DataFrame, k: int, scoring: Scoring = Scoring(), kernel: str = "sw", cigar: bool = True) -> DataFrame:
+    """The same for one of IN_BANDS and pairs as collapse_diagonals() gives them; without ``queries`` they have q_seq too."""
+    scoring = scoring.linear() if kernel == "sw_linear" else scoring
+    least = scoring.match * k
+    gaps = kernel != "ungapped"
+    pad = (lambda n: scoring.gaps_above(n, F.lit(least))) if gaps else (lambda n: F.lit(0))
+    return banded(attach_bands(pairs, queries, targets, pad), scoring, cigar, gaps, least)
+
+
 def _written(df: DataFrame, label: str) -> DataFrame:
     """``df`` written once to the shared folder: several plans use it."""
     spark = df.sparkSession
@@ -51,15 +58,25 @@ def _written(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = None, *, exact: bool = True, probe: str = "first", scoring: Scoring = Scoring(), kernel: str | Callable = "sw", cigar: bool = True, strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, permute: int | None = None, strand: str = "forward", reduce: bool = False, **index_options) -> DataFrame:
+def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = None, *, exact: bool = True, probe: str = "first", scoring: Scoring = Scoring(), kernel: str | Callable = "sw", cigar: bool = True, strategy: str = "auto", max_hits: int | None = None, cap_mode: str = "truncate", dedupe: bool = False, permute: int | None = None, strand: str = "forward", reduce: bool = False, by: str = "seeds", **index_options) -> DataFrame:
     """ALIGNMENT of every pair that shares a seed; kernels that only count differences give no places.
 
     ``targets`` is an index, or a sequence set to be indexed with ``index_options``. The index and the queries that the exact path
     resolves are written once, because two branches use them. ``reduce`` keeps only target seeds that occur in a query (and runs of unique
     seeds in place of fragments): for query sets that are small beside the targets. ``permute`` deals the queries
     out at random by that number; ``strand='both'`` adds reverse complements, with ids ending in '-'.
+    ``by='stretches'`` deals out stretches of seeds in place of seeds (``paired``), for query sets as large as the targets: with cap_mode 'drop', the exact path by the first seed, a kernel of IN_BANDS, targets with
+    whole numbers as ids, and without cigars.
     """
     queries = queries.select("query_id", "seq")
+    if by == "stretches":
+        from .paired import align_capped
+
+        if not exact or probe != "first" or cigar or max_hits is None or cap_mode != "drop" or strand != "forward" or permute is not None or reduce or dedupe or strategy == "broadcast" or isinstance(targets, SeedIndex) or index_options.keys() - {"frag_seeds"}:
+            raise ValueError("by='stretches' has no such option")
+        return align_capped(queries, targets, k, max_hits, scoring=scoring, kernel=kernel, **index_options)
+    if by != "seeds":
+        raise ValueError("by must be 'seeds' or 'stretches'")
     if strand == "both":
         from ..functions.alphabet import reverse_complement
 
@@ -78,7 +95,7 @@ def align(queries: DataFrame, targets: DataFrame | SeedIndex, k: int | None = No
         n = F.col("n").cast("int")
         places = [F.lit(0).alias("q_start"), n.alias("q_end"), F.col("t_start").cast("int").alias("t_start"), (F.col("t_start") + n).cast("int").alias("t_end"), F.concat(n.cast("string"), F.lit("=")).alias("cigar")]
         parts.append(resolved.select("query_id", "target_id", (n * scoring.match).cast("int").alias("score"), *places, F.lit(True).alias("is_exact"), (n - index.k + 1).cast("long").alias("n_seed_hits")))
-    in_bands = kernel in ("sw", "sw_linear", "ungapped")  # which look at the texts of all hits anyway
+    in_bands = kernel in IN_BANDS
     hits = locate(rest, index, strategy=strategy, max_hits=max_hits, cap_mode=cap_mode, dedupe=dedupe, verified=not in_bands)
     scored = extend(hits, rest, index, scoring, kernel, cigar)
     places = ["q_start", "q_end", "t_start", "t_end", "cigar"] if "t_end" in scored.columns else nothing
@@ -106,7 +123,7 @@ def baseline_replicated(queries: DataFrame, targets: DataFrame, k: int = 51, pre
     """
     index = build_index(targets.coalesce(1), k, num_partitions=1, hot_seeds=False)
     if preset == "sensitive":
-        hits = locate(queries, index, strategy="broadcast", verified=kernel not in ("sw", "sw_linear", "ungapped"), limit=limit)
+        hits = locate(queries, index, strategy="broadcast", verified=kernel not in IN_BANDS, limit=limit)
     else:
         hits = locate(queries, index, strategy="broadcast", stride=stride, max_hits=1, limit=limit)
     scored = extend(hits, queries, index, kernel=kernel, cigar=cigar).withColumn("is_exact", F.lit(False))

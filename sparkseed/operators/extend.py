@@ -372,13 +372,14 @@ def _dealt(pairs: DataFrame) -> DataFrame:
     return pairs.repartition(max(int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1), "target_id")
 
 
-def attach_bands(pairs: DataFrame, queries: DataFrame, targets: DataFrame, pad: Callable[[Column], Column]) -> DataFrame:
+def attach_bands(pairs: DataFrame, queries: DataFrame | None, targets: DataFrame, pad: Callable[[Column], Column]) -> DataFrame:
     """``pairs`` (query_id, target_id, diags: sorted array of (diag, n)) with q_seq, t_size and windows: array of (begin, text).
 
     The windows hold the target beside every diagonal and ``pad`` symbols more on both sides; diagonals further apart
-    have windows of their own, so a repetitive target is cut out only where hits are.
+    have windows of their own, so a repetitive target is cut out only where hits are. Without ``queries`` the pairs have q_seq already.
     """
-    q = pairs.join(queries.select("query_id", F.col("seq").alias("q_seq"), F.length("seq").alias("_qn")), "query_id")
+    q = pairs if queries is None else pairs.join(queries.select("query_id", F.col("seq").alias("q_seq")), "query_id")
+    q = q.withColumn("_qn", F.length("q_seq"))
     size = F.length("seq")
     parts = F.transform(F.sequence(F.lit(0), F.greatest(size - 1, F.lit(0)), F.lit(PART)), lambda i: F.substring("seq", i + 1, F.lit(PART)))
     full = _dealt(q).join(targets.select("target_id", parts.alias("_parts"), size.alias("t_size")), "target_id")
